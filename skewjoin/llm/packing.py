@@ -12,7 +12,7 @@ a group is total (length, doc_id, start, checksum), so a task that runs again pa
 from __future__ import annotations
 
 import zlib
-from collections.abc import Iterator
+from array import array
 
 import numpy as np
 import pandas as pd
@@ -28,26 +28,45 @@ END_ID = 1
 GROUP_PIECES = 3_000
 
 
+def _byte_characters() -> dict[int, str]:
+    """Byte-level vocabularies spell bytes as characters: printable Latin-1 as itself, the rest in order from 256 on."""
+    plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    rest = [b for b in range(256) if b not in plain]
+    return {b: chr(256 + k) for k, b in enumerate(rest)}
+
+
+_AS_CHARACTERS = _byte_characters()
+
+
 class Encoder(dict):
     """Pre-token to the little-endian bytes of its ids, by the tokenizer at ``path``.
 
     Texts are cut by the vocabulary's own pre-token pattern; a byte-level BPE never merges across pre-tokens, so each
-    is encoded once and remembered, up to a bound on the number remembered.
+    goes through the tokenizer's model once and is remembered, up to a bound on the number remembered.
     """
 
     def __init__(self, path: str, pattern: str, most: int = 400_000):
-        import regex
-        from tokenizers import Tokenizer
+        import json
 
-        self.tokenizer = Tokenizer.from_file(path)
+        import regex
+        import tiktoken
+
+        with open(path, encoding="utf-8") as f:
+            raw = f.read()
+        vocabulary = json.loads(raw)["model"]["vocab"]
+        as_byte = {c: b for b, c in _AS_CHARACTERS.items()}
+        ranks = {bytes(as_byte.get(c, ord(c)) for c in word): i for word, i in vocabulary.items() if all(c in as_byte or ord(c) < 256 for c in word)}
+        for special in json.loads(raw).get("added_tokens", []):
+            ranks.pop(special["content"].encode(), None)
+        # ids of this vocabulary are in the order of its merges, which is all that a rank says
+        self.spell = tiktoken.Encoding("vocabulary", pat_str=pattern, mergeable_ranks=ranks, special_tokens={}).encode_ordinary
         self.cut = regex.compile(pattern).findall
         self.most = most
 
     def __missing__(self, piece: str) -> bytes:
         if len(self) >= self.most:
             self.clear()
-        ids = self.tokenizer.encode(piece, add_special_tokens=False).ids
-        got = self[piece] = np.array(ids, "<u4").tobytes()
+        got = self[piece] = array("I", self.spell(piece)).tobytes()
         return got
 
     def encode(self, text: str | None) -> bytes:
