@@ -43,6 +43,8 @@ GROUPS = 128
 LEAF, FAN = 32, 16
 #: Block leaders that a set is held against before the R-tree sees what is left.
 LEADERS = 3
+#: Blocks up to this size are compared at once, without a tree of their own.
+SMALL = 24
 #: Members of a block that one task indexes at once.
 TILE = 2048
 #: Rows (16 bytes each) up to which document ids are broadcast to find texts again; beyond it the texts are shuffled.
@@ -329,23 +331,74 @@ def tiles(met: DataFrame, comp: DataFrame, sets: DataFrame, tile: int = TILE) ->
     spread = spread.select("shingle", F.least("part", "other").alias("p"), F.greatest("part", "other").alias("q"), "part", "node", "component")
     full = spread.join(sets.select("node", "n", "vector"), "node")
 
-    def pairs_of(rows: pd.DataFrame) -> pd.DataFrame:
-        v = np.stack([np.frombuffer(x, np.uint16) for x in rows["vector"]])
-        n, node, component, part = (rows[c].to_numpy() for c in ("n", "node", "component", "part"))
-        p, q = int(rows["p"].iloc[0]), int(rows["q"].iloc[0])
-        left = np.flatnonzero(part == p)
-        right = np.flatnonzero(part == q)
-        a, b = [], []
-        if len(left) and len(right):
-            tree = RTree(n[right], v[right])
-            for i in left:
-                hits = right[tree.query(int(n[i]), v[i])]
-                hits = hits[(component[hits] != component[i]) & ((node[hits] > node[i]) if p == q else True)]
-                a += [min(node[i], x) for x in node[hits]]
-                b += [max(node[i], x) for x in node[hits]]
-        return pd.DataFrame({"a": np.array(a, np.int64), "b": np.array(b, np.int64)})
-
-    return full.groupBy("shingle", "p", "q").applyInPandas(pairs_of, "a long, b long").distinct()
+    def pairs_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
+        held: list[pa.RecordBatch] = []
+        for batch in batches:  # sorted by group: all but the last group of what has come is complete
+            held.append(batch)
+            if sum(h.num_rows for h in held) < 4 * tile:
+                continue
+            table = pa.Table.from_batches(held)
+            cut = last_group(table)
+            if cut:
+                yield pa.RecordBatch.from_arrays(group_pairs(table.slice(0, cut)), schema=schema)
+            held = table.slice(cut).to_batches()
+        if held and sum(h.num_rows for h in held):
+            yield pa.RecordBatch.from_arrays(group_pairs(pa.Table.from_batches(held)), schema=schema)
+
+    groups = ["shingle", "p", "q"]
+    dealt = full.select(*groups, "part", "node", "component", "n", "vector").repartition(*groups).sortWithinPartitions(*groups)
+    return dealt.mapInArrow(pairs_of, "a long, b long").distinct()
+
+
+def group_starts(table: pa.Table) -> np.ndarray:
+    keys = [table.column(c).to_numpy() for c in ("shingle", "p", "q")]
+    new = np.zeros(len(keys[0]), bool)
+    new[0] = True
+    for k in keys:
+        new[1:] |= k[1:] != k[:-1]
+    return np.flatnonzero(new)
+
+
+def last_group(table: pa.Table) -> int:
+    """Where the last group of a sorted table begins."""
+    return int(group_starts(table)[-1])
+
+
+def group_pairs(table: pa.Table) -> list[pa.Array]:
+    """Pairs of all groups of a table: small groups all at once by their bounds, others through an R-tree each."""
+    starts = group_starts(table)
+    ends = np.r_[starts[1:], table.num_rows]
+    p, q, part, node, component, n = (table.column(c).to_numpy() for c in ("p", "q", "part", "node", "component", "n"))
+    n = n.astype(np.int64)
+    v = np.frombuffer(b"".join(table.column("vector").to_pylist()), np.uint16).reshape(-1, GROUPS)
+    xs, ys = [], []
+    sizes = ends - starts
+    for size in np.unique(sizes[(sizes > 1) & (sizes <= SMALL)]):  # small groups of one size make one array
+        first = starts[sizes == size]
+        i, j = np.triu_indices(size, 1)
+        for some in np.array_split(first, max(1, len(first) * len(i) // 20_000)):
+            x, y = (some[:, None] + i).reshape(-1), (some[:, None] + j).reshape(-1)
+            wanted = (component[x] != component[y]) & ((p[x] == q[x]) | (part[x] != part[y]))
+            x, y = x[wanted], y[wanted]
+            ok = enough(np.minimum(v[x], v[y]).sum(1, dtype=np.int64), n[x], n[y])
+            xs.append(x[ok])
+            ys.append(y[ok])
+    for s, e in zip(starts[sizes > SMALL], ends[sizes > SMALL]):
+        one = p[s] == q[s]
+        left = np.arange(s, e) if one else s + np.flatnonzero(part[s:e] == p[s])
+        right = left if one else s + np.flatnonzero(part[s:e] == q[s])
+        if not len(left) or not len(right):
+            continue
+        tree = RTree(n[right], v[right])
+        for i in left:
+            hits = right[tree.query(int(n[i]), v[i])]
+            hits = hits[(component[hits] != component[i]) & ((hits > i) if one else True)]
+            xs.append(np.full(len(hits), i))
+            ys.append(hits)
+    x = np.concatenate(xs) if xs else np.zeros(0, np.int64)
+    y = np.concatenate(ys) if ys else np.zeros(0, np.int64)
+    return [pa.array(np.minimum(node[x], node[y])), pa.array(np.maximum(node[x], node[y]))]
 
 
 def links(docs: DataFrame, leaders: int = LEADERS) -> tuple[DataFrame, DataFrame]:
