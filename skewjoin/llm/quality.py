@@ -10,13 +10,15 @@ asked for are read, so further columns of any name do no harm.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from skewjoin.llm.common import map_rows
+from skewjoin.llm.common import chunks, map_rows
 
 #: At most so many labelled rows train the trees, those of the smallest hashed id: documented bound.
 TRAIN_ROWS = 8_000
@@ -242,17 +244,34 @@ def score(docs: DataFrame, trees: Trees, keep_at: float = KEEP_AT) -> DataFrame:
 
     def run(ids: list, texts: list) -> dict:
         both = [text_counts(t) for t in texts]
-        counts = np.array([c for c, _ in both], np.int64)
-        p = trees.score(np.array([x for _, x in both], float))
-        n, repeat = counts[:, 0], counts[:, 4]
-        failed = (n < 50) | (100 * repeat > 50 * n)
-        out = {"doc_id": ids} | {c: counts[:, i] for i, c in enumerate(COUNTS)}
-        return out | {"base_failed": failed, "kept": ~failed & (p >= keep_at if len(trees.roots) else True), "p_good": p}
+        failed, kept, p = verdicts(both, trees, keep_at)
+        counts = np.array([c for c, _ in both], np.int64).reshape(-1, len(COUNTS))
+        return {"doc_id": ids} | {c: counts[:, i] for i, c in enumerate(COUNTS)} | {"base_failed": failed, "kept": kept, "p_good": p}
 
     schema = "doc_id long, " + ", ".join(f"{c} long" for c in COUNTS) + ", base_failed boolean, kept boolean, p_good double"
     return map_rows(docs.select("doc_id", "text"), run, schema)
 
 
+def keep(docs: DataFrame, trees: Trees, keep_at: float = KEEP_AT) -> DataFrame:
+    """The rows of ``docs`` that ``score`` keeps, with all their columns."""
+    where = docs.columns.index("text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in chunks(batch, where):
+                yield part.filter(pa.array(verdicts([text_counts(t) for t in part.column(where).to_pylist()], trees, keep_at)[1]))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
+def verdicts(both: list, trees: Trees, keep_at: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(base_failed, kept, probability) from texts' counts and features."""
+    counts = np.array([c for c, _ in both], np.int64).reshape(-1, len(COUNTS))
+    p = trees.score(np.array([x for _, x in both], float).reshape(-1, len(FEATURES)))
+    failed = (counts[:, 0] < 50) | (100 * counts[:, 4] > 50 * counts[:, 0])
+    return failed, ~failed & (p >= keep_at if len(trees.roots) else True), p
+
+
 def quality_rules(docs: DataFrame, labels: DataFrame, max_rows: int = TRAIN_ROWS, keep_at: float = KEEP_AT) -> DataFrame:
     """Trains on ``labels`` and scores all of ``docs``; columns as in ``score``."""
     return score(docs, train(docs, labels, max_rows), keep_at)
