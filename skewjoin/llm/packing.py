@@ -140,8 +140,11 @@ def best_fit(lengths: list[int], window: int = WINDOW) -> tuple[list[int], list[
     return where, offset
 
 
-def pieces(docs: DataFrame, path: str, pattern: str, window: int = WINDOW, end_id: int = END_ID, with_ids: bool = False) -> DataFrame:
-    """(doc_id, start, length, ids_crc32, doc_tokens[, ids]) of every piece: full windows first, then the rest."""
+def pieces(docs: DataFrame, path: str, pattern: str, window: int = WINDOW, end_id: int = END_ID, with_ids: bool = False, wide: bool = True) -> DataFrame:
+    """(doc_id, start, length, ids_crc32, doc_tokens[, ids]) of every piece: full windows first, then the rest.
+
+    ``ids`` are 32 bits each, or 16 if not ``wide``; the checksum is over 32.
+    """
     end = np.array([end_id], "<u4").tobytes()
     names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", *["ids"] * with_ids]
 
@@ -153,7 +156,8 @@ def pieces(docs: DataFrame, path: str, pattern: str, window: int = WINDOW, end_i
             n = len(all_ids) // 4
             for s in range(0, n, window):
                 part = all_ids[4 * s : 4 * (s + window)]
-                for c, v in zip(names, (i, s, len(part) // 4, zlib.crc32(part), n, part)):
+                ids_out = part if wide or not with_ids else np.frombuffer(part, "<u4").astype("<u2").tobytes()
+                for c, v in zip(names, (i, s, len(part) // 4, zlib.crc32(part), n, ids_out)):
                     out[c].append(v)
         return out
 

@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from skewjoin.llm import decontaminate, html, jaccard, licenses, packing, quality, secrets
-from skewjoin.llm.common import read_table
+from skewjoin.llm import decontaminate, html, jaccard, licenses, packing, quality, repeats, secrets, shards, token_counts
+from skewjoin.llm.common import read_table, shared_dir, stored
 
 
 def op1_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -22,6 +23,10 @@ def op3_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licenses.digest(read_table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op4_repeated_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return repeats.digest(read_table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op5_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html.extract(read_table(spark, sf_dir, "pages", "page_id", "url", "html"))
 
@@ -30,6 +35,20 @@ def op6_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.report(read_table(spark, sf_dir, "documents", "doc_id", "text"), read_table(spark, sf_dir, "benchmark", "item_id", "text"))
 
 
+def op7_training_order(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return shards.digest(stored(shards.materialised(read_table(spark, sf_dir, "documents", "doc_id", "text"), key="epoch-0"), "shards"))
+
+
+def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents as one batch of inserts, sent twice: the second changes nothing."""
+    docs = read_table(spark, sf_dir, "documents", "doc_id", "text", "source", "lang")
+    ledger = token_counts.Ledger(spark, f"{shared_dir(spark)}/token-counts-{uuid.uuid4().hex}")
+    inserts = token_counts.signed(None, token_counts.counted(docs, "byte_bpe_50k-1"))
+    for _ in range(2):
+        ledger.commit("documents-0", inserts)
+    return ledger.totals()
+
+
 def op9_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.quality_rules(read_table(spark, sf_dir, "documents", "doc_id", "text"), read_table(spark, sf_dir, "labels", "doc_id", "quality"))
 
@@ -39,7 +58,10 @@ def op10_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_ngram_jaccard, op2_packing, op3_license_scan, op5_html_text, op6_decontamination, op9_quality_rules, op10_secret_scan)}
+    every = (
+        op1_ngram_jaccard, op2_packing, op3_license_scan, op4_repeated_bytes, op5_html_text, op6_decontamination, op7_training_order, op8_token_counts, op9_quality_rules, op10_secret_scan,
+    )
+    return {f.__name__: f for f in every}
 
 
 def oracle_sql() -> dict[str, str]:
