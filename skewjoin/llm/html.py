@@ -19,8 +19,8 @@ from html import unescape
 from urllib.parse import urlsplit
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -157,7 +157,7 @@ def lines_of(html: str | None) -> tuple[list[str], list[int]]:
     return lines, homes
 
 
-def shared_lines(a: list[str], b: list[str]) -> list[bool]:
+def shared_lines(a: list, b: list) -> list[bool]:
     """Which lines of ``a`` lie on a longest common subsequence with ``b`` (the earliest one)."""
     out = [False] * len(a)
     start = 0
@@ -201,15 +201,20 @@ def matched(x: np.ndarray, y: np.ndarray, at: int = 0) -> list[int]:
     return matched(x[:half], y[:cut], at) + matched(x[half:], y[cut:], at + half)
 
 
-def own_lines(lines: list[str], homes: list[int], partner: list[str] | None, copy_share: float = COPY_SHARE) -> list[str]:
-    """A page's text: the lines of its article, or of main, and of the others those its partner does not share."""
+def line_hashes(lines: list[str]) -> list[int]:
+    """Signed 64-bit names of lines; lines travel between pages as these."""
+    return [xxhash.xxh3_64_intdigest(x) - (1 << 63) for x in lines]
+
+
+def own_lines(lines: list[str], homes: list[int], partner: list[int] | None, copy_share: float = COPY_SHARE) -> list[str]:
+    """A page's text: the lines of its article, or of main, or those that its partner (named lines) does not share."""
     best = max(homes, default=0)
     if best:
         return [x for x, h in zip(lines, homes) if h == best]
     if not partner:
         return lines
-    shared = shared_lines(lines, partner)
-    if sum(shared) >= copy_share * min(len(lines), len(partner)) and sum(shared) >= copy_share * max(len(lines), len(partner)) * 0.9:
+    shared = shared_lines(line_hashes(lines), partner)
+    if sum(shared) >= copy_share * max(len(lines), len(partner)):
         return lines
     return [x for x, s in zip(lines, shared) if not s]
 
@@ -283,34 +288,51 @@ def partners(pages: DataFrame) -> DataFrame:
     return map_rows(every, nearer, "row_id string, partner string", None).where("partner is not null")
 
 
+def row_id(page_id: int | None, url: str | None, hashes: list[int]) -> str:
+    """Names a page by its id, URL and lines: rows that repeat all three are answered alike."""
+    return f"{'' if page_id is None else page_id}/{xxhash.xxh3_64_hexdigest(repr((url, hashes)))}"
+
+
 def extract(pages: DataFrame, copy_share: float = COPY_SHARE) -> DataFrame:
-    """(page_id, url, text, n_chars) of every page; ``text`` is the page's own lines joined by a line feed."""
-
-    def parse(ids: list, urls: list, htmls: list) -> dict:
-        both = [lines_of(h) for h in htmls]
-        places = [place_of(u) for u in urls]
-        return {
-            "page_id": ids,
-            "url": urls,
-            "host": [h for h, _ in places],
-            "path": [p for _, p in places],
-            "lines": [a for a, _ in both],
-            "homes": [b for _, b in both],
-        }
-
-    parsed = map_rows(pages.select("page_id", "url", "html"), parse, "page_id long, url string, host string, path string, lines array<string>, homes array<int>", 2)
-    key = F.concat_ws("/", F.lpad(F.coalesce(F.col("page_id").cast("string"), F.lit("")), 20, "0"), F.hex(F.xxhash64("url", F.concat_ws("\n", "lines"))))
-    parsed = stored(parsed.withColumn("row_id", key), "lines")
-    # a page whose article is marked needs no partner's lines: only the others take part in the exchange of lines
-    open_rows = F.coalesce(F.array_max("homes"), F.lit(0)) == 0
-    pairs = partners(parsed.dropDuplicates(["row_id"]))
-    asked = pairs.join(parsed.where(open_rows).select("row_id").distinct(), "row_id", "left_semi")
-    given = parsed.dropDuplicates(["row_id"]).select(F.col("row_id").alias("partner"), F.col("lines").alias("partner_lines"))
-    answers = asked.join(given, "partner").select("row_id", "partner_lines")
-    both = parsed.join(answers, "row_id", "left")
-
-    def finish(ids: list, urls: list, lines: list, homes: list, partner: list) -> dict:
-        texts = ["\n".join(own_lines(a, h, p, copy_share)) for a, h, p in zip(lines, homes, partner)]
-        return {"page_id": ids, "url": urls, "text": texts, "n_chars": [len(t) for t in texts]}
-
-    return map_rows(both.select("page_id", "url", "lines", "homes", "partner_lines"), finish, "page_id long, url string, text string, n_chars long", None)
+    """(page_id, url, text, n_chars) of every page; ``text`` is the page's own lines joined by a line feed.
+
+    Pages are parsed anew in each pass, which costs less than moving their lines. Only pages without an article or
+    main element ask their partner for its lines, by name; the text of such pages alone is shuffled.
+    """
+    pages = pages.select("page_id", "url", "html")
+
+    def place(ids: list, urls: list, htmls: list) -> dict:
+        out: dict[str, list] = {c: [] for c in ("row_id", "host", "path", "hashes", "open")}
+        for i, u, h in zip(ids, urls, htmls):
+            lines, homes = lines_of(h)
+            named = line_hashes(lines)
+            for c, v in zip(out, (row_id(i, u, named), *place_of(u), named, not max(homes, default=0))):
+                out[c].append(v)
+        return out
+
+    placed = stored(map_rows(pages, place, "row_id string, host string, path string, hashes array<long>, open boolean", 2), "places").dropDuplicates(["row_id"])
+    pairs = partners(placed)
+    asked = pairs.join(placed.where("open").select("row_id"), "row_id", "left_semi")
+    answers = asked.join(placed.select(F.col("row_id").alias("partner"), F.col("hashes").alias("partner_lines")), "partner").select("row_id", "partner_lines")
+
+    def closed(ids: list, urls: list, htmls: list) -> dict:
+        every = [(i, u, *lines_of(h)) for i, u, h in zip(ids, urls, htmls)]
+        return texts([(i, u, own_lines(a, b, None)) for i, u, a, b in every if max(b, default=0)])
+
+    def open_(ids: list, urls: list, htmls: list) -> dict:
+        every = [(i, u, *lines_of(h)) for i, u, h in zip(ids, urls, htmls)]
+        every = [(i, u, a) for i, u, a, b in every if not max(b, default=0)]
+        return {"page_id": [x[0] for x in every], "url": [x[1] for x in every], "row_id": [row_id(i, u, line_hashes(a)) for i, u, a in every], "lines": [x[2] for x in every]}
+
+    def finish(ids: list, urls: list, lines: list, partner: list) -> dict:
+        return texts([(i, u, own_lines(a, [], p, copy_share)) for i, u, a, p in zip(ids, urls, lines, partner)])
+
+    both = map_rows(pages, open_, "page_id long, url string, row_id string, lines array<string>", 2).join(answers, "row_id", "left")
+    schema = "page_id long, url string, text string, n_chars long"
+    return map_rows(pages, closed, schema, 2).unionByName(map_rows(both.select("page_id", "url", "lines", "partner_lines"), finish, schema, None))
+
+
+def texts(rows: list[tuple]) -> dict:
+    """Columns of the result from (page_id, url, lines)."""
+    joined = ["\n".join(x[2]) for x in rows]
+    return {"page_id": [x[0] for x in rows], "url": [x[1] for x in rows], "text": joined, "n_chars": [len(t) for t in joined]}
