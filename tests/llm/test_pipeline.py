@@ -1,0 +1,58 @@
+"""The stages of the corpus pipeline, each on its own input."""
+
+import pytest
+
+import corpus_pipeline as pipeline
+from skewjoin.llm import decontaminate, jaccard, quality, secrets
+from skewjoin.llm.common import stored
+
+SF = "/root/testdata/sf0.001"
+
+
+@pytest.fixture(scope="module")
+def stages(spark):
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    out = [docs]
+    for name, stage in pipeline.STAGES:
+        out.append(stored(stage(spark, out[-1], SF), "stage"))
+    return out
+
+
+def ids(df):
+    return {r.doc_id for r in df.select("doc_id").collect()}
+
+
+def test_columns_stay(stages):
+    for df in stages[1:5]:
+        assert df.columns == stages[0].columns
+
+
+def test_quality(spark, stages):
+    verdicts = quality.quality_rules(stages[0], spark.read.parquet(f"{SF}/labels.parquet")).where("kept")
+    assert ids(stages[1]) == ids(verdicts)
+
+
+def test_near_duplicates(stages):
+    classes = jaccard.classes(stages[1]).collect()
+    assert ids(stages[2]) == {r.component_id for r in classes}
+
+
+def test_decontamination(spark, stages):
+    bad = ids(decontaminate.report(stages[2], spark.read.parquet(f"{SF}/benchmark.parquet")).where("contaminated"))
+    assert ids(stages[3]) == ids(stages[2]) - bad
+
+
+def test_secrets(stages):
+    assert ids(stages[4]) == ids(stages[3])
+    assert not any(secrets.spans_of(r.text) for r in stages[4].collect())
+    assert stages[4].where("n_chars != length(text)").count() == 0
+
+
+def test_packing(stages):
+    assert ids(stages[5]) == ids(stages[4])
+    assert stages[5].groupBy("sequence_id").sum("length").where("`sum(length)` > 2048").count() == 0
+
+
+@pytest.mark.parametrize("k", range(5))
+def test_stages_take_empty_tables(spark, stages, k):
+    assert pipeline.STAGES[k][1](spark, stages[k].where("false"), SF).count() == 0
