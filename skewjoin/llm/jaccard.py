@@ -87,7 +87,7 @@ def enough(common, n, m, share: tuple[int, int] = SHARE):
 
 
 def count_vector(s: np.ndarray, groups: int = GROUPS) -> np.ndarray:
-    return np.bincount((mixed(s) >> np.uint64(40)) % np.uint64(groups), minlength=groups).astype(np.uint16)
+    return np.bincount((mixed(s) >> np.uint64(40)) % np.uint64(groups), minlength=groups).astype(np.uint32)
 
 
 def cell_of(s: np.ndarray) -> np.ndarray:
@@ -95,8 +95,11 @@ def cell_of(s: np.ndarray) -> np.ndarray:
 
 
 def sets_and_sketch(docs: DataFrame) -> DataFrame:
-    """Rows (doc_id, n, node) of all documents, and per task the counts of its shingles' cells: (cell_block, counts)."""
-    schema = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("node", pa.int64()), ("cell_block", pa.int32()), ("counts", pa.binary())])
+    """Rows (doc_id, n, node, vector) of all documents, and per task the counts of its shingles' cells: (cell_block, counts).
+
+    A task gives the vector of a set once.
+    """
+    schema = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("node", pa.int64()), ("vector", pa.binary()), ("cell_block", pa.int32()), ("counts", pa.binary())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(CELLS, np.int64)
@@ -104,25 +107,27 @@ def sets_and_sketch(docs: DataFrame) -> DataFrame:
         for batch in batches:
             for part in chunks(batch, 1):
                 ids, texts = (c.to_pylist() for c in part.columns)
-                ns, nodes, fresh = [], [], []
+                ns, nodes, vectors, fresh = [], [], [], []
                 for t in texts:
                     s = shingles(t)
                     ns.append(len(s))
                     nodes.append(set_id(s) if len(s) else None)
+                    vectors.append(None)
                     if len(s) and nodes[-1] not in seen:
                         if len(seen) < 1_000_000:
                             seen.add(nodes[-1])
                         fresh.append(s)
+                        vectors[-1] = count_vector(s).tobytes()
                 if fresh:
                     total += np.bincount(cell_of(np.concatenate(fresh)), minlength=CELLS)
                 blank = pa.nulls(len(ids))
-                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(ns, pa.int64()), pa.array(nodes, pa.int64()), blank.cast(pa.int32()), blank.cast(pa.binary())], schema=schema)
+                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(ns, pa.int64()), pa.array(nodes, pa.int64()), pa.array(vectors, pa.binary()), blank.cast(pa.int32()), blank.cast(pa.binary())], schema=schema)
         if total.any():
             parts = total.reshape(CELL_BLOCKS, -1)
             blank = pa.nulls(CELL_BLOCKS, pa.int64())
-            yield pa.RecordBatch.from_arrays([blank, blank, blank, pa.array(range(CELL_BLOCKS), pa.int32()), pa.array([p.astype("<i8").tobytes() for p in parts], pa.binary())], schema=schema)
+            yield pa.RecordBatch.from_arrays([blank, blank, blank, pa.nulls(CELL_BLOCKS, pa.binary()), pa.array(range(CELL_BLOCKS), pa.int32()), pa.array([p.astype("<i8").tobytes() for p in parts], pa.binary())], schema=schema)
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, node long, cell_block int, counts binary")
+    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, node long, vector binary, cell_block int, counts binary")
 
 
 def summed_sketch(rows: DataFrame) -> np.ndarray:
@@ -228,39 +233,36 @@ def meetings(packed: DataFrame, buckets: int) -> DataFrame:
 
 
 def sets_of(docs: DataFrame, rows: DataFrame, nodes: DataFrame) -> DataFrame:
-    """(node, n, vector, members) of the named nodes, from one document of each; members are the sorted hashes."""
+    """(node, members) of the named nodes, from one document of each; members are the sorted hashes."""
     wanted = stored(rows.join(nodes, "node", "left_semi").groupBy("node").agg(F.min("doc_id").alias("doc_id")).select("doc_id").where("doc_id is not null"), "ids")
     text = docs.select("doc_id", "text")
-    few = wanted.count() <= BROADCAST_IDS
-    text = text.join(F.broadcast(wanted) if few else wanted, "doc_id", "left_semi")
-    without_id = docs.select("doc_id", "text").where("doc_id is null")
+    text = text.join(F.broadcast(wanted) if wanted.count() <= BROADCAST_IDS else wanted, "doc_id", "left_semi")
 
     def run(ids: list, texts: list) -> dict:
-        every = [shingles(t) for t in texts]
-        every = [s for s in every if len(s)]
-        return {"node": [set_id(s) for s in every], "n": [len(s) for s in every], "vector": [count_vector(s).tobytes() for s in every], "members": [s.tobytes() for s in every]}
+        every = [s for s in map(shingles, texts) if len(s)]
+        return {"node": [set_id(s) for s in every], "members": [s.tobytes() for s in every]}
 
-    made = map_rows(text.unionByName(without_id), run, "node long, n int, vector binary, members binary")
-    return stored(made.join(nodes, "node", "left_semi").dropDuplicates(["node"]), "sets")
+    schema = "node long, members binary"
+    without_id = map_rows(docs.select("doc_id", "text").where("doc_id is null"), run, schema).join(nodes, "node", "left_semi").dropDuplicates(["node"])
+    return stored(map_rows(text, run, schema).unionByName(without_id), "sets")
 
 
-def bounded_pairs(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+def bounded_pairs(pairs: DataFrame, vectors: DataFrame) -> DataFrame:
     """Those (a, b) whose count vectors allow a link."""
-    v = sets.select("node", "n", "vector")
-    left = v.toDF("a", "na", "va")
-    right = v.toDF("b", "nb", "vb")
-    both = pairs.join(left, "a").join(right, "b").select("a", "b", "na", "nb", "va", "vb")
+    both = pairs.join(vectors.toDF("a", "na", "va"), "a").join(vectors.toDF("b", "nb", "vb"), "b").select("a", "b", "na", "nb", "va", "vb")
 
     def run(a: list, b: list, na: list, nb: list, va: list, vb: list) -> dict:
-        keep = []
-        for n, m, x, y in zip(na, nb, va, vb):
-            most = int(np.minimum(np.frombuffer(x, np.uint16), np.frombuffer(y, np.uint16)).sum())
-            keep.append(bool(enough(most, n, m)))
+        x, y = (np.frombuffer(b"".join(v), np.uint32).reshape(-1, GROUPS) for v in (va, vb))
+        keep = enough(np.minimum(x, y).sum(1, dtype=np.int64), np.array(na, np.int64), np.array(nb, np.int64)).tolist()
         return {"a": [x for x, k in zip(a, keep) if k], "b": [x for x, k in zip(b, keep) if k]}
 
     return map_rows(both, run, "a long, b long", None)
 
 
+def ends(pairs: DataFrame) -> DataFrame:
+    return pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
+
+
 def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     """Those (a, b) that link, by their whole sets."""
     s = sets.select("node", "members")
@@ -313,7 +315,7 @@ class RTree:
         return self.order[at[enough(most, n, self.n[at])]]
 
 
-def tiles(met: DataFrame, comp: DataFrame, sets: DataFrame, tile: int = TILE) -> DataFrame:
+def tiles(met: DataFrame, comp: DataFrame, vectors: DataFrame, tile: int = TILE) -> DataFrame:
     """Pairs (a, b) of different components that meet in a block and that the R-tree lets through.
 
     A passage makes many blocks of the same members; one of them answers for all.
@@ -329,7 +331,7 @@ def tiles(met: DataFrame, comp: DataFrame, sets: DataFrame, tile: int = TILE) ->
     # a member of part p goes to the groups (p, q) with q >= p as the left side, and to (q, p) with q <= p as the right
     spread = open_.select("shingle", "node", "component", "part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("other"))
     spread = spread.select("shingle", F.least("part", "other").alias("p"), F.greatest("part", "other").alias("q"), "part", "node", "component")
-    full = spread.join(sets.select("node", "n", "vector"), "node")
+    full = spread.join(vectors, "node")
 
     def pairs_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
@@ -371,7 +373,7 @@ def group_pairs(table: pa.Table) -> list[pa.Array]:
     ends = np.r_[starts[1:], table.num_rows]
     p, q, part, node, component, n = (table.column(c).to_numpy() for c in ("p", "q", "part", "node", "component", "n"))
     n = n.astype(np.int64)
-    v = np.frombuffer(b"".join(table.column("vector").to_pylist()), np.uint16).reshape(-1, GROUPS)
+    v = np.frombuffer(b"".join(table.column("vector").to_pylist()), np.uint32).reshape(-1, GROUPS)
     xs, ys = [], []
     sizes = ends - starts
     for size in np.unique(sizes[(sizes > 1) & (sizes <= SMALL)]):  # small groups of one size make one array
@@ -406,19 +408,21 @@ def links(docs: DataFrame, leaders: int = LEADERS) -> tuple[DataFrame, DataFrame
     spark = docs.sparkSession
     made = stored(sets_and_sketch(docs), "rows")
     rows = made.where("cell_block is null").select("doc_id", "n", "node")
+    vectors = stored(made.where("vector is not null").groupBy("node").agg(F.first("n").alias("n"), F.first("vector").alias("vector")), "vectors")
     buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 32)
     met = stored(meetings(prefixes(docs, summed_sketch(made), buckets), buckets), "meetings")
-    sets = sets_of(docs, rows, met.select("node").distinct())
     told = met.where("node != leader").groupBy("leader", "node").agg(F.count("*").alias("times"))
     # a set meets at most as many leaders as it has prefix shingles; it is held against those it meets most often
     most = F.slice(F.sort_array(F.collect_list(F.struct("times", "leader")), False), 1, leaders)
     best = told.groupBy("node").agg(most.alias("m")).select(F.explode("m.leader").alias("a"), F.col("node").alias("b"))
-    found = stored(verified(bounded_pairs(best, sets), sets), "links")
+    likely = stored(bounded_pairs(best, vectors), "pairs")
+    found = stored(verified(likely, sets_of(docs, rows, ends(likely))), "links")
     comp = components(found)
-    rest = stored(verified(tiles(met, comp, sets), sets), "links")
-    if rest.isEmpty():
+    left = stored(tiles(met, comp, vectors), "pairs")
+    if left.isEmpty():
         return rows, comp
-    return rows, components(found.unionByName(rest))
+    rest = stored(verified(left, sets_of(docs, rows, ends(left))), "links")
+    return rows, comp if rest.isEmpty() else components(found.unionByName(rest))
 
 
 def classes(docs: DataFrame) -> DataFrame:
