@@ -7,7 +7,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from skewjoin.llm import decontaminate, html, jaccard, licenses, packing, quality, repeats, secrets, shards, token_counts
+from skewjoin.llm import decontaminate, html, jaccard, licenses, oracles, packing, quality, repeats, secrets, shards, token_counts
 from skewjoin.llm.common import read_table, shared_dir, stored
 
 
@@ -59,10 +59,19 @@ def op10_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     every = (
-        op1_ngram_jaccard, op2_packing, op3_license_scan, op4_repeated_bytes, op5_html_text, op6_decontamination, op7_training_order, op8_token_counts, op9_quality_rules, op10_secret_scan,
+        op1_ngram_jaccard,
+        op2_packing,
+        op3_license_scan,
+        op4_repeated_bytes,
+        op5_html_text,
+        op6_decontamination,
+        op7_training_order,
+        op8_token_counts,
+        op9_quality_rules,
+        op10_secret_scan,
     )
     return {f.__name__: f for f in every}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return oracles.oracle_sql()
