@@ -44,10 +44,11 @@ def as_of_join(left: DataFrame, right: DataFrame, left_on: str, right_on: str, l
 def interval_join(a: DataFrame, b: DataFrame, a_ts: str, b_ts: str, seconds: int) -> DataFrame:
     """Pairs of rows at most ``seconds`` apart: b's rows are listed under their own bin and both neighbours."""
     check_names(a, b)
-    slot = lambda c: F.floor(F.unix_micros(c) / F.lit(seconds * 1_000_000))
-    listed = b.select("*", F.explode(F.array(*(slot(F.col(b_ts)) + k for k in (-1, 0, 1)))).alias("__bin"))
-    near = F.abs(F.unix_micros(F.col(a_ts)) - F.unix_micros(F.col(b_ts))) <= seconds * 1_000_000
-    return a.join(listed, (slot(F.col(a_ts)) == F.col("__bin")) & near).drop("__bin")
+    micros = lambda c: F.unix_micros(F.col(c).cast("timestamp"))
+    slot = lambda c: F.expr(f"unix_micros(cast({c} as timestamp)) div {seconds * 1_000_000}")
+    listed = b.select("*", F.explode(F.array(*(slot(b_ts) + k for k in (-1, 0, 1)))).alias("__bin"))
+    near = F.abs(micros(a_ts) - micros(b_ts)) <= seconds * 1_000_000
+    return a.join(listed, (slot(a_ts) == F.col("__bin")) & near).drop("__bin")
 
 
 def outer_chain(first: DataFrame, steps: list[tuple[DataFrame, str, str]], strategy) -> DataFrame:

@@ -19,7 +19,9 @@ from skewjoin.streaming import streams
 R = "a long, rid long, x string"
 S = "b long, i long, y string"
 SPEC = JoinSpec("a", "b", rid=("rid",))
-FRAGMENT = F.pmod(F.col("i"), F.lit(3)).cast("int")
+def fragment():
+    """The fragment of a row of S."""
+    return F.pmod(F.col("i"), F.lit(3)).cast("int")
 
 
 def hot_few(s):
@@ -32,22 +34,22 @@ ALL = {
     "cogroup": local.cogroup_outer,
     "salted": shuffle.salted_outer,
     "replicate": replicate.replicate_outer,
-    "rows": lambda r, s, p: replicate.replicate_outer_rows(r, s, p, FRAGMENT, 3),
-    "ids": lambda r, s, p: replicate.replicate_outer_ids(r, s, p, FRAGMENT, 3),
-    "hits": lambda r, s, p: replicate.replicate_outer_ids(r, s, p, FRAGMENT, 3, "hits"),
+    "rows": lambda r, s, p: replicate.replicate_outer_rows(r, s, p, fragment(), 3),
+    "ids": lambda r, s, p: replicate.replicate_outer_ids(r, s, p, fragment(), 3),
+    "hits": lambda r, s, p: replicate.replicate_outer_ids(r, s, p, fragment(), 3, "hits"),
     "reported": replicate.replicate_outer_reported,
     "semijoin": replicate.semijoin_outer,
-    "histogram": lambda r, s, p: histogram.histogram_outer(r, s, p, 3, FRAGMENT),
+    "histogram": lambda r, s, p: histogram.histogram_outer(r, s, p, 3, fragment()),
     "split_replicate": lambda r, s, p: split.split_outer(r, s, p, hot_few(s), "replicate"),
-    "split_ids": lambda r, s, p: split.split_outer(r, s, p, hot_few(s), "ids", FRAGMENT, 3),
+    "split_ids": lambda r, s, p: split.split_outer(r, s, p, hot_few(s), "ids", fragment(), 3),
     "split_inner": lambda r, s, p: split.split_outer(r, s, p, hot_few(s), "inner"),
-    "split_rr": lambda r, s, p: split.split_request_reply(r, s, p, hot_few(s), FRAGMENT, 3),
-    "rr": lambda r, s, p: request_reply.request_reply(r, s, p, FRAGMENT, 3),
-    "rr_union": lambda r, s, p: request_reply.request_reply(r, s, p, FRAGMENT, 3, assemble="union"),
-    "rr_salts": lambda r, s, p: request_reply.request_reply(r, s, p, FRAGMENT, 3, reply_salts=2),
-    "rr_positional": lambda r, s, p: request_reply.request_reply_positional(r, s, p, FRAGMENT, 3),
-    "rr_tagjoin": lambda r, s, p: request_reply.request_reply_tagjoin(r, s, p, FRAGMENT, 3),
-    "auto": lambda r, s, p: chooser.auto_join(r, s, p, FRAGMENT, 3),
+    "split_rr": lambda r, s, p: split.split_request_reply(r, s, p, hot_few(s), fragment(), 3),
+    "rr": lambda r, s, p: request_reply.request_reply(r, s, p, fragment(), 3),
+    "rr_union": lambda r, s, p: request_reply.request_reply(r, s, p, fragment(), 3, assemble="union"),
+    "rr_salts": lambda r, s, p: request_reply.request_reply(r, s, p, fragment(), 3, reply_salts=2),
+    "rr_positional": lambda r, s, p: request_reply.request_reply_positional(r, s, p, fragment(), 3),
+    "rr_tagjoin": lambda r, s, p: request_reply.request_reply_tagjoin(r, s, p, fragment(), 3),
+    "auto": lambda r, s, p: chooser.auto_join(r, s, p, fragment(), 3),
 }
 
 FIXTURES = {
@@ -81,7 +83,7 @@ def test_kinds(spark, how):
     spec = JoinSpec("a", "b", how, rid=("rid",))
     for r, s in FIXTURES.values():
         a, b = frames(spark, r, s)
-        assert rows(request_reply.request_reply(a, b, spec, FRAGMENT, 3)) == rows(plain(a, b, spec)), (how, r, s)
+        assert rows(request_reply.request_reply(a, b, spec, fragment(), 3)) == rows(plain(a, b, spec)), (how, r, s)
 
 
 KEYS = st.one_of(st.none(), st.integers(-3, 6))
@@ -100,13 +102,13 @@ def test_random_tables(spark, left, right):
 def test_residual_is_settled_over_all_fragments(spark, how):
     a, b = frames(spark, [(1, 0, "5"), (2, 1, "9"), (3, 2, "1")], [(1, 0, "9"), (1, 1, "1"), (2, 1, "1"), (3, 0, "9")])
     spec = JoinSpec("a", "b", how, rid=("rid",), residual="y > x")
-    assert rows(request_reply.request_reply(a, b, spec, FRAGMENT, 3)) == rows(plain(a, b, spec))
+    assert rows(request_reply.request_reply(a, b, spec, fragment(), 3)) == rows(plain(a, b, spec))
 
 
 def test_null_safe_and_composite_keys(spark):
     a, b = frames(spark, [(None, 0, "p"), (1, 1, "p"), (1, 2, "q")], [(None, 0, "p"), (1, 4, "q"), (None, 5, None)])
     for spec in (JoinSpec("a", "b", null_safe=True, rid=("rid",)), JoinSpec(("a", "x"), ("b", "y"), rid=("rid",)), JoinSpec("x", "y")):
-        assert rows(request_reply.request_reply(a, b, spec, FRAGMENT, 3)) == rows(plain(a, b, spec))
+        assert rows(request_reply.request_reply(a, b, spec, fragment(), 3)) == rows(plain(a, b, spec))
 
 
 def test_names_on_both_sides_are_refused(spark):
@@ -124,7 +126,7 @@ def test_replication_is_refused_beyond_its_bound(spark):
 
 def test_requests_are_asked_once(spark):
     a, b = frames(spark, *FIXTURES["many to many"])
-    p = request_reply.plan(a, b, SPEC, FRAGMENT, 3)
+    p = request_reply.plan(a, b, SPEC, fragment(), 3)
     assert rows(p["requests"]) == [(1, 0), (1, 1), (1, 2), (3, 1)]
     assert p["replies"].count() == 6 and p["misses"].count() == 1
 
@@ -299,5 +301,5 @@ def test_entry(spark):
 
 def test_fragment_column_survives(spark):
     a, b = frames(spark, *FIXTURES["many to many"])
-    p = request_reply.plan(a, b, SPEC, FRAGMENT, 3)
+    p = request_reply.plan(a, b, SPEC, fragment(), 3)
     assert FRAG in p["replies"].columns
