@@ -97,7 +97,7 @@ def flag_bytes(cols: dict[str, np.ndarray], length: int = LENGTH) -> bytes:
 
 
 def packed(cols: dict[str, np.ndarray], buckets: int) -> pa.RecordBatch:
-    """Runs as one row a bucket, and the repeats found on the way as one row without a bucket."""
+    """Runs as one row a bucket, and the repeats found on the way as one row without runs, in some bucket."""
     first, rest = first_of_each(cols)
     b = (first["name"] % np.uint64(buckets)).astype(np.int32)
     order = np.lexsort([first["start"], first["doc"], b])
@@ -105,7 +105,7 @@ def packed(cols: dict[str, np.ndarray], buckets: int) -> pa.RecordBatch:
     cuts = np.flatnonzero(np.r_[True, b[1:] != b[:-1]])[: len(b)]
     ends = np.r_[cuts[1:], len(b)][: len(cuts)]
     some = len(rest["doc"]) > 0
-    columns = [pa.array([*b[cuts].tolist(), *[None] * some], pa.int32())]
+    columns = [pa.array([*b[cuts].tolist(), *[int(rest["start"].sum()) % buckets] * some], pa.int32())]
     for c, t in RUN_TYPES:
         columns.append(pa.array([*(first[c][i:j].astype(t).tobytes() for i, j in zip(cuts, ends)), *[None] * some], pa.binary()))
     columns.append(pa.array([*[None] * len(cuts), *[flag_bytes(rest)] * some], pa.binary()))
@@ -144,14 +144,19 @@ def sent_runs(docs: DataFrame, buckets: int) -> DataFrame:
 
 
 def settled(sent: DataFrame, buckets: int) -> DataFrame:
-    """What the runs of a name show together: packed repeats, and packed first runs of unsettled names (odd: 2 if too many)."""
-    columns = ["bucket", *(c for c, _ in RUN_TYPES)]
+    """What the runs of a name show together: packed repeats, and packed first runs of unsettled names (odd: 2 if too many).
+
+    Repeats that the senders found pass through, so that nothing has to be stored before.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         by: dict[int, list] = {}
         for batch in batches:
-            for b, *raw in zip(*(c.to_pylist() for c in batch.columns)):
-                by.setdefault(b, []).append({c: np.frombuffer(x, t) for (c, t), x in zip(RUN_TYPES, raw)})
+            for b, *raw, found in zip(*(c.to_pylist() for c in batch.columns)):
+                if found is None:
+                    by.setdefault(b, []).append({c: np.frombuffer(x, t) for (c, t), x in zip(RUN_TYPES, raw)})
+                else:
+                    yield pa.RecordBatch.from_arrays([pa.array([b], pa.int32()), *[pa.nulls(1, pa.binary())] * len(RUN_TYPES), pa.array([found], pa.binary())], schema=OUT)
         for b in list(by):
             first, rest = first_of_each(joined(by.pop(b)))
             at = np.flatnonzero(np.r_[True, first["name"][1:] != first["name"][:-1]])
@@ -163,7 +168,7 @@ def settled(sent: DataFrame, buckets: int) -> DataFrame:
             row = [pa.array([b], pa.int32()), *(pa.array([first[c].astype(t).tobytes()], pa.binary()) for c, t in RUN_TYPES), pa.array([flag_bytes(rest)], pa.binary())]
             yield pa.RecordBatch.from_arrays(row, schema=OUT)
 
-    return sent.where("bucket is not null").select(*columns).repartition(buckets, "bucket").mapInArrow(run, OUT_SQL)
+    return sent.repartition(buckets, "bucket").mapInArrow(run, OUT_SQL)
 
 
 def flags_of(*tables: DataFrame) -> DataFrame:
@@ -196,7 +201,7 @@ def open_runs(table: DataFrame) -> DataFrame:
                 for i in range(0, len(cols[0]), 100_000):
                     yield pa.RecordBatch.from_arrays([pa.array(c[i : i + 100_000].astype(t)) for c, t in zip(cols, kinds)], names=names)
 
-    rows = table.select(*names).mapInArrow(run, "doc long, key long, name long, start int, n int, odd int")
+    rows = table.where("name is not null").select(*names).mapInArrow(run, "doc long, key long, name long, start int, n int, odd int")
     return rows.groupBy("doc", "key").agg(F.collect_list(F.struct("name", "start", "n", "odd")).alias("runs"))
 
 
@@ -386,10 +391,9 @@ def repeated_ranges(docs: DataFrame) -> DataFrame:
     """(doc, key, start, end): byte ranges that repeat earlier ones, by document id (2^63-1 for null) and text checksum."""
     spark = docs.sparkSession
     buckets = max(32, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    sent = stored(sent_runs(docs, buckets), "runs")
-    first = stored(settled(sent, buckets), "settled")
+    first = stored(settled(sent_runs(docs, buckets), buckets), "settled")
     by_sorting, by_window = sorted_repeats(docs, open_runs(first), buckets)
-    return flags_of(sent, first, by_sorting, by_window, settled(by_window, buckets))
+    return flags_of(first, by_sorting, settled(by_window, buckets))
 
 
 def removed(docs: DataFrame) -> DataFrame:
