@@ -36,6 +36,8 @@ LENGTH = 100
 GRAM = 36
 #: Contexts of one name that a task sorts; names with more are dealt by whole windows.
 MOST_CONTEXTS = 512
+#: Suffixes are sorted in so many times more buckets than runs are settled in: a sort holds some 100 bytes a suffix.
+FINER = 8
 #: Runs gathered in a task before they are sent.
 FLUSH_RUNS = 600_000
 LAST = (1 << 63) - 1
@@ -343,7 +345,7 @@ def sorted_repeats(docs: DataFrame, opened: DataFrame, buckets: int) -> tuple[Da
                     for r in runs:
                         s, n = r["start"], r["n"]
                         if r["odd"] == 1:
-                            by.setdefault(r["name"] % buckets, []).append((doc, key, s, n, raw[s : s + n + LENGTH - 1]))
+                            by.setdefault(r["name"] % (buckets * FINER), []).append((doc, key, s, n, raw[s : s + n + LENGTH - 1]))
                             size += n + LENGTH
                         else:
                             if every is None:
