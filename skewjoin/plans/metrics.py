@@ -84,20 +84,29 @@ def explain_exchanges(df: DataFrame) -> list[str]:
 
 
 def has_exchange_above_scan(df: DataFrame, table: str) -> bool:
-    """Whether any exchange lies on the way from the plan's root to a scan of ``table``, below the last join."""
+    """Whether rows of ``table`` are exchanged before the first join above a scan of it.
+
+    Scans whose rows are aggregated first (the distinct keys of the request pass) do not count: what leaves them are
+    requests, not rows.
+    """
     lines = df._jdf.queryExecution().executedPlan().toString().split("\n")
     depth = lambda x: len(x) - len(x.lstrip(" :+-*|"))
     for i, line in enumerate(lines):
-        if "FileScan" in line and table in line:
-            d = depth(line)
-            for above in reversed(lines[:i]):
-                if depth(above) >= d:
-                    continue
-                d = depth(above)
-                if "Exchange" in above:
-                    return True
-                if "Join" in above:
-                    break
+        if "FileScan" not in line or table not in line:
+            continue
+        d, moved = depth(line), False
+        for above in reversed(lines[:i]):
+            if depth(above) >= d:
+                continue
+            d = depth(above)
+            if "Aggregate" in above:
+                moved = False
+                break
+            moved |= "Exchange" in above
+            if "Join" in above:
+                break
+        if moved:
+            return True
     return False
 
 

@@ -20,7 +20,7 @@ def source(spark: SparkSession, path: str, schema, max_files: int | None = None)
 
 def watermarked(df: DataFrame, ts: str, delay: str) -> DataFrame:
     """Rows later than ``delay`` behind the newest seen may be dropped by what follows."""
-    return df.withWatermark(ts, delay)
+    return df.withColumn(ts, F.col(ts).cast("timestamp")).withWatermark(ts, delay)
 
 
 def window_counts(df: DataFrame, ts: str, keys: list[str], kind: str, size: str, slide: str | None = None) -> DataFrame:

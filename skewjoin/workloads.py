@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from skewjoin.functions.hotkeys import freeze, hot_keys, sketched_hot_keys
@@ -12,8 +14,9 @@ from skewjoin.operators import histogram, local, relational, replicate, request_
 from skewjoin.plans import chooser, costs
 from skewjoin.plans.spec import FRAG, RID, JoinSpec, with_keys
 from skewjoin.sources import derived, fragments
-from skewjoin.sources.store import with_rid
+from skewjoin.sources.store import shared_dir, with_rid
 from skewjoin.sources.tables import load
+from skewjoin.streaming import streams
 
 N = 8
 Query = Callable[[SparkSession, str], DataFrame]
@@ -550,6 +553,103 @@ def request_reply_filtered(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shuffle.shuffle_outer(c, o, JoinSpec("c_custkey", "o_custkey")).where("o_totalprice > 1000")
 
 
+# ---- helpers that users of the joins reach for, and streams
+
+
+def _table(name: str, columns: list[str], make: Callable[[DataFrame], DataFrame]) -> Query:
+    return lambda spark, sf_dir: make(load(spark, sf_dir, name, columns))
+
+
+def _event_windows(e: DataFrame) -> DataFrame:
+    line = W.partitionBy("user_id").orderBy("ts", "event_id")
+    return e.select(
+        "event_id",
+        F.row_number().over(line).alias("nth"),
+        F.rank().over(W.partitionBy("user_id").orderBy("event_type")).alias("type_rank"),
+        F.dense_rank().over(W.partitionBy("user_id").orderBy("event_type")).alias("type_dense"),
+        F.ntile(4).over(line).alias("quarter"),
+        F.lag("event_id").over(line).alias("before"),
+        F.lead("event_id").over(line).alias("after"),
+        F.first("event_id").over(line).alias("first_id"),
+        F.nth_value("event_id", 2).over(line.rowsBetween(W.unboundedPreceding, W.unboundedFollowing)).alias("second_id"),
+        F.count("*").over(line.rowsBetween(-2, 0)).alias("last_three"),
+    )
+
+
+register(
+    "windows_events",
+    _table("events", ["event_id", "ts", "user_id", "event_type"], _event_windows),
+    """SELECT event_id, CAST(row_number() OVER l AS INTEGER) AS nth, CAST(rank() OVER (PARTITION BY user_id ORDER BY event_type) AS INTEGER) AS type_rank,
+    CAST(dense_rank() OVER (PARTITION BY user_id ORDER BY event_type) AS INTEGER) AS type_dense, CAST(ntile(4) OVER l AS INTEGER) AS quarter, lag(event_id) OVER l AS before, lead(event_id) OVER l AS after,
+    first_value(event_id) OVER l AS first_id, nth_value(event_id, 2) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS second_id,
+    count(*) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS last_three FROM events WINDOW l AS (PARTITION BY user_id ORDER BY ts, event_id)""",
+)
+register(
+    "json_and_dates",
+    _table("events", ["event_id", "ts", "props"], lambda e: e.select("event_id", F.get_json_object("props", "$.k").cast("bigint").alias("k"), F.year("ts").alias("y"), F.dayofmonth("ts").alias("d"), F.date_format(F.date_trunc("month", "ts"), "yyyy-MM-dd").alias("month"))),
+    "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k, CAST(year(ts) AS INTEGER) AS y, CAST(day(ts) AS INTEGER) AS d, strftime(date_trunc('month', ts), '%Y-%m-%d') AS month FROM events",
+)
+register(
+    "strings_and_arrays",
+    _table("part", ["p_partkey", "p_name", "p_type"], lambda p: p.select("p_partkey", F.upper("p_name").alias("name"), F.size(F.split("p_type", " ")).alias("words"), F.substring("p_type", 1, 3).alias("start"), F.array_join(F.reverse(F.split("p_name", " ")), "-").alias("turned"))),
+    "SELECT p_partkey, upper(p_name) AS name, CAST(len(string_split(p_type, ' ')) AS INTEGER) AS words, substr(p_type, 1, 3) AS start, array_to_string(list_reverse(string_split(p_name, ' ')), '-') AS turned FROM part",
+)
+register(
+    "pivot_flags",
+    _table("lineitem", ["l_partkey", "l_returnflag"], lambda x: x.groupBy("l_partkey").pivot("l_returnflag", ["A", "N", "R"]).agg(F.count("l_partkey")).na.fill(0)),
+    'SELECT l_partkey, count(*) FILTER (l_returnflag = \'A\') AS "A", count(*) FILTER (l_returnflag = \'N\') AS "N", count(*) FILTER (l_returnflag = \'R\') AS "R" FROM lineitem GROUP BY l_partkey',
+)
+_SETS = {
+    "union_all": (lambda a, b: a.unionByName(b), "UNION ALL"),
+    "intersect": (lambda a, b: a.intersect(b), "INTERSECT"),
+    "except": (lambda a, b: a.subtract(b), "EXCEPT"),
+    "except_all": (lambda a, b: a.exceptAll(b), "EXCEPT ALL"),
+}
+for _name, (_op, _word) in _SETS.items():
+    register(
+        f"keys_{_name}",
+        lambda spark, sf_dir, op=_op: op(load(spark, sf_dir, "orders", ["o_custkey"]).toDF("k"), load(spark, sf_dir, "events", ["user_id"]).toDF("k")),
+        f"SELECT o_custkey AS k FROM orders {_word} SELECT user_id FROM events",
+    )
+register(
+    "predicates",
+    _table("lineitem", ["l_orderkey", "l_linenumber", "l_quantity", "l_returnflag", "l_shipdate"], lambda x: relational.where(x, "l_quantity between 10 and 20", "l_returnflag in ('A', 'R')", F.col("l_shipdate") >= "1994-01-01").select("l_orderkey", "l_linenumber", "l_quantity", "l_returnflag")),
+    "SELECT l_orderkey, l_linenumber, l_quantity, l_returnflag FROM lineitem WHERE l_quantity BETWEEN 10 AND 20 AND l_returnflag IN ('A', 'R') AND l_shipdate >= TIMESTAMP '1994-01-01'",
+)
+register(
+    "null_safe_join",
+    lambda spark, sf_dir: shuffle.aqe_outer(load(spark, sf_dir, "nation", ["n_nationkey"]).selectExpr("nullif(n_nationkey % 5, 0) as a", "n_nationkey"), load(spark, sf_dir, "region", ["r_regionkey", "r_name"]).selectExpr("nullif(r_regionkey, 0) as b", "r_name"), JoinSpec("a", "b", null_safe=True)),
+    "SELECT a, n_nationkey, b, r_name FROM (SELECT nullif(n_nationkey % 5, 0) AS a, n_nationkey FROM nation) LEFT JOIN (SELECT nullif(r_regionkey, 0) AS b, r_name FROM region) ON a IS NOT DISTINCT FROM b",
+)
+
+
+def _streamed(kind: str) -> Query:
+    """Events as a stream of two files, joined or counted batch by batch; the batches' results are read back."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        events = load(spark, sf_dir, "events", ["event_id", "ts", "user_id", "event_type"])
+        root = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
+        for k in (0, 1):
+            events.where(f"event_id % 2 = {k}").write.mode("append").parquet(f"{root}/in")
+        stream = streams.source(spark, f"{root}/in", events.schema, 1)
+        if kind == "request_reply":
+            orders = load(spark, sf_dir, "orders", ["o_custkey", "o_orderkey"])
+            each = streams.request_reply_batches(orders, JoinSpec("user_id", "o_custkey", rid=("event_id",)), F.pmod("o_orderkey", F.lit(N)).cast("int"), N, lambda df, n: df.select("event_id", "user_id", "o_orderkey").write.mode("overwrite").parquet(f"{root}/out/batch={n}"))
+        else:
+            customers = load(spark, sf_dir, "customer", ["c_custkey", "c_name"])
+            joined = streams.enrich(stream, customers, JoinSpec("user_id", "c_custkey")).select("event_id", "user_id", "c_name")
+            stream, each = joined, lambda df, n: df.write.mode("overwrite").parquet(f"{root}/out/batch={n}")
+        query = stream.writeStream.foreachBatch(each).option("checkpointLocation", f"{root}/log").trigger(availableNow=True).start()
+        query.awaitTermination()
+        return spark.read.parquet(f"{root}/out").drop("batch")
+
+    return run
+
+
+register("stream_request_reply", _streamed("request_reply"), "SELECT event_id, user_id, o_orderkey FROM events LEFT JOIN orders ON user_id = o_custkey")
+register("stream_enrich", _streamed("enrich"), "SELECT event_id, user_id, c_name FROM events LEFT JOIN customer ON user_id = c_custkey")
+
+
 def queries() -> dict[str, Query]:
     return dict(_queries)
 
