@@ -318,23 +318,26 @@ class RTree:
 def tiles(met: DataFrame, comp: DataFrame, vectors: DataFrame, tile: int = TILE) -> DataFrame:
     """Pairs (a, b) of different components that meet in a block and that the R-tree lets through.
 
-    A passage makes many blocks of the same members; one of them answers for all.
+    A passage makes many blocks of the same members; one of them answers for all, with their number as its weight. The
+    weights of a pair's blocks add up to the prefix shingles that both share. The other common shingles lie beyond the
+    prefix of that set whose prefix ends first, so their number is bounded too, and pairs that share a passage but
+    cannot link are dropped before any whole set is moved.
     Blocks with one component are done. Others are cut into tiles by the members' hashes; every pair of tiles of a
     block is one group, so that a block of any size costs tasks of one size.
     """
     named = met.select("shingle", "node").join(comp.select("node", "component"), "node", "left").withColumn("component", F.coalesce("component", "node"))
     members = (F.sum(F.xxhash64("node").cast("decimal(38,0)")).alias("total"), F.bit_xor(F.xxhash64(F.lit(1), "node")).alias("mixed"))
     blocks = named.groupBy("shingle").agg(F.count("*").alias("size"), F.min("component").alias("least"), F.max("component").alias("most"), *members).where("least != most")
-    blocks = blocks.groupBy("size", "total", "mixed").agg(F.min("shingle").alias("shingle"))  # blocks of the same members are one
-    blocks = blocks.select("shingle", F.ceil(F.col("size") / tile).cast("int").alias("parts"))
+    blocks = blocks.groupBy("size", "total", "mixed").agg(F.min("shingle").alias("shingle"), F.count("*").alias("weight"))
+    blocks = blocks.select("shingle", "weight", F.ceil(F.col("size") / tile).cast("int").alias("parts"))
     open_ = named.join(blocks, "shingle").withColumn("part", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int"))
     # a member of part p goes to the groups (p, q) with q >= p as the left side, and to (q, p) with q <= p as the right
-    spread = open_.select("shingle", "node", "component", "part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("other"))
-    spread = spread.select("shingle", F.least("part", "other").alias("p"), F.greatest("part", "other").alias("q"), "part", "node", "component")
+    spread = open_.select("shingle", "weight", "node", "component", "part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("other"))
+    spread = spread.select("shingle", "weight", F.least("part", "other").alias("p"), F.greatest("part", "other").alias("q"), "part", "node", "component")
     full = spread.join(vectors, "node")
 
     def pairs_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
+        schema = pa.schema([(c, pa.int64()) for c in ("a", "b", "na", "nb", "weight")])
         held: list[pa.RecordBatch] = []
         for batch in batches:  # sorted by group: all but the last group of what has come is complete
             held.append(batch)
@@ -349,8 +352,12 @@ def tiles(met: DataFrame, comp: DataFrame, vectors: DataFrame, tile: int = TILE)
             yield pa.RecordBatch.from_arrays(group_pairs(pa.Table.from_batches(held)), schema=schema)
 
     groups = ["shingle", "p", "q"]
-    dealt = full.select(*groups, "part", "node", "component", "n", "vector").repartition(*groups).sortWithinPartitions(*groups)
-    return dealt.mapInArrow(pairs_of, "a long, b long").distinct()
+    dealt = full.select(*groups, "weight", "part", "node", "component", "n", "vector").repartition(*groups).sortWithinPartitions(*groups)
+    made = dealt.mapInArrow(pairs_of, "a long, b long, na long, nb long, weight long")
+    pairs = made.groupBy("a", "b", "na", "nb").agg(F.sum("weight").alias("shared"))
+    beyond = lambda n: F.expr(f"({SHARE[0]} * {n} + {SHARE[1] - 1}) div {SHARE[1]} - 1")  # noqa: E731  n less its prefix
+    most = F.col("shared") + F.greatest(beyond("na"), beyond("nb"))
+    return pairs.where(enough(most, F.col("na"), F.col("nb"))).select("a", "b")
 
 
 def group_starts(table: pa.Table) -> np.ndarray:
@@ -400,7 +407,8 @@ def group_pairs(table: pa.Table) -> list[pa.Array]:
             ys.append(hits)
     x = np.concatenate(xs) if xs else np.zeros(0, np.int64)
     y = np.concatenate(ys) if ys else np.zeros(0, np.int64)
-    return [pa.array(np.minimum(node[x], node[y])), pa.array(np.maximum(node[x], node[y]))]
+    x, y = np.where(node[x] < node[y], x, y), np.where(node[x] < node[y], y, x)
+    return [pa.array(c) for c in (node[x], node[y], n[x], n[y], table.column("weight").to_numpy()[x])]
 
 
 def links(docs: DataFrame, leaders: int = LEADERS) -> tuple[DataFrame, DataFrame]:
