@@ -443,6 +443,11 @@ def classes(docs: DataFrame) -> DataFrame:
 
 
 def one_of_each(docs: DataFrame) -> DataFrame:
-    """``docs`` with one document of each component kept: the one that names it. Other columns stay."""
-    kept = classes(docs).where("doc_id = component_id").select(F.col("doc_id").alias("kept_id")).distinct()
+    """``docs`` with one document of each component kept: the one that names it. Other columns stay.
+
+    Rows that share the naming doc_id all stay, and so do rows without a doc_id.
+    """
+    kept = stored(classes(docs).where("doc_id = component_id").select(F.col("doc_id").alias("kept_id")).distinct(), "kept")
+    if kept.count() <= BROADCAST_IDS:
+        kept = F.broadcast(kept)
     return docs.join(kept, docs["doc_id"] == F.col("kept_id"), "left_semi").unionByName(docs.where("doc_id is null"))
