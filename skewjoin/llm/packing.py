@@ -11,6 +11,7 @@ a group is total (length, doc_id, start, checksum), so a task that runs again pa
 
 from __future__ import annotations
 
+import re
 import zlib
 from array import array
 
@@ -38,42 +39,47 @@ def _byte_characters() -> dict[int, str]:
 _AS_CHARACTERS = _byte_characters()
 
 
+#: A blank after any of these may belong to the same pre-token as what is before it; elsewhere a blank begins a new one.
+_TIED = re.compile("[\\s\\x00-\\x1f\\x7f-\\xa0\\u1680\\u180e\\u2000-\\u200f\\u2028-\\u202f\\u205f-\\u206f\\u3000\\ufeff] ")
+
+
 class Encoder(dict):
-    """Pre-token to the little-endian bytes of its ids, by the tokenizer at ``path``.
+    """What stands between blanks, to the little-endian bytes of the ids that it has after a blank.
 
-    Texts are cut by the vocabulary's own pre-token pattern; a byte-level BPE never merges across pre-tokens, so each
-    goes through the tokenizer's model once and is remembered, up to a bound on the number remembered.
+    Pre-tokens of the vocabulary hold white space only at their start or throughout, so a blank after anything but white
+    space begins one, and what lies between such blanks can be encoded once and remembered, up to a bound on how much
+    is. Texts with other white space before a blank are encoded whole.
     """
 
     def __init__(self, path: str, pattern: str, most: int = 400_000):
         import json
 
-        import regex
         import tiktoken
 
         with open(path, encoding="utf-8") as f:
-            raw = f.read()
-        vocabulary = json.loads(raw)["model"]["vocab"]
+            stored_as = json.load(f)
         as_byte = {c: b for b, c in _AS_CHARACTERS.items()}
-        ranks = {bytes(as_byte.get(c, ord(c)) for c in word): i for word, i in vocabulary.items() if all(c in as_byte or ord(c) < 256 for c in word)}
-        for special in json.loads(raw).get("added_tokens", []):
+        ranks = {bytes(as_byte.get(c, ord(c)) for c in word): i for word, i in stored_as["model"]["vocab"].items() if all(c in as_byte or ord(c) < 256 for c in word)}
+        for special in stored_as.get("added_tokens", []):
             ranks.pop(special["content"].encode(), None)
         # ids of this vocabulary are in the order of its merges, which is all that a rank says
         self.spell = tiktoken.Encoding("vocabulary", pat_str=pattern, mergeable_ranks=ranks, special_tokens={}).encode_ordinary
-        self.cut = regex.compile(pattern).findall
         self.most = most
 
-    def __missing__(self, piece: str) -> bytes:
+    def __missing__(self, part: str) -> bytes:
         if len(self) >= self.most:
             self.clear()
-        got = self[piece] = array("I", self.spell(piece)).tobytes()
+        got = self[part] = array("I", self.spell(" " + part)).tobytes()
         return got
 
     def encode(self, text: str | None) -> bytes:
         """All ids of a text, little-endian unsigned 32-bit."""
         if not text:
             return b""
-        return b"".join(map(self.__getitem__, self.cut(text)))
+        if _TIED.search(text):
+            return array("I", self.spell(text)).tobytes()
+        first, *rest = text.split(" ")
+        return array("I", self.spell(first)).tobytes() + b"".join(map(self.__getitem__, rest))
 
 
 _encoders: dict[tuple, Encoder] = {}
