@@ -215,7 +215,7 @@ def test_encoder_equals_tokenizer():
 
     path = _tokenizer_assets.path("byte_bpe_50k.json")
     tk, enc, rng = Tokenizer.from_file(path), packing.encoder(path, _tokenizer_assets.PATTERN), random.Random(1)
-    signs = [*"ab cdéßñ日本🙂\n\t\r\x00'’.,!?0123456789 sSt \xa0", "'re", "  ", "\n\n", "tion"]
+    signs = [*"ab cdéßñ日本🙂\n\t\r\x00\x1c\x85'’.,!?0123456789 sSt\xa0\u2003\u3000\ufeff\u200b", "'re", "  ", "\n\n", "tion", " ", " ", " "]
     for _ in range(2000):
         t = "".join(rng.choice(signs) for _ in range(rng.randint(0, 40)))
         assert enc.encode(t) == np.array(tk.encode(t, add_special_tokens=False).ids, "<u4").tobytes(), t
