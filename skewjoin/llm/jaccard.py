@@ -37,8 +37,9 @@ SHARE = (75, 100)
 #: The sketch's cells; its size never changes with the corpus.
 CELLS = 1 << 18
 CELL_BLOCKS = 64
-#: Groups of a count vector.
+#: Groups of the coarsest count vectors, by which trees are built, and of the finest.
 GROUPS = 128
+MOST_GROUPS = 16_384
 #: R-tree leaf and inner node sizes.
 LEAF, FAN = 32, 16
 #: Block leaders that a set is held against before the R-tree sees what is left.
@@ -86,8 +87,33 @@ def enough(common, n, m, share: tuple[int, int] = SHARE):
     return share[1] * common >= share[0] * (n + m - common)
 
 
-def count_vector(s: np.ndarray, groups: int = GROUPS) -> np.ndarray:
-    return np.bincount((mixed(s) >> np.uint64(40)) % np.uint64(groups), minlength=groups).astype(np.uint32)
+def count_vector(s: np.ndarray) -> bytes:
+    """How many shingles fall into each group, packed: a byte for the width, then the counts.
+
+    There are about as many groups as shingles, between ``GROUPS`` and ``MOST_GROUPS``, always a power of two, so the
+    vectors of two sets can be folded to one length.
+    """
+    groups = GROUPS
+    while groups < len(s) and groups < MOST_GROUPS:
+        groups *= 2
+    counts = np.bincount((mixed(s) >> np.uint64(40)) % np.uint64(groups), minlength=groups)
+    narrow = counts.max(initial=0) < 256
+    return (b"\0" if narrow else b"\1") + counts.astype(np.uint8 if narrow else np.uint32).tobytes()
+
+
+def read_vector(raw: bytes) -> np.ndarray:
+    return np.frombuffer(raw, np.uint32 if raw[0] else np.uint8, offset=1)
+
+
+def folded(v: np.ndarray, groups: int) -> np.ndarray:
+    """Counts by fewer groups: a group's number modulo the new number is its new one."""
+    return v.astype(np.int64) if len(v) == groups else v.reshape(-1, groups).sum(0, dtype=np.int64)
+
+
+def most_common(x: np.ndarray, y: np.ndarray) -> int:
+    """Bound of the number of common shingles: the smaller counts, added up over groups."""
+    g = min(len(x), len(y))
+    return int(np.minimum(folded(x, g), folded(y, g)).sum())
 
 
 def cell_of(s: np.ndarray) -> np.ndarray:
@@ -117,7 +143,7 @@ def sets_and_sketch(docs: DataFrame) -> DataFrame:
                         if len(seen) < 1_000_000:
                             seen.add(nodes[-1])
                         fresh.append(s)
-                        vectors[-1] = count_vector(s).tobytes()
+                        vectors[-1] = count_vector(s)
                 if fresh:
                     total += np.bincount(cell_of(np.concatenate(fresh)), minlength=CELLS)
                 blank = pa.nulls(len(ids))
@@ -252,8 +278,7 @@ def bounded_pairs(pairs: DataFrame, vectors: DataFrame) -> DataFrame:
     both = pairs.join(vectors.toDF("a", "na", "va"), "a").join(vectors.toDF("b", "nb", "vb"), "b").select("a", "b", "na", "nb", "va", "vb")
 
     def run(a: list, b: list, na: list, nb: list, va: list, vb: list) -> dict:
-        x, y = (np.frombuffer(b"".join(v), np.uint32).reshape(-1, GROUPS) for v in (va, vb))
-        keep = enough(np.minimum(x, y).sum(1, dtype=np.int64), np.array(na, np.int64), np.array(nb, np.int64)).tolist()
+        keep = [enough(most_common(read_vector(x), read_vector(y)), n, m) for x, y, n, m in zip(va, vb, na, nb)]
         return {"a": [x for x, k in zip(a, keep) if k], "b": [x for x, k in zip(b, keep) if k]}
 
     return map_rows(both, run, "a long, b long", None)
@@ -380,7 +405,8 @@ def group_pairs(table: pa.Table) -> list[pa.Array]:
     ends = np.r_[starts[1:], table.num_rows]
     p, q, part, node, component, n = (table.column(c).to_numpy() for c in ("p", "q", "part", "node", "component", "n"))
     n = n.astype(np.int64)
-    v = np.frombuffer(b"".join(table.column("vector").to_pylist()), np.uint32).reshape(-1, GROUPS)
+    fine = [read_vector(r) for r in table.column("vector").to_pylist()]
+    v = np.stack([folded(x, GROUPS) for x in fine]).astype(np.uint32)
     xs, ys = [], []
     sizes = ends - starts
     for size in np.unique(sizes[(sizes > 1) & (sizes <= SMALL)]):  # small groups of one size make one array
@@ -407,6 +433,8 @@ def group_pairs(table: pa.Table) -> list[pa.Array]:
             ys.append(hits)
     x = np.concatenate(xs) if xs else np.zeros(0, np.int64)
     y = np.concatenate(ys) if ys else np.zeros(0, np.int64)
+    ok = np.array([enough(most_common(fine[i], fine[j]), n[i], n[j]) for i, j in zip(x.tolist(), y.tolist())], bool)
+    x, y = x[ok], y[ok]
     x, y = np.where(node[x] < node[y], x, y), np.where(node[x] < node[y], y, x)
     return [pa.array(c) for c in (node[x], node[y], n[x], n[y], table.column("weight").to_numpy()[x])]
 

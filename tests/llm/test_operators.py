@@ -102,12 +102,16 @@ def test_rtree_keeps_every_link():
         b[rng.choice(len(b), rng.integers(0, 30), replace=False)] = rng.integers(0, 2**63, 1)[0]
         sets.append(np.unique(b))
     n = np.array([len(s) for s in sets])
-    v = np.stack([jaccard.count_vector(s) for s in sets])
+    v = np.stack([jaccard.folded(jaccard.read_vector(jaccard.count_vector(s)), jaccard.GROUPS) for s in sets]).astype(np.uint32)
     tree = jaccard.RTree(n, v, leaf=4, fan=3)
     for i in range(0, 300, 7):
         hits = set(tree.query(int(n[i]), v[i]).tolist())
         real = {j for j in range(300) if jaccard.enough(len(np.intersect1d(sets[i], sets[j])), n[i], n[j])}
         assert real <= hits and len(hits) < 300
+    big = np.unique(rng.integers(0, 2**63, 3000).astype(np.uint64))
+    for s in (big, big[:50], np.concatenate([big[:40], sets[0]])):
+        for t in (big, big[100:], sets[0]):
+            assert jaccard.most_common(*(jaccard.read_vector(jaccard.count_vector(x)) for x in (s, t))) >= len(np.intersect1d(s, t))
 
 
 @pytest.mark.parametrize("shape", ["path", "star", "random"])
