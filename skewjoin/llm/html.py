@@ -1,10 +1,10 @@
 """HTML extraction: the difference between a page and its nearest neighbour by URL.
 
 Pages are sorted by host and path over the whole cluster; each page's partner is whichever neighbour on the same host
-shares the longer start of the path. The lines of both are aligned by longest common subsequence, and what they share
-is the site's, not the page's, and is deleted. Markup that says what it is comes first: navigation, footers, forms,
-adverts, comments and the like are never lines of the text, and the lines of an ``article`` (or else ``main``) element
-are the page's own and stay even where a copy of the page shares them; then everything outside it goes.
+shares the longer start of the path. All lines of both, menus and footers too, are aligned by longest common
+subsequence, and what they share is the site's, not the page's, and is deleted. Markup is a check after that, on every
+page: lines of an ``article`` (or else ``main``) element that were deleted come back, since sentences recur in texts,
+and lines of navigation, footers, forms, adverts, comments and the like that no other page shows go as well.
 
 Defined results: null or empty html gives an empty text. A page alone on its host, and pages whose lines agree almost
 wholly (copies), lose no lines to differencing. Pages with a null or odd URL form a host of their own kind. Rows that
@@ -71,8 +71,8 @@ def mark_words(attributes: str) -> set[str]:
     return {w for m in NAMES.finditer(attributes) for w in SPLIT.split(CAMEL.sub(r"\1 \2", m[2] or m[3] or m[4] or "").lower())}
 
 
-def lines_of(html: str | None) -> tuple[list[str], list[int]]:
-    """The page's lines outside chrome, and for each 2 inside an article, 1 inside main, else 0."""
+def lines_of(html: str | None, chrome: bool = False) -> tuple[list[str], list[int]]:
+    """The page's lines, and for each 2 inside an article, 1 inside main, else 0; with ``chrome`` also those of chrome, as -1."""
     if not html:
         return [], []
     lines: list[str] = []
@@ -89,7 +89,7 @@ def lines_of(html: str | None) -> tuple[list[str], list[int]]:
             parts.clear()
             if text:
                 lines.append(text)
-                homes.append(2 if home["article"] else 1 if home["main"] else 0)
+                homes.append(-1 if skip_at >= 0 else 2 if home["article"] else 1 if home["main"] else 0)
 
     def close(depth: int) -> None:
         nonlocal skip_at
@@ -97,21 +97,22 @@ def lines_of(html: str | None) -> tuple[list[str], list[int]]:
             if gone in home:
                 home[gone] = max(0, home[gone] - 1)
         del stack[depth:]
-        if len(stack) <= skip_at:
+        if 0 <= skip_at >= len(stack):
+            flush()
             skip_at = -1
 
     while True:
         m = TAG.search(html, at)
         if m is None:
             break
-        if skip_at < 0 and m.start() > at:
+        if (chrome or skip_at < 0) and m.start() > at:
             parts.append(html[at : m.start()])
         at = m.end()
         if m[2] is None:
             continue
         name = m[2].lower()
         if m[1]:
-            if name in BLOCK and skip_at < 0:
+            if name in BLOCK and (chrome or skip_at < 0):
                 flush()
             for depth in range(len(stack) - 1, -1, -1):
                 if stack[depth] == name:
@@ -124,7 +125,7 @@ def lines_of(html: str | None) -> tuple[list[str], list[int]]:
                 at = end.end() if end else len(html)
             continue
         if name in BLOCK:
-            if skip_at < 0:
+            if chrome or skip_at < 0:
                 flush()
             if stack and "p" in stack and name != "p" or name == "p":  # a paragraph ends where a block begins
                 for depth in range(len(stack) - 1, -1, -1):
@@ -140,7 +141,7 @@ def lines_of(html: str | None) -> tuple[list[str], list[int]]:
                         break
                     if stack[depth] in ("ul", "ol", "menu", "nav", "div"):
                         break
-        elif name in ("br", "td", "th", "option") and skip_at < 0:
+        elif name in ("br", "td", "th", "option") and (chrome or skip_at < 0):
             parts.append(" ")
         if name in VOID:
             continue
@@ -151,7 +152,7 @@ def lines_of(html: str | None) -> tuple[list[str], list[int]]:
         if skip_at < 0 and is_chrome(name, m[3], inside):
             flush()
             skip_at = len(stack) - 1
-    if skip_at < 0:
+    if chrome or skip_at < 0:
         parts.append(html[at:])
     flush()
     return lines, homes
@@ -206,17 +207,20 @@ def line_hashes(lines: list[str]) -> list[int]:
     return [xxhash.xxh3_64_intdigest(x) - (1 << 63) for x in lines]
 
 
-def own_lines(lines: list[str], homes: list[int], partner: list[int] | None, copy_share: float = COPY_SHARE) -> list[str]:
-    """A page's text: the lines of its article, or of main, or those that its partner (named lines) does not share."""
-    best = max(homes, default=0)
-    if best:
-        return [x for x, h in zip(lines, homes) if h == best]
+def unshared(lines: list[str], partner: list[int] | None, copy_share: float = COPY_SHARE) -> list[bool]:
+    """Which lines the partner (named lines) leaves to the page."""
     if not partner:
-        return lines
+        return [True] * len(lines)
     shared = shared_lines(line_hashes(lines), partner)
     if sum(shared) >= copy_share * max(len(lines), len(partner)):
-        return lines
-    return [x for x, s in zip(lines, shared) if not s]
+        return [True] * len(lines)
+    return [not x for x in shared]
+
+
+def own_lines(lines: list[str], homes: list[int], partner: list[int] | None, copy_share: float = COPY_SHARE) -> list[str]:
+    """A page's text: the lines that its partner (named lines) does not share, less chrome, and all of its article, or else main."""
+    best = max(homes, default=0)
+    return [x for x, own, h in zip(lines, unshared(lines, partner, copy_share), homes) if h >= 0 and (own or 0 < h == best)]
 
 
 def place_of(url: str | None) -> tuple[str, str]:
@@ -296,40 +300,31 @@ def row_id(page_id: int | None, url: str | None, hashes: list[int]) -> str:
 def extract(pages: DataFrame, copy_share: float = COPY_SHARE) -> DataFrame:
     """(page_id, url, text, n_chars) of every page; ``text`` is the page's own lines joined by a line feed.
 
-    Pages are parsed anew in each pass, which costs less than moving their lines. Only pages without an article or
-    main element ask their partner for its lines, by name; the text of such pages alone is shuffled.
+    Pages are parsed anew in the second pass. Every page asks its partner for its lines, by name, so the lines of all
+    pages are shuffled once.
     """
     pages = pages.select("page_id", "url", "html")
 
     def place(ids: list, urls: list, htmls: list) -> dict:
-        out: dict[str, list] = {c: [] for c in ("row_id", "host", "path", "hashes", "open")}
+        out: dict[str, list] = {c: [] for c in ("row_id", "host", "path", "hashes")}
         for i, u, h in zip(ids, urls, htmls):
-            lines, homes = lines_of(h)
-            named = line_hashes(lines)
-            for c, v in zip(out, (row_id(i, u, named), *place_of(u), named, not max(homes, default=0))):
+            named = line_hashes(lines_of(h, chrome=True)[0])
+            for c, v in zip(out, (row_id(i, u, named), *place_of(u), named)):
                 out[c].append(v)
         return out
 
-    placed = stored(map_rows(pages, place, "row_id string, host string, path string, hashes array<long>, open boolean", 2), "places").dropDuplicates(["row_id"])
-    pairs = partners(placed)
-    asked = pairs.join(placed.where("open").select("row_id"), "row_id", "left_semi")
-    answers = asked.join(placed.select(F.col("row_id").alias("partner"), F.col("hashes").alias("partner_lines")), "partner").select("row_id", "partner_lines")
-
-    def closed(ids: list, urls: list, htmls: list) -> dict:
-        every = [(i, u, *lines_of(h)) for i, u, h in zip(ids, urls, htmls)]
-        return texts([(i, u, own_lines(a, b, None)) for i, u, a, b in every if max(b, default=0)])
+    placed = stored(map_rows(pages, place, "row_id string, host string, path string, hashes array<long>", 2), "places").dropDuplicates(["row_id"])
+    answers = partners(placed).join(placed.select(F.col("row_id").alias("partner"), F.col("hashes").alias("partner_lines")), "partner").select("row_id", "partner_lines")
 
-    def open_(ids: list, urls: list, htmls: list) -> dict:
-        every = [(i, u, *lines_of(h)) for i, u, h in zip(ids, urls, htmls)]
-        every = [(i, u, a) for i, u, a, b in every if not max(b, default=0)]
-        return {"page_id": [x[0] for x in every], "url": [x[1] for x in every], "row_id": [row_id(i, u, line_hashes(a)) for i, u, a in every], "lines": [x[2] for x in every]}
+    def parsed(ids: list, urls: list, htmls: list) -> dict:
+        every = [(i, u, *lines_of(h, chrome=True)) for i, u, h in zip(ids, urls, htmls)]
+        return {"page_id": ids, "url": urls, "row_id": [row_id(i, u, line_hashes(a)) for i, u, a, _ in every], "lines": [x[2] for x in every], "homes": [x[3] for x in every]}
 
-    def finish(ids: list, urls: list, lines: list, partner: list) -> dict:
-        return texts([(i, u, own_lines(a, [], p, copy_share)) for i, u, a, p in zip(ids, urls, lines, partner)])
+    def finish(ids: list, urls: list, lines: list, homes: list, partner: list) -> dict:
+        return texts([(i, u, own_lines(a, h, p, copy_share)) for i, u, a, h, p in zip(ids, urls, lines, homes, partner)])
 
-    both = map_rows(pages, open_, "page_id long, url string, row_id string, lines array<string>", 2).join(answers, "row_id", "left")
-    schema = "page_id long, url string, text string, n_chars long"
-    return map_rows(pages, closed, schema, 2).unionByName(map_rows(both.select("page_id", "url", "lines", "partner_lines"), finish, schema, None))
+    both = map_rows(pages, parsed, "page_id long, url string, row_id string, lines array<string>, homes array<tinyint>", 2).join(answers, "row_id", "left")
+    return map_rows(both.select("page_id", "url", "lines", "homes", "partner_lines"), finish, "page_id long, url string, text string, n_chars long", None)
 
 
 def texts(rows: list[tuple]) -> dict:

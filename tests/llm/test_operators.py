@@ -320,6 +320,16 @@ def test_html_differencing(spark):
     assert html.extract(df.where("false")).count() == 0
 
 
+def test_html_differencing_decides_beside_markup(spark):
+    """Text in main beside a small article stays, and what both pages show goes."""
+    page = lambda *own: "<body><nav>Menu</nav><main><div>Our site</div>" + "".join(f"<p>{x}</p>" for x in own) + "<article>Same teaser</article></main><div>Contact</div></body>"
+    rows = [(1, "http://a.example/x/1", page("first", "text")), (2, "http://a.example/x/2", page("second", "and", "more")), (3, "http://b.example/1", page("alone"))]
+    got = {r.page_id: r.text for r in html.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert got == {1: "first\ntext\nSame teaser", 2: "second\nand\nmore\nSame teaser", 3: "Our site\nalone\nSame teaser\nContact"}
+    lines, homes = html.lines_of(rows[0][2], chrome=True)
+    assert lines[0] == "Menu" and homes[0] == -1 and [x for x, h in zip(lines, homes) if h >= 0] == html.lines_of(rows[0][2])[0]
+
+
 @pytest.fixture(scope="module")
 def benchmark(spark):
     rng = random.Random(11)
