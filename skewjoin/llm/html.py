@@ -1,19 +1,23 @@
 """HTML extraction: the difference between a page and its nearest neighbour by URL.
 
-Pages are sorted by host and path over the whole cluster; each page's partner is whichever neighbour on the same host
-shares the longer start of the path. All lines of both, menus and footers too, are aligned by longest common
+Pages of one host with equal lines count as one, the first of them. Pages are sorted by host and path over the whole
+cluster; each page's partner is whichever neighbour on the same host shares the longer start of the path. All lines of both, menus and footers too, are aligned by longest common
 subsequence, and what they share is the site's, not the page's, and is deleted. Markup is a check after that, on every
 page: lines of an ``article`` (or else ``main``) element that were deleted come back, since sentences recur in texts,
 and lines of navigation, footers, forms, adverts, comments and the like that no other page shows go as well.
 
-Defined results: null or empty html gives an empty text. A page alone on its host, and pages whose lines agree almost
-wholly (copies), lose no lines to differencing. Pages with a null or odd URL form a host of their own kind. Rows that
+A partner that shares almost all may be an edited copy or show the same template, which two pages cannot tell: then
+only what the next page beyond shares too is the site's. Where the host has no third page, the partner decides.
+
+Defined results: null or empty html gives an empty text. A page alone on its host (copies aside), and one of which
+nothing would remain, lose no lines to differencing. Pages with a null or odd URL form a host of their own kind. Rows that
 repeat are each answered; ties in the order go by page_id.
 """
 
 from __future__ import annotations
 
 import re
+import zlib
 from collections.abc import Iterator
 from html import unescape
 from urllib.parse import urlsplit
@@ -50,7 +54,7 @@ HIDDEN = re.compile(r"""(?<![\w-])hidden(?![\w-])|aria-hidden\s*=\s*["']?true|di
 SPLIT = re.compile(r"[^a-z]+")
 CAMEL = re.compile(r"([a-z])([A-Z])")
 
-#: Pages that share at least this of the shorter page's lines are copies; differencing deletes nothing then.
+#: A partner with which at least this of the longer page's lines is shared does not decide alone.
 COPY_SHARE = 0.8
 
 
@@ -207,20 +211,21 @@ def line_hashes(lines: list[str]) -> list[int]:
     return [xxhash.xxh3_64_intdigest(x) - (1 << 63) for x in lines]
 
 
-def unshared(lines: list[str], partner: list[int] | None, copy_share: float = COPY_SHARE) -> list[bool]:
-    """Which lines the partner (named lines) leaves to the page."""
+def unshared(lines: list[str], partner: list[int] | None, other: list[int] | None = None, copy_share: float = COPY_SHARE) -> list[bool]:
+    """Which lines the partner (named lines) leaves to the page; ``other`` is the next page beyond."""
     if not partner:
         return [True] * len(lines)
-    shared = shared_lines(line_hashes(lines), partner)
-    if sum(shared) >= copy_share * max(len(lines), len(partner)):
-        return [True] * len(lines)
-    return [not x for x in shared]
+    named = line_hashes(lines)
+    shared = shared_lines(named, partner)
+    if other and sum(shared) >= copy_share * max(len(lines), len(partner)):
+        shared = [a and b for a, b in zip(shared, shared_lines(named, other))]
+    return [not x for x in shared] if not all(shared) else [True] * len(lines)
 
 
-def own_lines(lines: list[str], homes: list[int], partner: list[int] | None, copy_share: float = COPY_SHARE) -> list[str]:
+def own_lines(lines: list[str], homes: list[int], partner: list[int] | None, other: list[int] | None = None, copy_share: float = COPY_SHARE) -> list[str]:
     """A page's text: the lines that its partner (named lines) does not share, less chrome, and all of its article, or else main."""
     best = max(homes, default=0)
-    return [x for x, own, h in zip(lines, unshared(lines, partner, copy_share), homes) if h >= 0 and (own or 0 < h == best)]
+    return [x for x, own, h in zip(lines, unshared(lines, partner, other, copy_share), homes) if h >= 0 and (own or 0 < h == best)]
 
 
 def place_of(url: str | None) -> tuple[str, str]:
@@ -238,7 +243,7 @@ def common_start(a: str, b: str) -> int:
 
 
 def partners(pages: DataFrame) -> DataFrame:
-    """(row_id, partner) for pages (row_id, host, path): the neighbour in (host, path, row_id) order that is nearer.
+    """(row_id, partner, other) for pages (row_id, host, path): the neighbours in (host, path, row_id) order, nearer first.
 
     The rows are range-partitioned and sorted; each task sees the neighbours inside its range. Only the first and the
     last row of each range go through one small window, to find the neighbours across the borders.
@@ -282,14 +287,15 @@ def partners(pages: DataFrame) -> DataFrame:
     every = linked.where("edge = 0").unionByName(edges)
 
     def nearer(ids: list, hosts: list, paths: list, pi: list, ph: list, pp: list, ni: list, nh: list, np_: list, edge: list) -> dict:
-        out = []
+        out, others = [], []
         for h, p, a, ah, ap, b, bh, bp in zip(hosts, paths, pi, ph, pp, ni, nh, np_):
             before = common_start(p, ap) if a is not None and ah == h else -1
             after = common_start(p, bp) if b is not None and bh == h else -1
             out.append(None if before < 0 and after < 0 else a if before >= after else b)
-        return {"row_id": ids, "partner": out}
+            others.append(None if before < 0 or after < 0 else b if before >= after else a)
+        return {"row_id": ids, "partner": out, "other": others}
 
-    return map_rows(every, nearer, "row_id string, partner string", None).where("partner is not null")
+    return map_rows(every, nearer, "row_id string, partner string, other string", None).where("partner is not null")
 
 
 def row_id(page_id: int | None, url: str | None, hashes: list[int]) -> str:
@@ -297,34 +303,48 @@ def row_id(page_id: int | None, url: str | None, hashes: list[int]) -> str:
     return f"{'' if page_id is None else page_id}/{xxhash.xxh3_64_hexdigest(repr((url, hashes)))}"
 
 
+def group_id(host: str, hashes: list[int]) -> str:
+    """Names the pages of a host that have equal lines."""
+    return f"{host}/{xxhash.xxh3_128_hexdigest(repr(hashes))}"
+
+
 def extract(pages: DataFrame, copy_share: float = COPY_SHARE) -> DataFrame:
     """(page_id, url, text, n_chars) of every page; ``text`` is the page's own lines joined by a line feed.
 
-    Pages are parsed anew in the second pass. Every page asks its partner for its lines, by name, so the lines of all
+    Pages are parsed anew in the second pass. Every page asks its partners for their lines, by name, so the lines of all
     pages are shuffled once.
     """
     pages = pages.select("page_id", "url", "html")
 
     def place(ids: list, urls: list, htmls: list) -> dict:
-        out: dict[str, list] = {c: [] for c in ("row_id", "host", "path", "hashes")}
+        out: dict[str, list] = {c: [] for c in ("row_id", "group_id", "host", "path", "hashes")}
         for i, u, h in zip(ids, urls, htmls):
             named = line_hashes(lines_of(h, chrome=True)[0])
-            for c, v in zip(out, (row_id(i, u, named), *place_of(u), named)):
+            host, path = place_of(u)
+            for c, v in zip(out, (row_id(i, u, named), group_id(host, named), host, path, named)):
                 out[c].append(v)
         return out
 
-    placed = stored(map_rows(pages, place, "row_id string, host string, path string, hashes array<long>", 2), "places").dropDuplicates(["row_id"])
-    answers = partners(placed).join(placed.select(F.col("row_id").alias("partner"), F.col("hashes").alias("partner_lines")), "partner").select("row_id", "partner_lines")
+    placed = stored(map_rows(pages, place, "row_id string, group_id string, host string, path string, hashes array<long>", 2), "places")
+    first = stored(placed.groupBy("group_id").agg(F.min(F.struct("path", "row_id", "host", "hashes")).alias("p")).select("group_id", "p.*"), "first")
+    pairs = partners(first)
+    # the first and the last page of a host have neighbours on one side only: theirs stands in
+    beyond = pairs.select(F.col("row_id").alias("partner"), F.col("partner").alias("b1"), F.col("other").alias("b2"))
+    pairs = pairs.join(beyond, "partner", "left").select("row_id", "partner", F.coalesce("other", F.expr("if(b1 = row_id, b2, b1)")).alias("other"))
+    lines = first.select(F.col("row_id").alias("named"), "hashes")
+    near, far = lines.withColumnsRenamed({"named": "partner", "hashes": "partner_lines"}), lines.withColumnsRenamed({"named": "other", "hashes": "other_lines"})
+    answers = pairs.join(near, "partner").join(far, "other", "left").join(first.select("row_id", "group_id"), "row_id").select("group_id", "partner_lines", "other_lines")
 
     def parsed(ids: list, urls: list, htmls: list) -> dict:
-        every = [(i, u, *lines_of(h, chrome=True)) for i, u, h in zip(ids, urls, htmls)]
-        return {"page_id": ids, "url": urls, "row_id": [row_id(i, u, line_hashes(a)) for i, u, a, _ in every], "lines": [x[2] for x in every], "homes": [x[3] for x in every]}
+        every = [(u, *lines_of(h, chrome=True)) for u, h in zip(urls, htmls)]
+        return {"page_id": ids, "url": urls, "group_id": [group_id(place_of(u)[0], line_hashes(a)) for u, a, _ in every], "lines": [zlib.compress("\n".join(x[1]).encode("utf-8", "surrogatepass"), 3) for x in every], "homes": [x[2] for x in every]}
 
-    def finish(ids: list, urls: list, lines: list, homes: list, partner: list) -> dict:
-        return texts([(i, u, own_lines(a, h, p, copy_share)) for i, u, a, h, p in zip(ids, urls, lines, homes, partner)])
+    def finish(ids: list, urls: list, lines: list, homes: list, partner: list, other: list) -> dict:
+        spelled = (zlib.decompress(x).decode("utf-8", "surrogatepass").split("\n") if h else [] for x, h in zip(lines, homes))  # no line holds a line feed
+        return texts([(i, u, own_lines(a, h, p, o, copy_share)) for i, u, a, h, p, o in zip(ids, urls, spelled, homes, partner, other)])
 
-    both = map_rows(pages, parsed, "page_id long, url string, row_id string, lines array<string>, homes array<tinyint>", 2).join(answers, "row_id", "left")
-    return map_rows(both.select("page_id", "url", "lines", "homes", "partner_lines"), finish, "page_id long, url string, text string, n_chars long", None)
+    both = map_rows(pages, parsed, "page_id long, url string, group_id string, lines binary, homes array<tinyint>", 2).join(answers, "group_id", "left")
+    return map_rows(both.select("page_id", "url", "lines", "homes", "partner_lines", "other_lines"), finish, "page_id long, url string, text string, n_chars long", None)
 
 
 def texts(rows: list[tuple]) -> dict:

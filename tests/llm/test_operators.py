@@ -330,6 +330,21 @@ def test_html_differencing_decides_beside_markup(spark):
     assert lines[0] == "Menu" and homes[0] == -1 and [x for x, h in zip(lines, homes) if h >= 0] == html.lines_of(rows[0][2])[0]
 
 
+def test_html_differencing_of_copies_and_large_templates(spark):
+    page = lambda *own: "<body>" + "".join(f"<div>Template {k}</div>" for k in range(10)) + "".join(f"<div>{x}</div>" for x in own) + "</body>"
+    long = [f"line {k}" for k in range(60)]
+    rows = [
+        *((k, f"http://a.example/x/{k}", page("copied")) for k in range(3)),
+        (3, "http://a.example/y", page("another")),
+        (4, "http://b.example/1", page(*long, "edited")),
+        (5, "http://b.example/2", page(*long, "edited again")),
+        (6, "http://b.example/x", page("third")),
+    ]
+    got = {r.page_id: r.text for r in html.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert [got[k] for k in range(4)] == ["copied"] * 3 + ["another"] and got[6] == "third"
+    assert got[4] == "\n".join([*long, "edited"]) and got[5] == "\n".join([*long, "edited again"])
+
+
 @pytest.fixture(scope="module")
 def benchmark(spark):
     rng = random.Random(11)
