@@ -371,6 +371,34 @@ def test_decontamination(spark, docs, benchmark):
     assert decontaminate.report(df.where("false"), benchmark).count() == 0
 
 
+def test_decontamination_keeps_passages_beside_further_hits(spark):
+    """Long replaced stretches between passages that count alone; and the best stretches equal brute force."""
+    item = [f"w{k}" for k in range(60)]
+    other = lambda n: [f"x{k}" for k in range(n)]
+    rows = {1: item[:20], 2: [*item[:20], *other(16), *item[36:56]], 3: [*item[:12], *other(10), *item[22:34]], 4: [*item[:5], *other(50)]}
+    items = spark.createDataFrame([(0, " ".join(item))], "item_id long, text string")
+    df = spark.createDataFrame([(k, " ".join(ws)) for k, ws in rows.items()], "doc_id long, text string")
+    got = {r.doc_id: (r.contaminated, r.equal_words) for r in decontaminate.report(df, items).collect()}
+    assert got == {1: (True, 20), 2: (True, 40), 3: (True, 24), 4: (False, 0)}
+    rng, span = random.Random(3), len(decontaminate.MASKS[0])
+    cases = []
+    for k in range(150):
+        eq = [int(rng.random() < rng.choice((0.4, 0.7))) for _ in range(rng.randint(span, 40))]
+        hits = sorted(rng.sample(range(len(eq) - span + 1), min(len(eq) - span + 1, rng.randint(1, 5))))
+        cases.append((k, hits, [sum(eq[:i]) for i in range(len(eq) + 1)]))
+
+    def best(hits, upto, at=0):
+        out = 0
+        for i, a in enumerate(hits):
+            for z in (h + span for h in hits[i:]):
+                if a >= at and upto[z] - upto[a] >= 0.75 * (z - a):
+                    out = max(out, upto[z] - upto[a] + best(hits, upto, z))
+        return out
+
+    df = spark.createDataFrame(cases, "k long, hits array<int>, upto array<int>").select("k", F.expr(decontaminate.best_stretches(span, 0.75)).alias("p"))
+    assert {r.k: r.p.same for r in df.collect()} == {k: best(h, u) for k, h, u in cases}
+
+
 def test_decontamination_is_native(docs, benchmark):
     text = decontaminate.report(docs, benchmark)._jdf.queryExecution().executedPlan().toString()
     assert not re.search("Python|Pandas|Arrow", text)
