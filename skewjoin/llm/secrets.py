@@ -3,7 +3,8 @@
 A token's encoding is inferred (hexadecimal, base32, base64); three statistics of its characters are compared with
 what running text of the same length would give: chi-squared distance from an even alphabet, runs of one character
 class, serial correlation of character ranks. Each yields the probability that text looks as random as the token;
-Fisher's method joins them, and a step-up rule with weights that grow with length bounds the share of false finds
+Marks that may join words (- and _) are left out of the statistics. Tokens are cut at inner =, and where no encoding
+spells a part, at / and at - and _. Fisher's method joins the tests, and a step-up rule with weights that grow with length bounds the share of false finds
 within a document.
 
 Defined results: null and empty texts have no spans. Positions are code points, ends exclusive. Repeated rows are
@@ -30,6 +31,11 @@ ASSIGN_WORDS = ("passw", "secret", "token", "apikey", "api_key")
 TOKEN = re.compile(r"[A-Za-z0-9+/_=-]{20,}")
 HAS_DIGIT = re.compile(r"[0-9]")
 HAS_LETTER = re.compile(r"[A-Za-z]")
+#: What stands between inner equals signs, padding at the token's end included.
+PART = re.compile(r"[^=]+(?:=+\Z)?")
+#: Where a part that no encoding spells is cut: all of its encodings lack one kind of these.
+CUTS = (re.compile(r"[^/]+"), re.compile(r"[^_-]+"))
+SHORTEST = 20
 #: Expected share of false finds among a document's random tokens.
 FALSE_SHARE = 0.01
 
@@ -62,13 +68,13 @@ def char_class(c: str) -> int:
 
 def battery(token: str) -> float:
     """Probability that running text of this length looks as random as the token (1.0 where no test applies)."""
-    body = token.rstrip("=")
-    n = len(body)
-    alphabet = encoding_of(body)
-    if n < 16 or alphabet is None:
+    if encoding_of(token) is None:
         return 1.0
-    if max(map(len, re.split("[_-]", body))) < 16:  # words or numbers joined by marks
+    body = token.rstrip("=").replace("-", "").replace("_", "")
+    n = len(body)
+    if n < 16:
         return 1.0
+    alphabet = encoding_of(body)
     a = len(alphabet)
     counts = {c: body.count(c) for c in set(body)}
     # even alphabet: text concentrates on a few characters, so its squares sum to about n + n(n-1)*TEXT_SQUARES
@@ -76,11 +82,13 @@ def battery(token: str) -> float:
     text_pairs = n * (n - 1) * max(TEXT_SQUARES, 1.25 / a)
     spread = math.sqrt(2 * text_pairs + 0.02 * text_pairs * n)
     p_chi = tail((text_pairs - pairs) / max(spread, 1e-9))
-    # runs of character classes: text keeps to one class, so it changes class rarely
-    classes = [char_class(c) for c in body]
-    changes = sum(x != y for x, y in zip(classes, classes[1:]))
+    # runs of character classes: text keeps to one class between marks, so it changes class rarely
+    steps = [(char_class(x), char_class(y)) for x, y in zip(token, token[1:]) if x not in "-_=" and y not in "-_="]
+    if not steps:
+        return 1.0
+    changes = sum(x != y for x, y in steps)
     text_rate = 0.12
-    p_runs = tail((changes - (n - 1) * text_rate) / math.sqrt((n - 1) * text_rate * (1 - text_rate)))
+    p_runs = tail((changes - len(steps) * text_rate) / math.sqrt(len(steps) * text_rate * (1 - text_rate)))
     # serial correlation of ranks: sequences that count or repeat are strongly correlated, random ones are not
     ranks = [alphabet.find(c) for c in body]
     mean = sum(ranks) / n
@@ -91,7 +99,21 @@ def battery(token: str) -> float:
     p_serial = tail((0.75 - abs(serial)) * math.sqrt(n - 1) / 2)
     # Fisher: -2 * sum of logs is chi-squared with 6 degrees; its tail has a closed form
     x = -sum(math.log(max(p, 1e-300)) for p in (p_chi, p_runs, p_serial))
-    return math.exp(-x) * (1 + x + x * x / 2)
+    joined = math.exp(-x) * (1 + x + x * x / 2)
+    # words joined by marks may hold many different letters, but keep to one class between marks
+    return max(joined, p_runs) if max(map(len, re.split("[_-]", token.rstrip("=")))) < 16 else joined
+
+
+def candidates(token: str, at: int = 0) -> list[tuple[int, int, str]]:
+    """(start, end, part) of what the battery is to judge in a token that begins at ``at``; parts of two cuts may overlap."""
+    out = set()
+    for part in PART.finditer(token):
+        start = at + part.start()
+        if encoding_of(part[0]):
+            out.add((start, start + len(part[0]), part[0]))
+        else:
+            out |= {(start + m.start(), start + m.end(), m[0]) for cut in CUTS for m in cut.finditer(part[0]) if encoding_of(m[0])}
+    return sorted(c for c in out if len(c[2]) >= SHORTEST and HAS_DIGIT.search(c[2]) and HAS_LETTER.search(c[2]))
 
 
 def random_tokens(found: list[tuple[int, int, str]], share: float = FALSE_SHARE) -> list[tuple[int, int]]:
@@ -122,11 +144,17 @@ def spans_of(text: str | None) -> list[tuple[int, int, int]]:
     for m in TOKEN.finditer(text):
         token = m[0]
         if HAS_DIGIT.search(token) and HAS_LETTER.search(token):
-            found.append((m.start(), m.end(), token))
+            found += candidates(token, m.start())
         if len(token) >= 24:  # a run of 24 hexadecimal characters always lies within such a token
             out += [(m.start() + h.start(), 2, m.start() + h.end()) for h in HEX.finditer(token)]
     covered = sorted((s, e) for s, _, e in out)
+    merged: list[tuple[int, int]] = []
     for s, e in random_tokens(found):
+        if merged and s < merged[-1][1]:
+            merged[-1] = (merged[-1][0], max(e, merged[-1][1]))
+        else:
+            merged.append((s, e))
+    for s, e in merged:
         if not any(a < e and s < b for a, b in covered):
             out.append((s, 3, e))
     return sorted(out)

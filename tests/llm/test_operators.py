@@ -4,6 +4,7 @@ import hashlib
 import json
 import random
 import re
+import string
 import zlib
 
 import numpy as np
@@ -445,6 +446,25 @@ def test_random_tokens():
         assert not secrets.spans_of(plain), plain
 
 
+def test_random_tokens_joined_by_marks():
+    """Secrets behind a name and =, in a path, and with - and _ inside; words joined by the same marks are none."""
+    rng = random.Random(8)
+    url = string.ascii_letters + string.digits + "-_"
+    make = lambda alphabet, n: "".join(rng.choice(alphabet) for _ in range(n - 2)) + "a7"
+    cases = []
+    for _ in range(100):
+        key = make(string.ascii_letters + string.digits + "+/", 40)
+        cases += [(f"AWS_SECRET_ACCESS_KEY={key}", key), (f"sig={key[:30]}x1", key[:30] + "x1")]
+        key = make(string.ascii_letters + string.digits, 40)
+        cases.append((f"my-path/{key}", key))
+        key = make(url, 40)
+        cases.append((key, key))
+    caught = sum(any(key in text[s:e] and (text[s:e] == key or "/" + key in text) for s, k, e in secrets.spans_of(text) if k == 3) for text, key in cases)
+    assert caught >= 0.95 * len(cases)
+    plain = ["the-quick-brown-fox-jumps-over-2024", "release_notes_for_version_12_final", "page=about-the-company-2019", "docs/user-guide/getting-started/chapter-12-part", "2024-05-06-backup-of-the-server"]
+    assert not any(secrets.spans_of(x) for x in plain)
+
+
 def test_redaction(spark):
     df = spark.createDataFrame([(1, "a password=hunter22 b", "en"), (2, None, None)], "doc_id long, text string, lang string")
     assert [r.text for r in secrets.redacted(df).orderBy("doc_id").collect()] == ["a [secret] b", None]
