@@ -48,7 +48,8 @@ class Encoder(dict):
 
     Pre-tokens of the vocabulary hold white space only at their start or throughout, so a blank after anything but white
     space begins one, and what lies between such blanks can be encoded once and remembered, up to a bound on how much
-    is. Texts with other white space before a blank are encoded whole.
+    is. Texts with other white space before a blank are encoded whole. The contents of added tokens are cut out first and
+are one id each; what stands between them is encoded by itself.
     """
 
     def __init__(self, path: str, pattern: str, most: int = 400_000):
@@ -60,8 +61,11 @@ class Encoder(dict):
             stored_as = json.load(f)
         as_byte = {c: b for b, c in _AS_CHARACTERS.items()}
         ranks = {bytes(as_byte.get(c, ord(c)) for c in word): i for word, i in stored_as["model"]["vocab"].items() if all(c in as_byte or ord(c) < 256 for c in word)}
-        for special in stored_as.get("added_tokens", []):
-            ranks.pop(special["content"].encode(), None)
+        self.added = {t["content"]: array("I", [t["id"]]).tobytes() for t in stored_as.get("added_tokens", [])}
+        for content in self.added:
+            ranks.pop(content.encode(), None)
+        longest_first = sorted(map(re.escape, self.added), key=len, reverse=True)
+        self.cut = re.compile(f"({'|'.join(longest_first)})") if longest_first else None
         # ids of this vocabulary are in the order of its merges, which is all that a rank says
         self.spell = tiktoken.Encoding("vocabulary", pat_str=pattern, mergeable_ranks=ranks, special_tokens={}).encode_ordinary
         self.most = most
@@ -74,6 +78,14 @@ class Encoder(dict):
 
     def encode(self, text: str | None) -> bytes:
         """All ids of a text, little-endian unsigned 32-bit."""
+        if not text:
+            return b""
+        if self.cut and self.cut.search(text):
+            return b"".join(self.added[x] if k % 2 else self.between(x) for k, x in enumerate(self.cut.split(text)))
+        return self.between(text)
+
+    def between(self, text: str) -> bytes:
+        """The ids of a text without added tokens."""
         if not text:
             return b""
         if _TIED.search(text):

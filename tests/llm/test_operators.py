@@ -226,6 +226,17 @@ def test_encoder_equals_tokenizer():
         assert enc.encode(t) == np.array(tk.encode(t, add_special_tokens=False).ids, "<u4").tobytes(), t
 
 
+def test_encoder_keeps_added_tokens():
+    from tokenizers import Tokenizer
+
+    path = _tokenizer_assets.path("byte_bpe_50k.json")
+    tk, enc, rng = Tokenizer.from_file(path), packing.encoder(path, _tokenizer_assets.PATTERN), random.Random(2)
+    signs = ["<|endoftext|>", "<|endoftext", "|>", " ", "  ", "\n", "a", "tion", "é"]
+    texts = ["a <|endoftext|> b", "<|endoftext|>", "<|endoftext|><|endoftext|>", *("".join(rng.choice(signs) for _ in range(rng.randint(0, 12))) for _ in range(500))]
+    for t in texts:
+        assert enc.encode(t) == np.array(tk.encode(t, add_special_tokens=False).ids, "<u4").tobytes(), t
+
+
 def test_best_fit_is_best_fit():
     rng = random.Random(2)
     for _ in range(50):
