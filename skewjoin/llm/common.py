@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import gc
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -55,6 +58,37 @@ def drop_stored(df: DataFrame) -> None:
         path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 
+_caches: list = []
+
+
+def emptied_after_task(cache):
+    """``cache`` (anything with ``clear``), which a worker that is used again must not carry from task to task."""
+    _caches.append(cache)
+    return cache
+
+
+def release() -> None:
+    """Gives back what a task's temporaries held: caches, Arrow's pool, the allocator's free pages."""
+    for cache in _caches:
+        cache.clear()
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # only where the C library has it
+        ctypes.CDLL(None).malloc_trim(0)
+
+
+def tidy(run: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator]:
+    """``run`` over a task's batches, and ``release`` when the task ends, however it ends."""
+
+    def wrapped(batches: Iterator) -> Iterator:
+        try:
+            yield from run(batches)
+        finally:
+            release()
+
+    return wrapped
+
+
 def map_rows(df: DataFrame, fn: Callable[..., dict], schema: str, bytes_of: int | None = 1) -> DataFrame:
     """``fn(*columns as Python lists) -> dict of columns`` over bounded chunks of rows.
 
@@ -71,7 +105,7 @@ def map_rows(df: DataFrame, fn: Callable[..., dict], schema: str, bytes_of: int
                 out = fn(*(c.to_pylist() for c in part.columns))
                 yield pa.RecordBatch.from_arrays([pa.array(out[f.name], type=f.type) for f in arrow], schema=arrow)
 
-    return df.mapInArrow(run, schema)
+    return df.mapInArrow(tidy(run), schema)
 
 
 def chunks(batch: pa.RecordBatch, bytes_of: int | None) -> Iterator[pa.RecordBatch]:

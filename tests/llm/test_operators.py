@@ -82,12 +82,38 @@ def test_classes_equal_brute_force(docs):
     assert got == brute_classes(corpus())
 
 
-def test_tiled_blocks_lose_no_link(docs, monkeypatch):
-    monkeypatch.setattr(jaccard.tiles, "__defaults__", (3,))
-    monkeypatch.setattr(jaccard, "SMALL", 1)
-    monkeypatch.setattr(jaccard.links, "__defaults__", (1,))
+@pytest.mark.parametrize("tile", [1, 3])
+def test_tiled_blocks_and_hot_shingles_lose_no_link(docs, monkeypatch, tile):
+    monkeypatch.setattr(jaccard.links, "__defaults__", (tile,))
+    monkeypatch.setattr(jaccard.prefixes, "__defaults__", (-1_000_000,))  # every cell counts as hot
     got = sorted((tuple(r) for r in jaccard.classes(docs).collect()), key=str)
-    assert got == brute_classes(corpus())
+    assert got == sorted(brute_classes(corpus()), key=str)
+
+
+def test_large_groups_of_near_copies_lose_no_link(spark, monkeypatch):
+    """Chains, outliers and one large component, beyond a tile and within."""
+    rng = random.Random(3)
+    base = prose(rng, 80).split()
+    rows = []
+    for k in range(150):
+        words = list(base)
+        for _ in range(rng.choice((0, 1, 2, 3, 6))):
+            words[rng.randrange(80)] = rng.choice(WORDS)
+        rows.append((k * 2, " ".join(words[: rng.choice((80, 80, 70, 64))])))
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    want = sorted(brute_classes(rows), key=str)
+    assert 2 < len({c for *_, c in want}) < 150
+    for tile in (jaccard.TILE, 16):
+        monkeypatch.setattr(jaccard.links, "__defaults__", (tile,))
+        assert sorted((tuple(r) for r in jaccard.classes(df).collect()), key=str) == want
+
+
+def test_one_of_each_keeps_columns_of_any_name(spark):
+    rows = [(1, "a b c d e f", 7, 8, 9, 1), (2, "a b c d e f", 7, 8, 9, 2), (None, "a b c d e f", 1, 1, 1, 3), (4, None, 1, 1, 1, 4)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, kept_id long, component long, n int, node long")
+    got = jaccard.one_of_each(df)
+    assert got.columns == df.columns
+    assert sorted(r.node for r in got.collect()) == [1, 3, 4]
 
 
 def test_classes_of_no_rows(empty):
@@ -102,17 +128,19 @@ def test_rtree_keeps_every_link():
         b = base[k % 10].copy()
         b[rng.choice(len(b), rng.integers(0, 30), replace=False)] = rng.integers(0, 2**63, 1)[0]
         sets.append(np.unique(b))
+    sets += [base[0][:60], base[0][:95], np.unique(np.concatenate([base[1], base[2]]))]
     n = np.array([len(s) for s in sets])
-    v = np.stack([jaccard.folded(jaccard.read_vector(jaccard.count_vector(s)), jaccard.GROUPS) for s in sets]).astype(np.uint32)
-    tree = jaccard.RTree(n, v, leaf=4, fan=3)
-    for i in range(0, 300, 7):
-        hits = set(tree.query(int(n[i]), v[i]).tolist())
-        real = {j for j in range(300) if jaccard.enough(len(np.intersect1d(sets[i], sets[j])), n[i], n[j])}
-        assert real <= hits and len(hits) < 300
-    big = np.unique(rng.integers(0, 2**63, 3000).astype(np.uint64))
-    for s in (big, big[:50], np.concatenate([big[:40], sets[0]])):
-        for t in (big, big[100:], sets[0]):
-            assert jaccard.most_common(*(jaccard.read_vector(jaccard.count_vector(x)) for x in (s, t))) >= len(np.intersect1d(s, t))
+    group = np.arange(len(sets)) % 3 // 2  # two groups of different size
+    tree = jaccard.RTree(group, n, [jaccard.point(s) for s in sets], leaf=4, fan=3)
+    hits, near = set(), set()
+    for p, q in tree.joined():
+        assert (p < q).all()
+        hits |= {tuple(sorted(r)) for r in zip(tree.order[p].tolist(), tree.order[q].tolist())}
+        ok = tree.allowed(p, q)
+        near |= {tuple(sorted(r)) for r in zip(tree.order[p[ok]].tolist(), tree.order[q[ok]].tolist())}
+    pairs = [(i, j) for i in range(len(sets)) for j in range(i + 1, len(sets)) if group[i] == group[j]]
+    real = {(i, j) for i, j in pairs if jaccard.enough(len(np.intersect1d(sets[i], sets[j])), n[i], n[j])}
+    assert real and real <= near <= hits and len(hits) < len(pairs) / 2 and len(near) < 2 * len(real)
 
 
 @pytest.mark.parametrize("shape", ["path", "star", "random"])
