@@ -15,13 +15,12 @@ meet in one task, and what a task cannot settle by looking is sorted there by th
    again by the hash of each whole window, which spreads them evenly, and settled as in 2.
 
 Defined results: null and empty texts have no bytes. Texts are taken whole as UTF-8. Documents are ordered by doc_id,
-null ids last; rows that share a doc_id by the checksum of their text; rows that repeat both are answered alike.
+null ids last; rows that share a doc_id by a 64-bit hash of their text; rows that repeat both are answered alike.
 """
 
 from __future__ import annotations
 
 import hashlib
-import zlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -30,7 +29,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from skewjoin.llm.common import chunks, map_rows, stored, window_hash, window_min
+from skewjoin.llm.common import chunks, map_rows, stored, tidy, window_hash, window_min
 
 LENGTH = 100
 GRAM = 36
@@ -39,11 +38,13 @@ MOST_CONTEXTS = 512
 #: Suffixes are sorted in so many times more buckets than runs are settled in: a sort holds some 100 bytes a suffix.
 FINER = 8
 #: Runs gathered in a task before they are sent.
-FLUSH_RUNS = 600_000
+FLUSH_RUNS = 300_000
+#: Bytes of text whose runs a task settles.
+BUCKET_BYTES = 16_000_000
 LAST = (1 << 63) - 1
 
 #: Packed columns of runs and their numpy types.
-RUN_TYPES = (("name", "<u8"), ("context", "<u8"), ("doc", "<i8"), ("key", "<u4"), ("start", "<i4"), ("n", "<i4"), ("odd", "u1"))
+RUN_TYPES = (("name", "<u8"), ("context", "<u8"), ("doc", "<i8"), ("key", "<i8"), ("start", "<i4"), ("n", "<i4"), ("odd", "u1"))
 
 
 def runs_of(raw: bytes, length: int = LENGTH, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -67,6 +68,12 @@ def runs_of(raw: bytes, length: int = LENGTH, gram: int = GRAM) -> tuple[np.ndar
     return starts, n, name, odd
 
 
+def text_key(raw: bytes) -> int:
+    """Spark's ``xxhash64`` of the text."""
+    h = xxhash.xxh64_intdigest(raw, 42)
+    return h - (1 << 64) if h >> 63 else h
+
+
 def first_of_each(cols: dict[str, np.ndarray]) -> tuple[dict[str, np.ndarray], dict[str, np.ndarray]]:
     """Runs split into the first of every (name, context), sorted by name, and all others."""
     order = np.lexsort([cols[c] for c in ("start", "key", "doc", "context", "name")])
@@ -80,7 +87,7 @@ def first_of_each(cols: dict[str, np.ndarray]) -> tuple[dict[str, np.ndarray], d
 
 OUT = pa.schema([("bucket", pa.int32()), *((c, pa.binary()) for c, _ in RUN_TYPES), ("flags", pa.binary())])
 OUT_SQL = "bucket int, " + ", ".join(f"{c} binary" for c, _ in RUN_TYPES) + ", flags binary"
-FLAGS = np.dtype([("doc", "<i8"), ("key", "<u4"), ("start", "<i4"), ("end", "<i4")])
+FLAGS = np.dtype([("doc", "<i8"), ("key", "<i8"), ("start", "<i4"), ("end", "<i4")])
 
 
 def flag_bytes(cols: dict[str, np.ndarray], length: int = LENGTH) -> bytes:
@@ -134,7 +141,7 @@ def sent_runs(docs: DataFrame, buckets: int) -> DataFrame:
                     hashed = xxhash.xxh3_64_intdigest
                     context = np.fromiter((hashed(raw[s : s + c + LENGTH - 1]) for s, c in zip(start.tolist(), n.tolist())), np.uint64, len(start))
                     one = np.ones(len(start), np.int64)
-                    held.append({"name": name, "context": context, "doc": one * (LAST if doc is None else doc), "key": one * zlib.crc32(raw), "start": start, "n": n, "odd": odd})
+                    held.append({"name": name, "context": context, "doc": one * (LAST if doc is None else doc), "key": one * text_key(raw), "start": start, "n": n, "odd": odd})
                     size += len(start)
                 if size > FLUSH_RUNS:
                     yield packed(joined(held), buckets)
@@ -142,7 +149,7 @@ def sent_runs(docs: DataFrame, buckets: int) -> DataFrame:
         if held:
             yield packed(joined(held), buckets)
 
-    return docs.select("doc_id", "text").mapInArrow(run, OUT_SQL)
+    return docs.select("doc_id", "text").mapInArrow(tidy(run), OUT_SQL)
 
 
 def settled(sent: DataFrame, buckets: int) -> DataFrame:
@@ -170,7 +177,7 @@ def settled(sent: DataFrame, buckets: int) -> DataFrame:
             row = [pa.array([b], pa.int32()), *(pa.array([first[c].astype(t).tobytes()], pa.binary()) for c, t in RUN_TYPES), pa.array([flag_bytes(rest)], pa.binary())]
             yield pa.RecordBatch.from_arrays(row, schema=OUT)
 
-    return sent.repartition(buckets, "bucket").mapInArrow(run, OUT_SQL)
+    return sent.repartitionById(buckets, F.col("bucket")).mapInArrow(tidy(run), OUT_SQL)
 
 
 def flags_of(*tables: DataFrame) -> DataFrame:
@@ -185,7 +192,7 @@ def flags_of(*tables: DataFrame) -> DataFrame:
 
     every = None
     for t in tables:
-        some = t.select("flags").where("flags is not null and length(flags) > 0").mapInArrow(run, "doc long, key long, start int, end int")
+        some = t.select("flags").where("flags is not null and length(flags) > 0").mapInArrow(tidy(run), "doc long, key long, start int, end int")
         every = some if every is None else every.unionByName(some)
     return every
 
@@ -203,7 +210,7 @@ def open_runs(table: DataFrame) -> DataFrame:
                 for i in range(0, len(cols[0]), 100_000):
                     yield pa.RecordBatch.from_arrays([pa.array(c[i : i + 100_000].astype(t)) for c, t in zip(cols, kinds)], names=names)
 
-    rows = table.where("name is not null").select(*names).mapInArrow(run, "doc long, key long, name long, start int, n int, odd int")
+    rows = table.where("name is not null").select(*names).mapInArrow(tidy(run), "doc long, key long, name long, start int, n int, odd int")
     return rows.groupBy("doc", "key").agg(F.collect_list(F.struct("name", "start", "n", "odd")).alias("runs"))
 
 
@@ -312,7 +319,7 @@ def repeats_among(contexts: list[bytes], n: np.ndarray, place: list[np.ndarray],
 
 def sorted_repeats(docs: DataFrame, opened: DataFrame, buckets: int) -> tuple[DataFrame, DataFrame]:
     """Packed repeats of unsettled names: by suffix sorting, and for names with too many contexts packed runs of one window each."""
-    keyed = docs.select(F.coalesce("doc_id", F.lit(LAST)).alias("doc"), F.crc32(F.col("text").cast("binary")).alias("key"), "text").where("text is not null").dropDuplicates(["doc", "key"])
+    keyed = docs.select(F.coalesce("doc_id", F.lit(LAST)).alias("doc"), F.xxhash64("text").alias("key"), "text").where("text is not null").dropDuplicates(["doc", "key"])
     both = opened.join(keyed, ["doc", "key"]).select("doc", "text", "key", "runs")
     schema = pa.schema([("bucket", pa.int32()), ("doc", pa.binary()), ("key", pa.binary()), ("start", pa.binary()), ("n", pa.binary()), ("bytes", pa.binary()), *((f"w_{c}", pa.binary()) for c, _ in RUN_TYPES), ("flags", pa.binary())])
     sql = "bucket int, doc binary, key binary, start binary, n binary, bytes binary, " + ", ".join(f"w_{c} binary" for c, _ in RUN_TYPES) + ", flags binary"
@@ -326,7 +333,7 @@ def sorted_repeats(docs: DataFrame, opened: DataFrame, buckets: int) -> tuple[Da
             order = sorted(by)
             packs = [list(zip(*by[b])) for b in order]
             cols = [pa.array(order, pa.int32())]
-            cols += [pa.array([np.array(p[k], t).tobytes() for p in packs], pa.binary()) for k, t in ((0, "<i8"), (1, "<u4"), (2, "<i4"), (3, "<i4"))]
+            cols += [pa.array([np.array(p[k], t).tobytes() for p in packs], pa.binary()) for k, t in ((0, "<i8"), (1, "<i8"), (2, "<i4"), (3, "<i4"))]
             cols += [pa.array([b"".join(p[4]) for p in packs], pa.binary()), *[pa.nulls(len(order), pa.binary())] * (len(RUN_TYPES) + 1)]
             by.clear()
             return pa.RecordBatch.from_arrays(cols, schema=schema)
@@ -364,7 +371,7 @@ def sorted_repeats(docs: DataFrame, opened: DataFrame, buckets: int) -> tuple[Da
         if windows:
             yield flush_windows()
 
-    sent = stored(both.mapInArrow(contexts, sql), "contexts")
+    sent = stored(both.mapInArrow(tidy(contexts), sql), "contexts")
     names = ["bucket", "doc", "key", "start", "n", "bytes"]
 
     def sort(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -374,7 +381,7 @@ def sorted_repeats(docs: DataFrame, opened: DataFrame, buckets: int) -> tuple[Da
                 by.setdefault(b, []).append(raw)
         for b in list(by):
             rows = by.pop(b)
-            doc, key, start, n = (np.concatenate([np.frombuffer(r[k], t) for r in rows]).astype(np.int64) for k, t in enumerate(("<i8", "<u4", "<i4", "<i4")))
+            doc, key, start, n = (np.concatenate([np.frombuffer(r[k], t) for r in rows]).astype(np.int64) for k, t in enumerate(("<i8", "<i8", "<i4", "<i4")))
             contexts = []
             for r in rows:
                 at = 0
@@ -384,7 +391,7 @@ def sorted_repeats(docs: DataFrame, opened: DataFrame, buckets: int) -> tuple[Da
             found = repeats_among(contexts, n, [doc, key, start])
             yield pa.RecordBatch.from_arrays([pa.array([flag_bytes(found)], pa.binary())], names=["flags"])
 
-    by_sorting = sent.where("bytes is not null").select(*names).repartition(buckets, "bucket").mapInArrow(sort, "flags binary")
+    by_sorting = sent.where("bytes is not null").select(*names).repartitionById(buckets, F.col("bucket") % buckets).mapInArrow(tidy(sort), "flags binary")
     by_window = sent.where("bytes is null").select("bucket", *(F.col(f"w_{c}").alias(c) for c, _ in RUN_TYPES), "flags")
     return by_sorting, by_window
 
@@ -392,7 +399,8 @@ def sorted_repeats(docs: DataFrame, opened: DataFrame, buckets: int) -> tuple[Da
 def repeated_ranges(docs: DataFrame) -> DataFrame:
     """(doc, key, start, end): byte ranges that repeat earlier ones, by document id (2^63-1 for null) and text checksum."""
     spark = docs.sparkSession
-    buckets = max(32, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    size = docs.agg(F.sum(F.octet_length("text")).alias("n")).first().n or 0
+    buckets = max(32, int(spark.conf.get("spark.sql.shuffle.partitions")), size // BUCKET_BYTES)
     first = stored(settled(sent_runs(docs, buckets), buckets), "settled")
     by_sorting, by_window = sorted_repeats(docs, open_runs(first), buckets)
     return flags_of(first, by_sorting, settled(by_window, buckets))
@@ -401,7 +409,7 @@ def repeated_ranges(docs: DataFrame) -> DataFrame:
 def removed(docs: DataFrame) -> DataFrame:
     """``docs`` as (doc_id, text, ranges): ranges are the byte ranges to remove, merged and sorted; null if none."""
     ranges = repeated_ranges(docs).groupBy("doc", "key").agg(F.collect_list(F.struct("start", "end")).alias("found"))
-    keyed = docs.select("doc_id", "text", F.coalesce("doc_id", F.lit(LAST)).alias("doc"), F.coalesce(F.crc32(F.col("text").cast("binary")), F.lit(0)).alias("key"))
+    keyed = docs.select("doc_id", "text", F.coalesce("doc_id", F.lit(LAST)).alias("doc"), F.xxhash64("text").alias("key"))
     return keyed.join(ranges, ["doc", "key"], "left").select("doc_id", "text", "found")
 
 
