@@ -87,10 +87,10 @@ def overlaps(docs: DataFrame, benchmark: DataFrame, masks=MASKS, gap: int = GAP,
     parted = hits.withColumn("new", (F.col("pos") - F.lag("pos").over(line) > gap + span).cast("int"))
     parted = parted.withColumn("window", F.sum(F.coalesce("new", F.lit(0))).over(line))
     windows = parted.groupBy(*pair, "diag", "window").agg(F.min("pos").alias("first_word"), (F.max("pos") + span - 1).alias("last_word"), F.array_sort(F.collect_list("pos")).alias("hits"))
-    # the words themselves: documents with windows meet their text again, items are as few as the benchmark
-    texts = docs.withColumnsRenamed({"doc_id": "d_id", "text_key": "d_key"}).dropDuplicates(["d_id", "d_key"])
+    # the words themselves: only documents with windows meet their text again, items are as few as the benchmark
+    texts = docs.withColumnsRenamed({"doc_id": "d_id", "text_key": "d_key"})
     per_doc = windows.groupBy("doc_id", "text_key").agg(F.collect_list(F.struct("item_id", "item_key", "diag", "first_word", "last_word", "hits")).alias("ws"))
-    again = per_doc.join(texts, F.col("doc_id").eqNullSafe(F.col("d_id")) & (F.col("text_key") == F.col("d_key")))
+    again = per_doc.join(texts, F.col("doc_id").eqNullSafe(F.col("d_id")) & (F.col("text_key") == F.col("d_key"))).dropDuplicates(["doc_id", "text_key"])
     again = again.select("doc_id", "text_key", words_of(F.col("text")).alias("dw"), F.explode("ws").alias("w")).select(
         "doc_id", "text_key", "w.*", F.expr("slice(dw, w.first_word + 1, w.last_word - w.first_word + 1)").alias("dw")
     )
@@ -143,5 +143,8 @@ def report(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
 
 def cleaned(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
     """The rows of ``docs`` that no item contaminates, with all their columns."""
-    bad = contaminated(docs, benchmark, **options).select(F.col("doc_id").alias("m_id"), F.col("text_key").alias("m_key")).distinct()
-    return docs.join(bad, docs["doc_id"].eqNullSafe(F.col("m_id")) & (F.xxhash64(docs["text"]) == F.col("m_key")), "left_anti")
+    bad = contaminated(docs, benchmark, **options).select("doc_id", "text_key").distinct()
+    row = F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row")
+    keyed = docs.select(F.col("doc_id").alias("d_id"), F.xxhash64("text").alias("d_key"), row)
+    kept = keyed.join(bad, F.col("d_id").eqNullSafe(F.col("doc_id")) & (F.col("d_key") == F.col("text_key")), "left_anti")
+    return kept.select("row.*")
