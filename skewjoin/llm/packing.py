@@ -2,11 +2,11 @@
 
 Documents are tokenised and closed with an end id. What exceeds a window is cut into full windows first; the rest is
 placed, longest piece first, into the open window whose free space is smallest yet large enough, which a segment tree
-over free space finds in log(window) steps. Pieces are dealt by hash into groups of bounded size that are packed
-independently, so no task sees more than a group.
+over free space finds in log(window) steps. Pieces are numbered and dealt by the hash of their number into groups of
+bounded size that are packed independently, so no task sees more than a group, whatever repeats.
 
 Defined results: null and empty texts are the end id alone. Repeated rows are packed each. The order of pieces within
-a group is total (length, doc_id, start, checksum), so a task that runs again packs alike.
+a group is total (length, number), so a task that runs again packs alike. Ids travel as they are: null, or any 64 bits.
 """
 
 from __future__ import annotations
@@ -16,12 +16,13 @@ import zlib
 from array import array
 
 import numpy as np
-import pandas as pd
 from skewjoin import _tokenizer_assets
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from skewjoin.llm.common import map_rows, stored
+from skewjoin.llm.common import emptied_after_task, map_rows, stored
 
 WINDOW = 2048
 END_ID = 1
@@ -52,7 +53,7 @@ class Encoder(dict):
 are one id each; what stands between them is encoded by itself.
     """
 
-    def __init__(self, path: str, pattern: str, most: int = 400_000):
+    def __init__(self, path: str, pattern: str, most: int = 150_000):
         import json
 
         import tiktoken
@@ -100,7 +101,7 @@ _encoders: dict[tuple, Encoder] = {}
 def encoder(path: str, pattern: str) -> Encoder:
     """One encoder per Python worker."""
     if (path, pattern) not in _encoders:
-        _encoders[path, pattern] = Encoder(path, pattern)
+        _encoders[path, pattern] = emptied_after_task(Encoder(path, pattern))
     return _encoders[path, pattern]
 
 
@@ -182,28 +183,31 @@ def pieces(docs: DataFrame, path: str, pattern: str, window: int = WINDOW, end_i
     return map_rows(docs.select("doc_id", "text"), run, "doc_id long, start long, length long, ids_crc32 long, doc_tokens long" + ", ids binary" * with_ids)
 
 
+def numbered_pieces(docs: DataFrame, path: str | None, pattern: str | None, window: int, end_id: int, with_ids: bool) -> DataFrame:
+    """``pieces`` with a number each in ``piece``, frozen by a table."""
+    cut = pieces(docs, path or _tokenizer_assets.path("byte_bpe_50k.json"), pattern or _tokenizer_assets.PATTERN, window, end_id, with_ids)
+    return stored(cut.withColumn("piece", F.monotonically_increasing_id()), "pieces")
+
+
 def place(cut: DataFrame, n_pieces: int, window: int = WINDOW, group_pieces: int = GROUP_PIECES) -> DataFrame:
-    """``cut`` with sequence_id and offset; sequence ids are group number * 2^32 + window number in the group."""
+    """``cut`` (with ``piece``) with sequence_id and offset; sequence ids are group number * 2^32 + window number in it."""
     groups = max(1, -(-n_pieces // group_pieces))
-    dealt = cut.withColumn("grp", F.pmod(F.xxhash64("doc_id", "start", "ids_crc32"), F.lit(groups)))
-    names = cut.columns
+    dealt = cut.withColumn("grp", F.pmod(F.xxhash64("piece"), F.lit(groups)))
+    names = [c for c in cut.columns if c != "piece"]
 
-    def pack(rows: pd.DataFrame) -> pd.DataFrame:
-        rows = rows.sort_values(["length", "doc_id", "start", "ids_crc32"], ascending=[False, True, True, True], kind="stable")
-        where, offset = best_fit(rows["length"].tolist(), window)
-        rows["sequence_id"] = (int(rows["grp"].iloc[0]) << 32) + np.array(where, np.int64)
-        rows["offset"] = offset
-        rows["doc_id"] = rows["doc_id"].astype("Int64")
-        return rows[[*names, "sequence_id", "offset"]]
+    def pack(rows: pa.Table) -> pa.Table:
+        rows = rows.take(pc.sort_indices(rows, [("length", "descending"), ("piece", "ascending")]))
+        where, offset = best_fit(rows.column("length").to_pylist(), window)
+        sequence = (rows.column("grp")[0].as_py() << 32) + np.array(where, np.int64)
+        return rows.select(names).append_column("sequence_id", pa.array(sequence)).append_column("offset", pa.array(offset, pa.int64()))
 
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in cut.schema) + ", sequence_id long, offset long"
-    return dealt.groupBy("grp").applyInPandas(pack, schema)
+    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in cut.schema if f.name != "piece") + ", sequence_id long, offset long"
+    return dealt.groupBy("grp").applyInArrow(pack, schema)
 
 
 def pack(docs: DataFrame, path: str | None = None, pattern: str | None = None, window: int = WINDOW, end_id: int = END_ID, with_ids: bool = False) -> DataFrame:
     """All documents as pieces with their place: (doc_id, start, length, ids_crc32, doc_tokens[, ids], sequence_id, offset)."""
-    path = path or _tokenizer_assets.path("byte_bpe_50k.json")
-    cut = stored(pieces(docs, path, pattern or _tokenizer_assets.PATTERN, window, end_id, with_ids), "pieces")
+    cut = numbered_pieces(docs, path, pattern, window, end_id, with_ids)
     return place(cut, cut.count(), window)
 
 
