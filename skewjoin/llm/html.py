@@ -16,8 +16,11 @@ repeat are each answered; ties in the order go by page_id.
 
 from __future__ import annotations
 
+import bisect
+import functools
 import re
 import zlib
+from collections import Counter
 from collections.abc import Iterator
 from html import unescape
 from urllib.parse import urlsplit
@@ -29,7 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from skewjoin.llm.common import map_rows, stored
+from skewjoin.llm.common import map_rows, stored, tidy
 
 #: Elements whose content is never read as markup (fixed values).
 RAW = frozenset("script style textarea title noscript iframe template xmp noembed noframes svg math object canvas".split())
@@ -48,7 +51,12 @@ MARKS = frozenset(
     overlay newsletter subscribe subscription signup login share sharing social comment comments disqus reply replies respond related
     recommended widget skip pagination pager complementary contentinfo search tags outbrain taboola paywall""".split()
 )
-TAG = re.compile(r"""<!--.*?(?:-->|\Z)|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>"']|"[^"]*"|'[^']*')*)>""", re.DOTALL)
+#: Where markup may begin, and what ends a tag or opens and closes a quoted value inside one.
+OPENING = re.compile(r"<(?:!--|[!?]|(/?)([a-zA-Z][^\s/>\"'<]*))")
+SPECIAL = re.compile("[>\"']")
+#: The rest of a tag, looked for among so many characters before all of the page is prepared for it.
+TAIL = re.compile(r"""(?:[^>"']++|"[^"]*+"|'[^']*+')*+>""")
+NEAR = 1000
 NAMES = re.compile(r"""(?<![\w-])(class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.IGNORECASE)
 HIDDEN = re.compile(r"""(?<![\w-])hidden(?![\w-])|aria-hidden\s*=\s*["']?true|display\s*:\s*none|visibility\s*:\s*hidden""", re.IGNORECASE)
 SPLIT = re.compile(r"[^a-z]+")
@@ -58,6 +66,40 @@ CAMEL = re.compile(r"([a-z])([A-Z])")
 COPY_SHARE = 0.8
 
 
+class Ends:
+    """Where a tag that is open at some place ends: after the first > outside quotes, or if a quote never closes, the first >.
+
+    All places are answered from the characters > " ' alone, from the last one back, so a page costs time in proportion
+    to its length whatever stands open in it.
+    """
+
+    def __init__(self, html: str):
+        self.html = html
+
+    @functools.cached_property
+    def _prepared(self) -> tuple[list[int], list[int], list[int]]:
+        html = self.html
+        at = [m.start() for m in SPECIAL.finditer(html)]
+        n = len(at)
+        plain, ends = [-1] * (n + 1), [-1] * (n + 1)
+        next_of: dict[str, int] = {}
+        for k in range(n - 1, -1, -1):
+            c = html[at[k]]
+            plain[k] = at[k] if c == ">" else plain[k + 1]
+            close = next_of.get(c, -1)
+            ends[k] = at[k] if c == ">" else -1 if close < 0 else ends[close + 1]
+            next_of[c] = k
+        return at, plain, ends
+
+    def after(self, place: int) -> int:
+        """The place after the tag's end; -1 if there is none."""
+        if m := TAIL.match(self.html, place, place + NEAR):
+            return m.end()
+        at, plain, ends = self._prepared
+        k = bisect.bisect_left(at, place)
+        return (ends[k] if ends[k] >= 0 else plain[k]) + 1 or -1
+
+
 def is_chrome(name: str, attributes: str, inside: bool) -> bool:
     """Whether an element is menu, header, footer, sidebar, notice, advert, form, comment or hidden."""
     if name in CHROME or (name == "header" and not inside):
@@ -75,6 +117,11 @@ def mark_words(attributes: str) -> set[str]:
     return {w for m in NAMES.finditer(attributes) for w in SPLIT.split(CAMEL.sub(r"\1 \2", m[2] or m[3] or m[4] or "").lower())}
 
 
+@functools.cache
+def closing_of(name: str) -> re.Pattern:
+    return re.compile(rf"</{re.escape(name)}(?![\w-])", re.IGNORECASE)
+
+
 def lines_of(html: str | None, chrome: bool = False) -> tuple[list[str], list[int]]:
     """The page's lines, and for each 2 inside an article, 1 inside main, else 0; with ``chrome`` also those of chrome, as -1."""
     if not html:
@@ -83,9 +130,11 @@ def lines_of(html: str | None, chrome: bool = False) -> tuple[list[str], list[in
     homes: list[int] = []
     parts: list[str] = []
     stack: list[str] = []  # open elements other than void ones
+    open_ = Counter()  # how many of each name they are
+    ends = Ends(html)
     skip_at = -1  # depth of the element that is skipped
     home = {"article": 0, "main": 0}
-    at = 0
+    at = seek = 0
 
     def flush() -> None:
         if parts:
@@ -98,6 +147,7 @@ def lines_of(html: str | None, chrome: bool = False) -> tuple[list[str], list[in
     def close(depth: int) -> None:
         nonlocal skip_at
         for gone in stack[depth:]:
+            open_[gone] -= 1
             if gone in home:
                 home[gone] = max(0, home[gone] - 1)
         del stack[depth:]
@@ -106,39 +156,50 @@ def lines_of(html: str | None, chrome: bool = False) -> tuple[list[str], list[in
             skip_at = -1
 
     while True:
-        m = TAG.search(html, at)
+        m = OPENING.search(html, seek)
         if m is None:
             break
+        if m[2] is not None:
+            end = ends.after(m.end())
+        elif m[0] == "<!--":
+            end = html.find("-->", m.end())
+            end = end + 3 if end >= 0 else len(html)
+        else:
+            end = html.find(">", m.end()) + 1 or -1
+        if end < 0:  # nothing ends here or later: the rest is text, but for comments
+            seek = html.find("<!--", m.end())
+            if seek < 0:
+                break
+            continue
         if (chrome or skip_at < 0) and m.start() > at:
             parts.append(html[at : m.start()])
-        at = m.end()
+        at = seek = end
         if m[2] is None:
             continue
+        attributes = html[m.end() : end - 1]
         name = m[2].lower()
         if m[1]:
             if name in BLOCK and (chrome or skip_at < 0):
                 flush()
-            for depth in range(len(stack) - 1, -1, -1):
-                if stack[depth] == name:
-                    close(depth)
-                    break
+            if open_[name] > 0:
+                close(len(stack) - 1 - stack[::-1].index(name))
             continue
         if name in RAW:
-            if not m[3].endswith("/"):
-                end = re.compile(rf"</{re.escape(name)}(?![\w-])[^>]*>", re.IGNORECASE).search(html, at)
-                at = end.end() if end else len(html)
+            if not attributes.endswith("/"):
+                closing = closing_of(name).search(html, at)
+                at = seek = (html.find(">", closing.end()) + 1 or len(html)) if closing else len(html)
             continue
         if name in BLOCK:
             if chrome or skip_at < 0:
                 flush()
-            if stack and "p" in stack and name != "p" or name == "p":  # a paragraph ends where a block begins
+            if open_["p"] > 0:  # a paragraph ends where a block begins
                 for depth in range(len(stack) - 1, -1, -1):
                     if stack[depth] == "p":
                         close(depth)
                         break
                     if stack[depth] in BLOCK:
                         break
-            if name == "li" and "li" in stack:
+            if name == "li" and open_["li"] > 0:
                 for depth in range(len(stack) - 1, -1, -1):
                     if stack[depth] == "li":
                         close(depth)
@@ -151,9 +212,10 @@ def lines_of(html: str | None, chrome: bool = False) -> tuple[list[str], list[in
             continue
         inside = bool(home["article"] or home["main"])
         stack.append(name)
+        open_[name] += 1
         if name in home:
             home[name] += 1
-        if skip_at < 0 and is_chrome(name, m[3], inside):
+        if skip_at < 0 and is_chrome(name, attributes, inside):
             flush()
             skip_at = len(stack) - 1
     if chrome or skip_at < 0:
@@ -278,7 +340,7 @@ def partners(pages: DataFrame) -> DataFrame:
         if held:
             yield pa.RecordBatch.from_arrays([pa.array(c, type=f.type) for c, f in zip(zip(*held), arrow)], schema=arrow)
 
-    linked = stored(ordered.mapInArrow(link, ", ".join(f"{c} {'int' if c == 'edge' else 'string'}" for c in names)), "neighbours")
+    linked = stored(ordered.mapInArrow(tidy(link), ", ".join(f"{c} {'int' if c == 'edge' else 'string'}" for c in names)), "neighbours")
     order = W.orderBy("host", "path", "row_id")  # two rows a range: the number of ranges bounds it
     edges = linked.where("edge > 0")
     for side, step in (("prev", F.lag), ("next", F.lead)):
