@@ -6,6 +6,7 @@ import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from skewjoin.llm import decontaminate, html, jaccard, licenses, oracles, packing, quality, repeats, secrets, shards, token_counts
 from skewjoin.llm.common import read_table, shared_dir, stored
@@ -40,13 +41,24 @@ def op7_training_order(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All documents as one batch of inserts, sent twice: the second changes nothing."""
+    """Totals and subtotals after inserts, deletes, revisions, a batch sent twice and a compaction, over all documents.
+
+    All documents are inserted under a first tokenizer version; those whose hash is odd are deleted and inserted again; at
+    last all are revised to the version that counts.
+    """
     docs = read_table(spark, sf_dir, "documents", "doc_id", "text", "source", "lang")
+    counted = stored(token_counts.counted(docs, "byte_bpe_50k-1"), "counted")
+    first = counted.withColumn("tokenizer_version", F.lit("byte_bpe_50k-0"))
+    odd = first.where("pmod(xxhash64(doc_id), 2) = 1")
     ledger = token_counts.Ledger(spark, f"{shared_dir(spark)}/token-counts-{uuid.uuid4().hex}")
-    inserts = token_counts.signed(None, token_counts.counted(docs, "byte_bpe_50k-1"))
+    ledger.commit("inserts", token_counts.signed(None, first))
+    ledger.commit("deletes", token_counts.signed(odd, None))
+    ledger.compact()
+    ledger.commit("deletes", token_counts.signed(odd, None))
+    ledger.commit("inserts-again", token_counts.signed(None, odd))
     for _ in range(2):
-        ledger.commit("documents-0", inserts)
-    return ledger.totals()
+        ledger.commit("revisions", token_counts.signed(first, counted))
+    return token_counts.rollup(ledger.totals())
 
 
 def op9_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -70,9 +70,7 @@ class Ledger:
     def committed(self) -> set[str]:
         """Names of all batches that count, folded ones included."""
         names = self._names()
-        own = {n.removeprefix("batch-") for n in names if n.startswith("batch-")}
-        base = self._base(names)
-        return own | ({r.batch for r in self.spark.read.parquet(f"{self.folder}/{base}/batches").collect()} if base else set())
+        return {n.removeprefix("batch-") for n in names if n.startswith("batch-")} | self._folded(self._base(names))
 
     @staticmethod
     def _base(names: list[str]) -> str | None:
@@ -84,37 +82,53 @@ class Ledger:
             return False
         part = f"{self.folder}/part-{uuid.uuid4().hex}"
         reduced(rows).write.parquet(part)
-        if self._fs.rename(self._path(part), self._path(f"{self.folder}/batch-{batch}")) and not self._fs.exists(self._path(f"{self.folder}/batch-{batch}/{part.rsplit('/', 1)[1]}")):
-            return True
-        # another writer was first: a rename onto a folder may put ours inside it
-        self._fs.delete(self._path(f"{self.folder}/batch-{batch}/{part.rsplit('/', 1)[1]}"), True)
-        self._fs.delete(self._path(part), True)
-        return False
+        return self._renamed(part, f"{self.folder}/batch-{batch}")
 
-    def totals(self) -> DataFrame:
-        """Sums over the base and all batches since."""
-        names = self._names()
-        base = self._base(names)
-        folded = {r.batch for r in self.spark.read.parquet(f"{self.folder}/{base}/batches").collect()} if base else set()
+    def _folded(self, base: str | None) -> set[str]:
+        return {r.batch for r in self.spark.read.parquet(f"{self.folder}/{base}/batches").collect()} if base else set()
+
+    def _sums(self, names: list[str], folded: set[str]) -> DataFrame:
+        """Sums over the base and the batches of one listing."""
         paths = [f"{self.folder}/{n}" for n in names if n.startswith("batch-") and n.removeprefix("batch-") not in folded]
-        if base:
+        if base := self._base(names):
             paths.append(f"{self.folder}/{base}/totals")
         rows = self.spark.read.schema(_SCHEMA).parquet(*paths) if paths else self.spark.createDataFrame([], _SCHEMA)
         return reduced(rows).where("n_docs != 0 or n_tokens != 0 or n_bytes != 0")
 
-    def compact(self) -> None:
-        """Folds all batches into a new base, which counts from its rename on; then the folded folders go."""
+    def totals(self) -> DataFrame:
+        """Sums over the base and all batches since."""
+        names = self._names()
+        return self._sums(names, self._folded(self._base(names)))
+
+    def compact(self) -> bool:
+        """Folds all batches of one listing into a new base, which counts from its rename on; then their folders go.
+
+        Batches that commit meanwhile are in neither the sums nor the names and stay. Of two compactions at once one
+        finds the base's name taken, changes nothing and returns False.
+        """
         names = self._names()
-        done = sorted(self.committed())
         base = self._base(names)
+        folded = self._folded(base)
+        done = sorted(folded | {n.removeprefix("batch-") for n in names if n.startswith("batch-")})
         number = int(base.split("-")[1]) + 1 if base else 0
         part = f"{self.folder}/part-{uuid.uuid4().hex}"
-        self.totals().write.parquet(f"{part}/totals")
+        self._sums(names, folded).write.parquet(f"{part}/totals")
         self.spark.createDataFrame([(b,) for b in done], "batch string").write.parquet(f"{part}/batches")
-        self._fs.rename(self._path(part), self._path(f"{self.folder}/base-{number:010d}"))
+        if not self._renamed(part, f"{self.folder}/base-{number:010d}"):
+            return False
         for n in names:
             if n.startswith(("batch-", "base-")):
                 self._fs.delete(self._path(f"{self.folder}/{n}"), True)
+        return True
+
+    def _renamed(self, part: str, name: str) -> bool:
+        """Whether ``part`` got the name; if another was first, its rename onto a folder may have put it inside."""
+        inside = self._path(f"{name}/{part.rsplit('/', 1)[1]}")
+        if not self._fs.exists(self._path(name)) and self._fs.rename(self._path(part), self._path(name)) and not self._fs.exists(inside):
+            return True
+        self._fs.delete(inside, True)
+        self._fs.delete(self._path(part), True)
+        return False
 
 
 def rollup(totals: DataFrame) -> DataFrame:
