@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from skewjoin.llm.common import chunks, map_rows
+from skewjoin.llm.common import chunks, map_rows, tidy
 
 #: At most so many labelled rows train the trees, those of the smallest hashed id: documented bound.
 TRAIN_ROWS = 8_000
@@ -232,7 +232,8 @@ def train(docs: DataFrame, labels: DataFrame, max_rows: int = TRAIN_ROWS) -> Tre
     spark = docs.sparkSession
     wanted = spark.createDataFrame([(k,) for k in sorted(label_of)], "doc_id long")
     few = docs.select("doc_id", "text").join(F.broadcast(wanted), "doc_id", "left_semi")
-    rows = map_rows(few, lambda ids, texts: {"doc_id": ids, "x": [text_counts(t)[1] for t in texts]}, "doc_id long, x array<double>").collect()
+    each = map_rows(few, lambda ids, texts: {"doc_id": ids, "x": [text_counts(t)[1] for t in texts]}, "doc_id long, x array<double>")
+    rows = each.groupBy("doc_id").agg(F.min("x").alias("x")).collect()  # one a doc_id, however often it occurs
     rows.sort(key=lambda r: (r.doc_id, r.x))
     x = np.array([r.x for r in rows], float).reshape(len(rows), len(FEATURES))
     y = np.array([label_of[r.doc_id] for r in rows], float)
@@ -261,7 +262,7 @@ def keep(docs: DataFrame, trees: Trees, keep_at: float = KEEP_AT) -> DataFrame:
             for part in chunks(batch, where):
                 yield part.filter(pa.array(verdicts([text_counts(t) for t in part.column(where).to_pylist()], trees, keep_at)[1]))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(tidy(run), docs.schema)
 
 
 def verdicts(both: list, trees: Trees, keep_at: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
