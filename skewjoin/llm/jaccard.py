@@ -269,7 +269,7 @@ def meetings(packed: DataFrame, buckets: int) -> DataFrame:
             keep = np.repeat(counts > 1, counts)
             yield from rows((s[keep].astype(np.int64) << 31) | b, node[keep])
 
-    return packed.repartition(buckets, "bucket").mapInArrow(tidy(run), "block long, node long")
+    return packed.repartitionById(buckets, F.col("bucket")).mapInArrow(tidy(run), "block long, node long")
 
 
 class RTree:

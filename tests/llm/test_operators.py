@@ -12,7 +12,7 @@ import pytest
 from skewjoin import _tokenizer_assets
 from pyspark.sql import functions as F
 
-from skewjoin.llm import components, decontaminate, html, jaccard, licenses, packing, quality, repeats, secrets, shards, token_counts
+from skewjoin.llm import components, decontaminate, html, jaccard, licenses, packing, quality, repeats, secrets, shards, suffixes, token_counts
 from skewjoin.llm.common import window_hash, window_min
 
 WORDS = [f"{a}{b}{c}" for a in "bcdfgh" for b in "aeiou" for c in ("n", "r", "st", "l")]
@@ -196,6 +196,28 @@ def test_suffix_arrays():
         assert repeats.suffix_array(t).tolist() == sorted(range(len(t)), key=lambda i: t[i:].tolist())
 
 
+@pytest.mark.parametrize("text", ["mississippi", "aaaaaaa", "abcabcabca", "ba" * 20, "abracadabra" * 3])
+def test_distributed_suffix_order(spark, text):
+    df = spark.createDataFrame([(i, ord(c)) for i, c in enumerate(text)], "i long, c long").repartition(3)
+    got = [r.i for r in suffixes.suffix_order(df, len(text), base=5).orderBy("rank").collect()]
+    assert got == sorted(range(len(text)), key=lambda i: text[i:])
+
+
+def test_suffix_array_of_the_corpus_gives_the_same_repeats(spark):
+    rng = random.Random(6)
+    passage = prose(rng, 30)
+    rows = [(k, f"{prose(rng, 5)} {passage if k % 2 else ''} {prose(rng, 3)}") for k in range(6)] + [(None, passage), (3, "a" * 130), (9, None), (9, ""), (0, "short")]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(2)
+
+    def covered(ranges):
+        out = {}
+        for r in ranges.collect():
+            out.setdefault((r.doc, r.key), set()).update(range(r.start, r.end))
+        return out
+
+    assert covered(suffixes.repeated_ranges(df, base=500)) == covered(repeats.repeated_ranges(df)) != {}
+
+
 def test_rolling_windows():
     rng = np.random.default_rng(2)
     x = rng.integers(0, 5, 200).astype(np.uint64)
@@ -575,20 +597,88 @@ def test_feistel_is_a_permutation():
     assert shards.Feistel(1000, "a").slots(np.arange(9)).tolist() != shards.Feistel(1000, "b").slots(np.arange(9)).tolist()
 
 
-def test_shards(docs, tmp_path, monkeypatch):
+def test_shards(spark, docs, tmp_path, monkeypatch):
+    frozen = str(tmp_path / "docs")
+    docs.write.parquet(frozen)
+    docs = spark.read.schema(docs.schema).parquet(frozen)
+    monkeypatch.setattr(shards.sequences, "__defaults__", (packing.WINDOW, packing.END_ID, 20))
     made = shards.materialised(docs, "epoch", shard_rows=4)
     rows = {r.slot: r for r in shards.digest(made).collect()}
-    assert sorted(rows) == list(range(len(rows)))
-    assert sum(r.n_tokens for r in rows.values()) == sum(r.length for r in packing.pack(docs).collect())
+    # slots and rows anew: sequences counted by task, permuted by the key, padded
+    path = _tokenizer_assets.path("byte_bpe_50k.json")
+    packed = sorted(shards.sequences(docs, path, _tokenizer_assets.PATTERN).collect())
+    slots = shards.Feistel(len(packed), "epoch").slots(np.arange(len(packed)))
+    want = {int(s): bytes(r.ids) for s, r in zip(slots, packed)}
+    assert sorted(rows) == list(range(len(want)))
+    assert all(rows[s].n_tokens == len(b) // 2 and rows[s].row_crc32 == zlib.crc32(b.ljust(4096, b"\0")) and rows[s].shard == s // 4 for s, b in want.items())
+    tokens = [t for _, text in corpus() for t in [*packing.encoder(path, _tokenizer_assets.PATTERN).encode(text or "")]]
+    assert sum(r.n_tokens for r in rows.values()) == len(tokens) // 4 + len(corpus())
+    every = np.concatenate([np.frombuffer(b, "<u2") for b in want.values()])
+    ids = np.frombuffer(bytes(tokens), "<u4")
+    assert np.array_equal(np.bincount(every, minlength=60_000), np.bincount(np.r_[ids, [1] * len(corpus())], minlength=60_000))
     shards.write_raw(made, str(tmp_path / "raw")).collect()
-    files = sorted((tmp_path / "raw").glob("*.bin"))
-    whole = b"".join(f.read_bytes() for f in files)
-    assert len(whole) == len(rows) * 2048 * 2
-    for slot, ids in zip(range(3, len(rows)), shards.read_from(made, 3, shard_rows=4)):
-        assert ids.tobytes() == whole[slot * 4096 : (slot + 1) * 4096] and zlib.crc32(ids.tobytes()) == rows[slot].row_crc32
+    whole = b"".join(f.read_bytes() for f in sorted((tmp_path / "raw").glob("*.bin")))
+    assert len(whole) == len(rows) * 4096
+    assert shards.range_shards(1000, 12) == 64 and shards.range_shards(30, 12) == 3 and shards.range_shards(0, 12) == 1
+    monkeypatch.setattr(shards, "RANGE_SHARDS", 2)
+    shards.write(made, str(tmp_path / "ranges"))
+    for start in (0, 3, len(rows) - 1, len(rows) + 9):
+        for reader in (shards.read(spark, str(tmp_path / "ranges"), start, shard_rows=4), shards.read_raw(str(tmp_path / "raw"), start, shard_rows=4)):
+            assert b"".join(r.tobytes() for r in reader) == whole[start * 4096 :]
     assert shards.materialised(docs.where("false"), "epoch").count() == 0
-    again = {r.slot: r.row_crc32 for r in shards.digest(shards.materialised(docs.repartition(5), "epoch")).collect()}
-    assert again == {s: r.row_crc32 for s, r in rows.items()}
+
+
+def test_packing_keeps_any_ids_and_splits_copies(spark):
+    ids = [None, 2**60 + 1, 2**60 + 3, 2**63 - 1, -5]
+    df = spark.createDataFrame([(i, "a few words") for i in ids] + [(7, "the same row")] * 2000, "doc_id long, text string")
+    cut = packing.numbered_pieces(df, None, None, 2048, 1, False)
+    placed = packing.place(cut, 2005, group_pieces=100)
+    got = placed.collect()
+    assert sorted((r.doc_id for r in got if r.doc_id != 7), key=str) == sorted(ids, key=str)
+    per = placed.groupBy((F.col("sequence_id") / 2**32).cast("long").alias("g")).count().collect()
+    assert len(per) > 15 and max(r["count"] for r in per) < 200
+
+
+def test_ledger_counts_a_batch_once_beside_compaction(spark, tmp_path, monkeypatch):
+    ledger = token_counts.Ledger(spark, str(tmp_path / "ledger"))
+    rows = spark.createDataFrame([("s", "en", "v", 1, 10, 20)], "source string, lang string, tokenizer_version string, n_docs long, n_tokens long, n_bytes long")
+    assert ledger.commit("a", rows)
+    sums = ledger._sums
+
+    def meanwhile(*args):
+        out = sums(*args)
+        assert token_counts.Ledger(spark, str(tmp_path / "ledger")).commit("b", rows)
+        return out
+
+    monkeypatch.setattr(ledger, "_sums", meanwhile)
+    assert ledger.compact()
+    monkeypatch.undo()
+    assert ledger.totals().first().n_tokens == 20 and ledger.committed() == {"a", "b"}
+    assert not ledger.commit("b", rows)
+    assert ledger.compact() and ledger.totals().first().n_tokens == 20 and not ledger.commit("a", rows)
+
+
+def test_cleaned_keeps_columns_of_any_name(spark, benchmark):
+    item = benchmark.where("length(text) > 100").first()
+    rows = [(1, item.text, 2, 3, 4, 5), (2, "clean words of no item", 6, 7, 8, 9), (None, None, 1, 1, 1, 1)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, m_id long, text_key long, row int, d_key int")
+    got = decontaminate.cleaned(df, benchmark)
+    assert got.columns == df.columns and sorted(r.m_id for r in got.collect()) == [1, 6]
+
+
+def test_repeats_of_rows_with_one_id(spark):
+    """Texts whose 32-bit checksums are equal, under no id or one and the same."""
+    rng = random.Random(5)
+    seen, pair = {}, None
+    passage = "".join(rng.choice(string.ascii_lowercase) for _ in range(300))
+    while pair is None:
+        t = passage + "".join(rng.choice(string.ascii_lowercase) for _ in range(8))
+        c = zlib.crc32(t.encode())
+        pair = (seen[c], t) if c in seen and seen[c] != t else None
+        seen[c] = t
+    rows = [(None, pair[0]), (None, pair[1])]
+    got = sorted(r.n_removed for r in repeats.digest(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+    assert got[0] == 0 and 300 <= got[1] < 308
 
 
 def test_token_ledger(spark, docs, tmp_path):

@@ -1,9 +1,18 @@
 """The stages of the corpus pipeline, each on its own input."""
 
+import math
+import re
+import zlib
+from collections import Counter
+
+import duckdb
+import numpy as np
+from skewjoin import _tokenizer_assets
 import pytest
+from tokenizers import Tokenizer
 
 import corpus_pipeline as pipeline
-from skewjoin.llm import decontaminate, jaccard, quality, secrets
+from skewjoin.llm import oracles, quality
 from skewjoin.llm.common import stored
 
 SF = "/root/testdata/sf0.001"
@@ -18,6 +27,12 @@ def stages(spark):
     return out
 
 
+def set_of(text):
+    """Distinct 5-word shingles, A-Z lower-cased."""
+    ws = re.findall(rb"[^\x20\x09-\x0D]+", (text or "").encode().lower())
+    return {tuple(ws[i : i + 5]) for i in range(len(ws) - 4)} if len(ws) >= 5 else {tuple(ws)} if ws else set()
+
+
 def ids(df):
     return {r.doc_id for r in df.select("doc_id").collect()}
 
@@ -27,30 +42,108 @@ def test_columns_stay(stages):
         assert df.columns == stages[0].columns
 
 
+def texts(df):
+    return {r.doc_id: r.text for r in df.collect()}
+
+
+def walked(trees, features):
+    """Probability of good quality, one node at a time."""
+    total = trees.start
+    for k in trees.roots:
+        while trees.left[k] >= 0:
+            k = trees.left[k] + int(features[trees.feature[k]] > trees.cut[k])
+        total += trees.value[k]
+    return 1 / (1 + math.exp(-total))
+
+
 def test_quality(spark, stages):
-    verdicts = quality.quality_rules(stages[0], spark.read.parquet(f"{SF}/labels.parquet")).where("kept")
-    assert ids(stages[1]) == ids(verdicts)
+    trees = quality.train(stages[0], spark.read.parquet(f"{SF}/labels.parquet"))
+    want = set()
+    for i, t in texts(stages[0]).items():
+        words = re.findall(r"[^\x20\x09-\x0D]+", t or "")
+        windows = Counter(zip(words, words[1:], words[2:]))
+        inside = {k + j for k in range(len(words) - 2) if windows[tuple(words[k : k + 3])] > 1 for j in range(3)}
+        failed = len(words) < 50 or 100 * len(inside) > 50 * len(words)
+        if not failed and walked(trees, quality.text_counts(t)[1]) >= quality.KEEP_AT:
+            want.add(i)
+    assert ids(stages[1]) == want and 0 < len(want) < stages[0].count()
 
 
 def test_near_duplicates(stages):
-    classes = jaccard.classes(stages[1]).collect()
-    assert ids(stages[2]) == {r.component_id for r in classes}
+    sets = {i: set_of(t) for i, t in texts(stages[1]).items()}
+    root = {i: i for i in sets}
+
+    def find(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    order = sorted(sets)
+    for k, i in enumerate(order):
+        for j in order[:k]:
+            if sets[i] and 100 * len(sets[i] & sets[j]) >= 75 * len(sets[i] | sets[j]):
+                a, b = find(i), find(j)
+                root[max(a, b)] = min(a, b)
+    assert ids(stages[2]) == {find(i) for i in order}
+    assert texts(stages[2]) == {i: t for i, t in texts(stages[1]).items() if find(i) == i}
 
 
-def test_decontamination(spark, stages):
-    bad = ids(decontaminate.report(stages[2], spark.read.parquet(f"{SF}/benchmark.parquet")).where("contaminated"))
-    assert ids(stages[3]) == ids(stages[2]) - bad
+def test_decontamination(stages):
+    con = duckdb.connect()
+    con.register("documents", stages[2].select("doc_id", "text").toPandas())
+    con.execute(f"create view benchmark as select * from read_parquet('{SF}/benchmark.parquet')")
+    clean = con.execute(f"select doc_id from ({oracles.decontamination()}) t where not contaminated").fetchall()
+    assert ids(stages[3]) == {i for (i,) in clean} != ids(stages[2])
 
 
 def test_secrets(stages):
-    assert ids(stages[4]) == ids(stages[3])
-    assert not any(secrets.spans_of(r.text) for r in stages[4].collect())
+    before, after = texts(stages[3]), texts(stages[4])
+    assert before.keys() == after.keys()
+    base = re.compile(r"""(?ai:(?:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?[A-Za-z0-9+/_.=-]{6,}|AKIA[A-Z0-9]{16,}|[0-9a-f]{24,}""")
+    assert any(base.search(t or "") for t in before.values())
+    assert not any(base.search(t or "") for t in after.values())
+    for i, t in before.items():  # what stays is the text between the marks, in order
+        assert re.fullmatch(".*?".join(map(re.escape, (after[i] or "").split("[secret]"))), t or "", re.DOTALL)
     assert stages[4].where("n_chars != length(text)").count() == 0
 
 
 def test_packing(stages):
-    assert ids(stages[5]) == ids(stages[4])
-    assert stages[5].groupBy("sequence_id").sum("length").where("`sum(length)` > 2048").count() == 0
+    tokenizer = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    rows = stages[5].collect()
+    by_doc, by_window = {}, {}
+    for r in rows:
+        by_doc.setdefault(r.doc_id, []).append(r)
+        by_window.setdefault(r.sequence_id, []).append(r)
+    docs = texts(stages[4])
+    assert by_doc.keys() == docs.keys()
+    for i, t in docs.items():
+        want = np.array([*tokenizer.encode(t or "", add_special_tokens=False).ids, 1], "<u4")
+        at = 0
+        for r in sorted(by_doc[i], key=lambda r: r.start):
+            assert r.start == at and r.doc_tokens == len(want) and r.ids_crc32 == zlib.crc32(want[at : at + r.length].tobytes())
+            at += r.length
+        assert at == len(want)
+    for window in by_window.values():
+        at = 0
+        for r in sorted(window, key=lambda r: r.offset):
+            assert r.offset == at
+            at += r.length
+        assert at <= 2048
+    total = sum(r.length for r in rows)
+    assert len(by_window) <= -(-total // 2048) + 1
+
+
+def test_stages_keep_columns_that_clash_and_odd_rows(spark):
+    """Names that the operators use themselves, null ids and texts, empty and repeated rows, through all stages."""
+    text = "one two three four five six seven eight nine ten " * 2 + " ".join(f"word{k}" for k in range(60))
+    rows = [(1, text, 1, 2, 3, 4, "r"), (1, text, 1, 2, 3, 4, "r"), (2, text, 1, 2, 3, 4, "r"), (None, text, 1, 2, 3, 4, "r"), (3, None, 1, 2, 3, 4, "r"), (None, None, 1, 2, 3, 4, "r"), (4, "", 1, 2, 3, 4, "r"), (2**61 + 1, text.replace("word", "other"), 1, 2, 3, 4, "r")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, kept_id long, m_id long, node long, piece long, row string")
+    for _, stage in pipeline.STAGES[:4]:
+        out = stored(stage(spark, docs, SF), "stage")
+        assert out.columns == docs.columns
+        docs = out
+    assert ids(docs) == {1, None, 2**61 + 1} and docs.where("doc_id = 1").count() == 2
+    assert {r.doc_id for r in pipeline.STAGES[4][1](spark, docs, SF).collect()} == {1, None, 2**61 + 1}
 
 
 @pytest.mark.parametrize("k", range(5))
