@@ -12,7 +12,7 @@ from skewjoin.plans.chooser import auto_join
 from skewjoin.plans.spec import FRAG, SKEY, JoinSpec, key_of
 from skewjoin.sources.fragments import allow_subset_copartition
 
-NAMES = ("auto", "shuffle", "aqe", "salted", "replicate", "replicate_ids", "semijoin", "split_inner", "split_ids", "split_replicate", "request_reply", "histogram")
+NAMES = ("auto", "shuffle", "aqe", "salted", "replicate", "replicate_ids", "semijoin", "split_hot_inner", "split_ids", "split_replicate", "request_reply", "histogram")
 
 
 def outer_join(spark: SparkSession, left: str, right: str, on: tuple[str, str], how: str = "left", strategy: str = "auto", n: int = 8, min_count: int = 100) -> DataFrame:
@@ -22,19 +22,20 @@ def outer_join(spark: SparkSession, left: str, right: str, on: tuple[str, str],
     r, s = spark.table(left), spark.table(right)
     spec = JoinSpec(on[0], on[1], how)
     pinned = FRAG in s.columns
-    fragment = None if pinned else F.pmod(F.xxhash64(*s.columns), F.lit(n)).cast("int")
+    fragment = None if pinned else split.fragment_of(s, n)
     base = s.drop(FRAG) if pinned else s
     if strategy == "auto":
         return auto_join(r, s, spec, fragment, n)
     if strategy == "request_reply":
         return request_reply.request_reply(r, s, spec, fragment, n)
-    if strategy in ("split_ids", "split_replicate", "split_inner"):
+    fragment_base = split.fragment_of(base, n)
+    if strategy in ("split_ids", "split_replicate", "split_hot_inner"):
         hot = freeze(hot_keys(base.withColumn(SKEY, key_of(on[1], False)), SKEY, min_count=min_count))
-        return split.split_outer(r, base, spec, hot, {"split_ids": "ids", "split_replicate": "replicate", "split_inner": "inner"}[strategy])
+        return split.split_outer(r, base, spec, hot, {"split_ids": "ids", "split_replicate": "replicate", "split_hot_inner": "inner"}[strategy], fragment_base, n)
     if strategy == "histogram":
-        return histogram.histogram_outer(r, base, spec, n)
+        return histogram.histogram_outer(r, base, spec, n, fragment_base)
     if strategy == "replicate_ids":
-        return replicate.replicate_outer_ids(r, base, spec, F.lit(0), 1)
+        return replicate.replicate_outer_ids(r, base, spec, fragment_base, n)
     simple = {"shuffle": shuffle.shuffle_outer, "aqe": shuffle.aqe_outer, "salted": shuffle.salted_outer, "replicate": replicate.replicate_outer, "semijoin": replicate.semijoin_outer}
     return simple[strategy](r, base, spec)
 

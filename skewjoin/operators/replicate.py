@@ -6,23 +6,36 @@ by itself. The copies of R go through the driver: R's size is checked against a
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
-import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from skewjoin.plans.spec import FRAG, RID, RKEY, SKEY, JoinSpec, null_extended, outputs, with_keys
 from skewjoin.sources.store import with_rid
 
-#: R is copied to every executor only up to this many rows.
+#: R is copied to every executor only up to this many rows, and bytes of their values.
 MOST_ROWS = 4_000_000
+MOST_BYTES = 256_000_000
+
+
+def row_bytes(df: DataFrame) -> Column:
+    """Bytes of a row's values: text and binary by their length, numbers and dates as 8, nested values as their JSON."""
+    size = F.lit(0)
+    for f in df.schema.fields:
+        kind, c = f.dataType.typeName(), F.col(f"`{f.name}`")
+        if kind in ("string", "binary"):
+            size = size + F.coalesce(F.octet_length(c), F.lit(0))
+        elif kind in ("struct", "array", "map"):
+            size = size + F.coalesce(F.octet_length(F.to_json(F.struct(c.alias("v")))), F.lit(0))
+        else:
+            size = size + F.lit(8)
+    return size
 
 
-def checked(r: DataFrame, most: int = MOST_ROWS) -> DataFrame:
+def checked(r: DataFrame, most: int = MOST_ROWS, most_bytes: int = MOST_BYTES) -> DataFrame:
     """``r`` if it may be replicated; else an error that names the strategies without a bound."""
-    if r.limit(most + 1).count() > most:
-        raise ValueError(f"R has more than {most} rows; replication is refused, use request_reply or split_outer")
+    got = r.limit(most + 1).agg(F.count("*").alias("n"), F.coalesce(F.sum(row_bytes(r)), F.lit(0)).alias("size")).first()
+    if got.n > most or got.size > most_bytes:
+        raise ValueError(f"R has more than {most} rows or {most_bytes} bytes; replication is refused, use request_reply or split_outer")
     return F.broadcast(r)
 
 
@@ -46,11 +59,23 @@ def fragment_count(sk: DataFrame, n: int | None) -> int:
     return n or max(1, int(sk.sparkSession.conf.get("spark.sql.shuffle.partitions")))
 
 
+def local_hits(rk: DataFrame, sk: DataFrame, fragment: Column) -> DataFrame:
+    """(rid, frag): R rows that a fragment has a partner for, each once; the distinct keys of a fragment meet copies of R's ids."""
+    keys = sk.where(F.col(SKEY).isNotNull()).select(fragment.alias(FRAG), SKEY).distinct()
+    return keys.join(checked(rk.where(F.col(RKEY).isNotNull()).select(RID, RKEY)), F.col(RKEY) == F.col(SKEY)).select(RID, FRAG)
+
+
 def local_misses(rk: DataFrame, sk: DataFrame, fragment: Column, n: int) -> DataFrame:
-    """(frag, rid) of every R row that a fragment has no partner for; fragments without rows miss everything."""
-    seen = sk.where(F.col(SKEY).isNotNull()).select(fragment.alias(FRAG), SKEY).distinct().join(checked(rk.select(RID, RKEY)), F.col(RKEY) == F.col(SKEY)).select(F.col(FRAG).alias("__f"), F.col(RID).alias("__id"))
-    all_ids = rk.select(RID, F.explode(F.sequence(F.lit(0), F.lit(n - 1))).alias(FRAG))
-    return all_ids.join(seen, F.col(RID).eqNullSafe(F.col("__id")) & (F.col(FRAG) == F.col("__f")), "left_anti")
+    """(rid, frag) of every R row that a fragment has no partner for; fragments without rows miss everything.
+
+    Ids and hits are brought together by id; what a fragment missed is what is left of 0..n-1 then, so the reports arise
+    where they are counted and are not moved again.
+    """
+    found = local_hits(rk, sk, fragment).groupBy(F.col(RID).alias("__id")).agg(F.collect_set(FRAG).alias("found"))
+    both = rk.select(RID).join(found.hint("merge"), F.col(RID).eqNullSafe(F.col("__id")), "left")
+    none = F.array().cast("array<int>")
+    left = F.array_except(F.sequence(F.lit(0), F.lit(n - 1)), F.coalesce(F.col("found").cast("array<int>"), none))
+    return both.select(RID, F.explode(left).alias(FRAG))
 
 
 def global_misses(reports: DataFrame, n: int) -> DataFrame:
@@ -84,39 +109,23 @@ def replicate_outer_ids(r: DataFrame, s: DataFrame, spec: JoinSpec, fragment: Co
 
 
 def reported_by_tasks(rk: DataFrame, sk: DataFrame) -> DataFrame:
-    """(rid, marker) as each task over S's physical partitions reports it: ids without a partner there, and one marker
-    row a task. The number of fragments is the number of markers of the same job, never a partition count."""
+    """(rid, hits, tasks): in how many of the tasks over S's physical partitions each R row found a partner, and how many
+    tasks reported. Both come from one scan, in which a task also reports one marker without an id; a task without rows
+    has nothing to match and is not waited for."""
+    task = F.spark_partition_id()
+    keys = sk.select(task.alias(FRAG), SKEY).distinct()
     pairs = checked(rk.where(F.col(RKEY).isNotNull()).select(RID, RKEY))
-    ids = {row[0]: row[1] for row in rk.select(RID, RKEY).collect()}  # as many as `checked` allows
-    del pairs
-    by_key: dict = {}
-    for rid, key in ids.items():
-        by_key.setdefault(key, []).append(rid)
-    shared = sk.sparkSession.sparkContext.broadcast((set(ids), by_key))
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        every, by = shared.value
-        left = set(every)
-        for batch in batches:
-            for key in set(batch.column(0).to_pylist()):
-                if key is not None and key in by:
-                    left.difference_update(by[key])
-        schema = pa.schema([(RID, pa.int64()), ("marker", pa.int32())])
-        yield pa.RecordBatch.from_arrays([pa.array([*left, None], pa.int64()), pa.array([*[0] * len(left), 1], pa.int32())], schema=schema)
-
-    return sk.select(SKEY).mapInArrow(run, f"{RID} long, marker int")
+    reports = keys.join(pairs, F.col(RKEY) == F.col(SKEY), "left").groupBy(RID).agg(F.countDistinct(FRAG).alias("hits"))
+    tasks = keys.agg(F.countDistinct(FRAG).alias("tasks"))
+    return rk.select(RID).join(reports.where(F.col(RID).isNotNull()).withColumnRenamed(RID, "__id"), F.col(RID).eqNullSafe(F.col("__id")), "left").join(F.broadcast(tasks)).select(RID, F.coalesce("hits", F.lit(0)).alias("hits"), "tasks")
 
 
 def replicate_outer_reported(r: DataFrame, s: DataFrame, spec: JoinSpec) -> DataFrame:
-    """``replicate_outer_ids`` with reports from the tasks that hold S's partitions; integer keys and ids."""
+    """``replicate_outer_ids`` with reports from the tasks that hold S's partitions, however many there are."""
     rr = with_rid(r, spec.rid)
     rk, sk = with_keys(rr, s, spec)
-    checked(rk.select(RID))
-    reports = reported_by_tasks(rk, sk)
-    counted = reports.groupBy(RID, "marker").agg(F.count("*").alias("reports"))
-    markers = counted.where("marker = 1").select(F.col("reports").alias("n"))
-    missed_ids = counted.where("marker = 0").join(F.broadcast(markers), F.col("reports") == F.col("n")).select(RID)
-    missed = rr.join(missed_ids, RID, "left_semi")
+    missed_ids = reported_by_tasks(rk, sk).where("tasks - hits = tasks").select(F.col(RID).alias("__id"))
+    missed = rr.join(missed_ids, F.col(RID).eqNullSafe(F.col("__id")), "left_semi")
     return hits(rk, sk, spec).select(*outputs(r, s, spec)).unionByName(null_extended(missed, r, s))
 
 

@@ -16,17 +16,17 @@ from pyspark.sql import functions as F
 
 from skewjoin.operators.local import HINTS
 from skewjoin.plans.spec import ASKED, FRAG, RID, RKEY, SKEY, JoinSpec, null_extended, outputs, with_keys
-from skewjoin.sources.fragments import label_of
+from skewjoin.sources.fragments import allow_subset_copartition, label_of
 from skewjoin.sources.store import frozen, with_rid
 
 REPLY_FRAG = "__reply_frag"
 
 
-def spread(r: DataFrame, key: str, n: int, hash: str = "spark") -> DataFrame:
-    """R by key over n units: by Spark's hash, or by key modulo n for integer keys, as the cost tables count."""
-    if hash == "spark":
-        return r.repartition(n, key)
-    return r.repartitionById(n, F.coalesce(F.pmod(key, F.lit(n)), F.lit(0)).cast("int"))
+def spread(rows: DataFrame, key: str, n: int, hash: str = "spark", unit: str = "__unit") -> DataFrame:
+    """Rows by key over n units, the unit's label in ``unit``: by Spark's hash, or for integer keys by key modulo n, as the
+    cost tables count. Rows without a key are in unit 0."""
+    number = F.pmod(F.xxhash64(key) if hash == "spark" else F.coalesce(F.col(key), F.lit(0)), F.lit(n))
+    return rows.withColumn(unit, label_of(number, n)).repartition(n, unit)
 
 
 def requests(sk: DataFrame, key: str = SKEY, frag: str = FRAG) -> DataFrame:
@@ -34,9 +34,23 @@ def requests(sk: DataFrame, key: str = SKEY, frag: str = FRAG) -> DataFrame:
     return sk.where(F.col(key).isNotNull()).select(F.col(key).alias(ASKED), frag).distinct()
 
 
-def probe(rk: DataFrame, asked: DataFrame) -> DataFrame:
-    """R with the fragments that asked for each row's key; one row a fragment, or one with a null fragment."""
-    return rk.join(asked, F.col(RKEY) == F.col(ASKED), "left").drop(ASKED)
+def request_bitmaps(sk: DataFrame, key: str = SKEY, frag: str = FRAG) -> DataFrame:
+    """(frag, bucket, keys): the distinct non-negative integer keys of every fragment as bitmaps of 32,768 keys each: one
+    bit a request, so dense keys cost an eighth of a byte instead of a row. Partial bitmaps are joined after the shuffle."""
+    rows = sk.where(F.col(key) >= 0).select(frag, (F.bitmap_bucket_number(F.col(key) + 1)).alias("bucket"), F.bitmap_bit_position(F.col(key) + 1).alias("bit"))
+    return rows.groupBy(frag, "bucket").agg(F.bitmap_construct_agg("bit").alias("keys"))
+
+
+def probe(rk: DataFrame, asked: DataFrame, n: int | None = None, hash: str | None = None) -> DataFrame:
+    """R with the fragments that asked for each row's key; one row a fragment, or one with a null fragment.
+
+    With ``hash`` both sides go to ``n`` named units first (see ``spread``); otherwise Spark spreads them by key.
+    """
+    cond = F.col(RKEY) == F.col(ASKED)
+    if hash:
+        rk, asked = spread(rk, RKEY, n, hash), spread(asked, ASKED, n, hash, "__asked_unit")
+        return rk.join(asked.hint("merge"), (F.col("__unit") == F.col("__asked_unit")) & cond, "left").drop(ASKED, "__unit", "__asked_unit")
+    return rk.join(asked, cond, "left").drop(ASKED)
 
 
 def misses(probed: DataFrame) -> DataFrame:
@@ -47,15 +61,25 @@ def replies(probed: DataFrame) -> DataFrame:
     return probed.where(F.col(FRAG).isNotNull())
 
 
-def spread_label(n: int, pinned: bool) -> Column:
+def labelled(frag: Column, n: int, pinned: bool) -> Column:
+    """The label under which a fragment's rows lie: a pinned table holds labels, elsewhere fragments are numbers."""
+    return frag if pinned else label_of(F.pmod(frag, F.lit(n)), n)
+
+
+def spread_label(n: int) -> Column:
     """Some fragment's label for rows that nobody asked for, even by the hash of their key."""
-    number = F.pmod(F.xxhash64(RKEY), F.lit(n))
-    return label_of(number, n) if pinned else number.cast("int")
+    return label_of(F.pmod(F.xxhash64(RKEY), F.lit(n)), n)
+
 
+def settle(routed: DataFrame, sk: DataFrame, how: str, local_join: str, residual: str | None = None, n: int = 8, pinned: bool = True) -> DataFrame:
+    """Replies meet S at the fragment: equality of (fragment, key).
 
-def settle(routed: DataFrame, sk: DataFrame, how: str, local_join: str, residual: str | None = None) -> DataFrame:
-    """Replies meet S at the fragment: equality of (fragment, key)."""
-    s = sk.withColumnRenamed(FRAG, "__s_frag")
+    S is dealt by its label alone unless it is pinned, and labels go one to one to partitions: a fragment is a task,
+    and the pieces of a hot key never fall on one another.
+    """
+    s = sk.withColumn("__s_frag", labelled(F.col(FRAG), n, pinned)).drop(FRAG) if not pinned else sk.withColumnRenamed(FRAG, "__s_frag")
+    if not pinned:
+        s = s.repartition(n, "__s_frag")
     cond = (F.col(REPLY_FRAG) == F.col("__s_frag")) & (F.col(RKEY) == F.col(SKEY))
     if residual:
         cond = cond & F.expr(residual)
@@ -63,13 +87,13 @@ def settle(routed: DataFrame, sk: DataFrame, how: str, local_join: str, residual
     return (routed.hint(hint) if hint else routed).join(s, cond, how)
 
 
-def plan(r: DataFrame, s: DataFrame, spec: JoinSpec, fragment: Column | None = None, n: int = 8) -> dict[str, DataFrame]:
-    """The named intermediates. ``fragment``: an expression over S; none if S is pinned and holds its label."""
+def plan(r: DataFrame, s: DataFrame, spec: JoinSpec, fragment: Column | None = None, n: int = 8, hash: str | None = None) -> dict[str, DataFrame]:
+    """The named intermediates. ``fragment``: a number 0..n-1 over S; none if S is pinned and holds its label."""
     rk, sk = with_keys(r, s.drop(FRAG) if fragment is not None else s.select("*"), spec) if fragment is not None else _pinned_keys(r, s, spec)
     if fragment is not None:
-        sk = sk.withColumn(FRAG, fragment.cast("int"))
+        sk = sk.withColumn(FRAG, F.coalesce(fragment.cast("int"), F.lit(0)))
     asked = requests(sk)
-    probed = probe(rk, asked)
+    probed = probe(rk, asked, n, hash)
     return {"r": rk, "s": sk, "requests": asked, "probe": probed, "misses": misses(probed), "replies": replies(probed)}
 
 
@@ -89,20 +113,23 @@ def request_reply(
     assemble: str = "fused",
     local_join: str = "hash",
     reply_salts: int = 1,
+    hash: str | None = None,
 ) -> DataFrame:
     """All kinds of join by requests and replies.
 
-    With ``fragment`` S is dealt by (fragment, key): moved once, yet a hot key is bounded by its fragments' shares.
-    Without, S is a pinned table (see ``sources.fragments``) and is not moved at all; the replies are put in its
-    buckets by an explicit repartition, without which Spark may choose to move S by key instead.
-    ``reply_salts`` splits the replies of keys that are hot in R as well over the given number of groups.
+    Without ``fragment`` S is a pinned table (see ``sources.fragments``) and is not moved at all: the method as it is meant.
+    With it, S is dealt once, evenly, by the fragment alone. Either way the replies are put where S is by an explicit
+    repartition, without which Spark may choose to move S by key instead, and the session's co-partitioning rule is set
+    so that the planner sees it. ``reply_salts`` splits the replies of keys that are hot in R as well over the given
+    number of groups; ``hash`` names the units that R is spread over (see ``probe``).
     """
+    allow_subset_copartition(s.sparkSession)
     pinned = fragment is None
     out = outputs(r, s.drop(FRAG) if pinned else s, spec)
     base_s = s.drop(FRAG) if pinned else s
     if spec.residual and spec.how in ("left", "left_semi", "left_anti"):
         return _with_residual(r, s, spec, fragment, n, local_join)
-    p = plan(r, s, spec, fragment, n)
+    p = plan(r, s, spec, fragment, n, hash)
     if spec.how == "left_anti":
         return p["misses"].select(*out)
     if spec.how == "left_semi":
@@ -111,14 +138,14 @@ def request_reply(
     if reply_salts > 1:
         return _salted(p, r, base_s, spec, n, pinned, reply_salts, local_join)
     if assemble == "union" or spec.how in ("inner", "right"):
-        routed = _routed(p["replies"].withColumn(REPLY_FRAG, F.col(FRAG)).drop(FRAG), n)
+        routed = _routed(p["replies"].withColumn(REPLY_FRAG, labelled(F.col(FRAG), n, pinned)).drop(FRAG), n)
         how = "right" if spec.how in ("right", "full") else "inner"
-        done = settle(routed, p["s"], how, local_join if how == "inner" else "merge", spec.residual).select(*out)
+        done = settle(routed, p["s"], how, local_join if how == "inner" else "merge", spec.residual, n, pinned).select(*out)
         if spec.how in ("inner", "right"):
             return done
         return done.unionByName(null_extended(p["misses"], r, base_s))
-    routed = _routed(p["probe"].withColumn(REPLY_FRAG, F.coalesce(FRAG, spread_label(n, pinned))).drop(FRAG), n)
-    return settle(routed, p["s"], "left" if spec.how == "left" else "full", local_join if spec.how == "left" else "merge", spec.residual).select(*out)
+    routed = _routed(p["probe"].withColumn(REPLY_FRAG, F.coalesce(labelled(F.col(FRAG), n, pinned), spread_label(n))).drop(FRAG), n)
+    return settle(routed, p["s"], "left" if spec.how == "left" else "full", local_join if spec.how == "left" else "merge", spec.residual, n, pinned).select(*out)
 
 
 def _routed(rows: DataFrame, n: int) -> DataFrame:
@@ -163,6 +190,7 @@ def request_reply_positional(r: DataFrame, s: DataFrame, spec: JoinSpec, fragmen
     """
     if spec.how != "left":
         raise ValueError("positional replies are for left joins")
+    allow_subset_copartition(s.sparkSession)
     p = plan(r, s, spec, fragment, n)
     unit = F.pmod(F.xxhash64(ASKED), F.lit(n)).cast("int")
     arrays = frozen(p["requests"].groupBy(FRAG, unit.alias("unit")).agg(F.array_sort(F.collect_list(ASKED)).alias("keys")), "requests")
@@ -172,7 +200,8 @@ def request_reply_positional(r: DataFrame, s: DataFrame, spec: JoinSpec, fragmen
     none = F.array().cast(values.schema["vals"].dataType)
     answers = met.groupBy(FRAG, "unit").agg(F.transform(F.array_sort(F.collect_list(F.struct("pos", F.coalesce("vals", none).alias("vals")))), lambda x: x["vals"]).alias("answers"))
     again = arrays.join(answers, [FRAG, "unit"]).select(F.col(FRAG).alias(REPLY_FRAG), F.inline(F.arrays_zip("keys", "answers"))).select(REPLY_FRAG, F.col("keys").alias(RKEY), F.explode("answers").alias("v"))
-    done = settle(again.select(REPLY_FRAG, RKEY, "v.*"), p["s"], "inner", "default").select(*outputs(r, s, spec))
+    again = _routed(again.withColumn(REPLY_FRAG, labelled(F.col(REPLY_FRAG), n, False)), n)
+    done = settle(again.select(REPLY_FRAG, RKEY, "v.*"), p["s"], "inner", "default", n=n, pinned=False).select(*outputs(r, s, spec))
     counter = p["requests"].groupBy(ASKED).agg(F.count("*").alias("times"))
     missed = p["r"].join(counter, F.col(RKEY) == F.col(ASKED), "left").where(F.coalesce("times", F.lit(0)) == 0)
     return done.unionByName(null_extended(missed, r, s))

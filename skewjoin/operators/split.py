@@ -10,10 +10,11 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from skewjoin.operators.replicate import replicate_outer, replicate_outer_ids
+from skewjoin.operators.replicate import checked, replicate_outer, replicate_outer_ids
 from skewjoin.operators.request_reply import request_reply
 from skewjoin.operators.shuffle import shuffle_outer
 from skewjoin.plans.spec import RKEY, SKEY, JoinSpec, outputs, plain, with_keys
+from skewjoin.sources.store import frozen
 
 
 def parts(r: DataFrame, s: DataFrame, spec: JoinSpec, hot: DataFrame) -> dict[str, DataFrame]:
@@ -36,12 +37,19 @@ def split_inner(r: DataFrame, s: DataFrame, spec: JoinSpec, hot: DataFrame) -> D
 
 
 def hot_inner(p: dict[str, DataFrame], inner: JoinSpec) -> DataFrame:
-    """S's hot rows with R's copies: R is the broadcast side, so it is S that streams."""
+    """S's hot rows with R's copies: R is the broadcast side, so it is S that streams. R's copies are checked first: a key
+    that is hot in S may be so in R."""
     rk, sk = with_keys(p["r_dup"], p["s_loc"], inner)
     cond = F.col(SKEY) == F.col(RKEY)
     if inner.residual:
         cond = cond & F.expr(inner.residual)
-    return sk.join(F.broadcast(rk), cond).select(*outputs(p["r_dup"], p["s_loc"], inner))
+    return sk.join(checked(rk), cond).select(*outputs(p["r_dup"], p["s_loc"], inner))
+
+
+def fragment_of(s: DataFrame, n: int) -> Column:
+    """A fragment for rows that name none: an even deal by the row's values, the same whatever task reads it."""
+    simple = [f"`{f.name}`" for f in s.schema.fields if f.dataType.typeName() != "map"]
+    return F.pmod(F.xxhash64(*simple), F.lit(n)).cast("int")
 
 
 def split_outer(r: DataFrame, s: DataFrame, spec: JoinSpec, hot: DataFrame, hot_leg: str = "ids", fragment: Column | None = None, n: int = 8) -> DataFrame:
@@ -53,10 +61,12 @@ def split_outer(r: DataFrame, s: DataFrame, spec: JoinSpec, hot: DataFrame, hot_
     """
     p = parts(r, s, spec, hot)
     cold = shuffle_outer(p["r_redis"], p["s_redis"], spec)
+    if hot_leg in ("ids", "replicate"):  # few rows of R that are needed several times
+        p["r_dup"] = frozen(p["r_dup"], "hot-r")
     if hot_leg == "replicate":
         leg = replicate_outer(p["r_dup"], p["s_loc"], spec)
     elif hot_leg == "ids":
-        leg = replicate_outer_ids(p["r_dup"], p["s_loc"], spec, F.spark_partition_id() * 0 if fragment is None else fragment, 1 if fragment is None else n)
+        leg = replicate_outer_ids(p["r_dup"], p["s_loc"], spec, fragment_of(p["s_loc"], n) if fragment is None else fragment, n)
     elif hot_leg == "inner":
         if spec.residual:
             raise ValueError("with a residual a hot row of R may be unmatched: use ids")

@@ -77,6 +77,34 @@ def load_profile(df: DataFrame) -> dict[str, float]:
     return best
 
 
+def at_workers(spark: SparkSession, n: int, run: Callable[[], object]):
+    """``run`` with as many shuffle partitions as workers, and no partitions put together, so that tasks are workers."""
+    held = {k: spark.conf.get(k) for k in ("spark.sql.shuffle.partitions", "spark.sql.adaptive.coalescePartitions.enabled")}
+    spark.conf.set("spark.sql.shuffle.partitions", n)
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")
+    try:
+        return run()
+    finally:
+        for k, v in held.items():
+            spark.conf.set(k, v)
+
+
+def scale_out(spark: SparkSession, make: Callable[[int], DataFrame], workers: tuple[int, ...] = (4, 8, 16, 32), repeats: int = 1) -> list[dict]:
+    """Seconds, shuffled bytes and records, in all and per worker, and the speed-up over the fewest workers.
+
+    ``make(n)`` gives the join over n fragments. On one machine the cores stay the same, so seconds tell of overhead and
+    balance only; volumes are those of a cluster.
+    """
+    out: list[dict] = []
+    for n in workers:
+        seconds = at_workers(spark, n, lambda n=n: timed(lambda: make(n), repeats)[0])
+        read = at_workers(spark, n, lambda n=n: shuffle_read(make(n)))
+        out.append({"workers": n, "seconds": round(seconds, 3), "bytes": read["bytes"], "bytes_per_worker": read["bytes"] // n, "records": read["records"]})
+    for row in out:
+        row["speed_up"] = round(out[0]["seconds"] / row["seconds"], 2) if row["seconds"] else None
+    return out
+
+
 def explain_exchanges(df: DataFrame) -> list[str]:
     """The exchanges of a physical plan, as planned before adaptive execution."""
     text = df._jdf.queryExecution().executedPlan().toString()

@@ -12,13 +12,15 @@ from skewjoin.plans.spec import RID
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """``spark.checkpoint.dir`` of the session; only where it is unset, a folder of our own."""
+    """``spark.checkpoint.dir`` of the session; where it is unset and everything runs in this process, a folder of our own."""
     folder = spark.conf.get("spark.checkpoint.dir", None)
     if folder:
         return folder
     now = spark.sparkContext._jsc.sc().getCheckpointDir()
     if now.isDefined():
         return now.get()
+    if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     folder = tempfile.mkdtemp(prefix="skewjoin-")
     spark.sparkContext.setCheckpointDir(folder)
     return folder

@@ -7,8 +7,9 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from skewjoin.operators.request_reply import probe, requests
-from skewjoin.plans.spec import FRAG, SKEY, JoinSpec, null_extended, outputs, with_keys
+from skewjoin.operators.request_reply import REPLY_FRAG, misses, probe, replies, requests, settle
+from skewjoin.plans.spec import FRAG, SKEY, JoinSpec, key_of, null_extended, outputs, with_keys
+from skewjoin.sources import fragments
 from skewjoin.sources.store import frozen
 
 
@@ -48,16 +49,20 @@ def dedup(df: DataFrame, keys: list[str]) -> DataFrame:
 
 
 def request_reply_batches(s: DataFrame, spec: JoinSpec, fragment: Column, n: int, write: Callable[[DataFrame, int], None]) -> Callable[[DataFrame, int], None]:
-    """A ``foreachBatch`` function: each micro-batch is R, S is a table whose requests are gathered once and kept."""
-    keyed = with_keys(s.sparkSession.range(0).select(F.lit(None).cast("long").alias("__none")), s, JoinSpec("__none", spec.right_on))[1].withColumn(FRAG, fragment.cast("int"))
-    asked = frozen(requests(keyed), "requests")
+    """A ``foreachBatch`` function: each micro-batch is R. S is pinned once and its requests are gathered once; a batch moves
+    its own rows and their replies, S never again."""
+    keyed = s.withColumn(SKEY, key_of(spec.right_on, spec.null_safe))
+    table = fragments.pin(keyed, n, fragment_by=fragment)
+    asked = frozen(requests(fragments.open_pinned(s.sparkSession, table)), "requests")
 
     def each(batch: DataFrame, number: int) -> None:
+        spark = batch.sparkSession  # a stream plans in a session of its own
+        fragments.allow_subset_copartition(spark)
         rk, _ = with_keys(batch, s, spec)
         probed = probe(rk, asked)
-        hits = probed.where(F.col(FRAG).isNotNull()).withColumnRenamed(FRAG, "__rf").repartition(n, "__rf")
-        done = hits.join(keyed, (F.col("__rf") == F.col(FRAG)) & (F.col("__r_key") == F.col(SKEY))).select(*outputs(batch, s, spec))
-        write(done.unionByName(null_extended(probed.where(F.col(FRAG).isNull()), batch, s)), number)
+        routed = replies(probed).withColumn(REPLY_FRAG, F.col(FRAG)).drop(FRAG).repartition(n, REPLY_FRAG)
+        done = settle(routed, fragments.open_pinned(spark, table), "inner", "merge").select(*outputs(batch, s, spec))
+        write(done.unionByName(null_extended(misses(probed), batch, s)), number)
 
     return each
 

@@ -11,8 +11,8 @@ from pyspark.sql import functions as F
 
 from skewjoin.functions.hotkeys import freeze, hot_keys, sketched_hot_keys
 from skewjoin.operators import histogram, local, relational, replicate, request_reply, shuffle, split
-from skewjoin.plans import chooser, costs
-from skewjoin.plans.spec import FRAG, RID, JoinSpec, with_keys
+from skewjoin.plans import chooser, costs, metrics
+from skewjoin.plans.spec import FRAG, RID, SKEY, JoinSpec, with_keys
 from skewjoin.sources import derived, fragments
 from skewjoin.sources.store import shared_dir, with_rid
 from skewjoin.sources.tables import load
@@ -90,6 +90,8 @@ def on_pair(strategy: Callable[..., DataFrame], skew: str, percent: int) -> Quer
 STRATEGIES: dict[str, Callable[..., DataFrame]] = {
     "rr": lambda r, s, spec: request_reply.request_reply(r, s, spec, frag(), N),
     "rr_union": lambda r, s, spec: request_reply.request_reply(r, s, spec, frag(), N, assemble="union"),
+    "rr_spread_hash": lambda r, s, spec: request_reply.request_reply(r, s, spec, frag(), N, hash="spark"),
+    "rr_spread_mod": lambda r, s, spec: request_reply.request_reply(r, s, spec, frag(), N, hash="mod"),
     "rr_positional": lambda r, s, spec: request_reply.request_reply_positional(r, s, spec, frag(), N),
     "rr_reply_salts": lambda r, s, spec: request_reply.request_reply(r, s, spec, frag(), N, reply_salts=4),
     "shuffle": shuffle.shuffle_outer,
@@ -113,26 +115,22 @@ STRATEGIES: dict[str, Callable[..., DataFrame]] = {
 
 
 def pinned_rr(r: DataFrame, s: DataFrame, spec: JoinSpec, n: int = N) -> DataFrame:
-    """Pins S, then joins without moving it. The setting that lets Spark see this is read when the plan is made."""
-    spark = s.sparkSession
-    fragments.allow_subset_copartition(spark)
+    """Pins S as it lies, then joins without moving it."""
     table = fragments.pin(s, n)
-    return request_reply.request_reply(r, fragments.open_pinned(spark, table), spec, None, n)
+    return request_reply.request_reply(r, fragments.open_pinned(s.sparkSession, table), spec, None, n)
 
 
 STRATEGIES["rr_pinned"] = pinned_rr
 
-for _skew in SKEW:
-    for _percent in (0, 50, 100):
-        register(f"rr_{_skew}_sel{_percent}", on_pair(STRATEGIES["rr"], _skew, _percent), pair_sql(_skew, _percent))
+#: The four methods of the experiments; request-reply also with S dealt instead of pinned.
+METHODS = ("shuffle", "split_replicate", "split_ids", "rr_pinned")
+for _name in (*METHODS, "rr"):
+    for _skew in SKEW:
+        for _percent in (0, 50, 100):
+            register(f"{_name}_{_skew}_sel{_percent}", on_pair(STRATEGIES[_name], _skew, _percent), pair_sql(_skew, _percent))
 for _name, _strategy in STRATEGIES.items():
-    if _name != "rr":
+    if _name not in (*METHODS, "rr"):
         register(f"{_name}_zipf11_sel50", on_pair(_strategy, "zipf11", 50), pair_sql("zipf11", 50))
-for _name in ("shuffle", "split_replicate", "split_ids"):
-    for _skew in ("zipf0", "zipf13"):
-        register(f"{_name}_{_skew}_sel50", on_pair(STRATEGIES[_name], _skew, 50), pair_sql(_skew, 50))
-    for _percent in (0, 100):
-        register(f"{_name}_zipf11_sel{_percent}", on_pair(STRATEGIES[_name], "zipf11", _percent), pair_sql("zipf11", _percent))
 
 
 def _kind(how: str) -> Query:
@@ -152,14 +150,16 @@ register(
     on_pair(lambda r, s, spec: split.split_inner(r, s, spec, hot_of(s)), "zipf11", 50),
     pair_sql("zipf11", 50, "JOIN"),
 )
-register("rr_tagjoin_micro", lambda spark, sf_dir: _tag_micro(spark, sf_dir), "SELECT r.*, s.* FROM (SELECT p_partkey AS a, p_partkey, p_name FROM part WHERE p_partkey < 40) r LEFT JOIN (SELECT o_custkey AS b, o_orderkey FROM orders WHERE o_orderkey < 400) s ON r.a = s.b")
 
 
-def _tag_micro(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The rejected design makes a product in every fragment: the workload is small by definition."""
-    r = load(spark, sf_dir, "part", ["p_partkey", "p_name"]).where("p_partkey < 40").select(F.col("p_partkey").alias("a"), "p_partkey", "p_name")
-    s = load(spark, sf_dir, "orders", ["o_custkey", "o_orderkey"]).where("o_orderkey < 400").select(F.col("o_custkey").alias("b"), "o_orderkey")
-    return request_reply.request_reply_tagjoin(r, s, JoinSpec("a", "b", rid=("p_partkey",)), F.pmod("o_orderkey", F.lit(4)).cast("int"), 4)
+def _tagjoin(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The rejected design makes a product in every fragment: its pair is the smallest that the tables have."""
+    r = load(spark, sf_dir, "nation", ["n_nationkey", "n_name"])
+    s = load(spark, sf_dir, "customer", ["c_nationkey", "c_custkey"])
+    return request_reply.request_reply_tagjoin(r, s, JoinSpec("n_nationkey", "c_nationkey", rid=("n_nationkey",)), F.pmod("c_custkey", F.lit(N)).cast("int"), N)
+
+
+register("rr_tagjoin_nation_customer", _tagjoin, "SELECT n_nationkey, n_name, c_nationkey, c_custkey FROM nation LEFT JOIN customer ON n_nationkey = c_nationkey")
 
 
 # ---- natural pairs
@@ -226,8 +226,6 @@ def _nulls(strategy: str, null_safe: bool = False) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         r = load(spark, sf_dir, "customer", ["c_custkey", "c_name"]).select(F.expr("case when c_custkey % 7 = 0 then null else c_custkey end").alias("a"), "c_custkey", "c_name")
         s = load(spark, sf_dir, "events", ["user_id", "event_id"]).select(F.expr("case when user_id % 7 = 0 then null else user_id end").alias("b"), "event_id", "user_id")
-        if null_safe:
-            s = s.where("event_id % 10 = 0")
         f = F.pmod("event_id", F.lit(N)).cast("int")
         spec = JoinSpec("a", "b", rid=("c_custkey",), null_safe=null_safe)
         if strategy == "rr":
@@ -248,7 +246,7 @@ _NULL_R = "(SELECT CASE WHEN c_custkey % 7 = 0 THEN NULL ELSE c_custkey END AS a
 _NULL_S = "(SELECT CASE WHEN user_id % 7 = 0 THEN NULL ELSE user_id END AS b, event_id, user_id FROM events)"
 for _strategy_name in ("rr", "ids", "split", "histogram", "shuffle", "cogroup", "salted", "semijoin", "replicate"):
     register(f"{_strategy_name}_null_keys", _nulls(_strategy_name), f"SELECT r.*, s.* FROM {_NULL_R} r LEFT JOIN {_NULL_S} s ON a = b")
-register("rr_null_safe", _nulls("rr", True), f"SELECT r.*, s.* FROM {_NULL_R} r LEFT JOIN (SELECT * FROM {_NULL_S} t WHERE event_id % 10 = 0) s ON a IS NOT DISTINCT FROM b")
+register("rr_null_safe", _nulls("rr", True), f"SELECT r.*, s.* FROM {_NULL_R} r LEFT JOIN {_NULL_S} s ON a IS NOT DISTINCT FROM b")
 
 
 def _dups(strategy: str) -> Query:
@@ -276,11 +274,11 @@ for _strategy_name in ("rr", "rr_salted", "histogram", "replicate", "ids"):
 
 def _composite(spark: SparkSession, sf_dir: str) -> DataFrame:
     s = load(spark, sf_dir, "lineitem", ["l_partkey", "l_suppkey", "l_orderkey", "l_linenumber"])
-    r = s.where("l_partkey % 2 = 0").select(F.col("l_partkey").alias("pk"), F.col("l_suppkey").alias("sk")).distinct()
+    r = s.select(F.col("l_partkey").alias("pk"), F.col("l_suppkey").alias("sk")).distinct()
     return request_reply.request_reply(r, s, JoinSpec(("pk", "sk"), ("l_partkey", "l_suppkey"), rid=("pk", "sk")), frag(), N)
 
 
-register("rr_composite", _composite, "SELECT pk, sk, l_partkey, l_suppkey, l_orderkey, l_linenumber FROM (SELECT DISTINCT l_partkey AS pk, l_suppkey AS sk FROM lineitem WHERE l_partkey % 2 = 0) r LEFT JOIN lineitem ON pk = l_partkey AND sk = l_suppkey")
+register("rr_composite", _composite, "SELECT pk, sk, l_partkey, l_suppkey, l_orderkey, l_linenumber FROM (SELECT DISTINCT l_partkey AS pk, l_suppkey AS sk FROM lineitem) r LEFT JOIN lineitem ON pk = l_partkey AND sk = l_suppkey")
 
 
 def _residual(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -296,19 +294,25 @@ register("rr_residual", _residual, "SELECT c_custkey, c_acctbal, o_custkey, o_or
 def _uniform(percent: int, strategy: str) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         s = load(spark, sf_dir, "orders", ["o_orderkey", "o_totalprice"])
-        r = s.where("o_orderkey % 16 = 0").select(derived.with_selectivity(F.col("o_orderkey"), percent).alias("a"), F.col("o_orderkey").alias("own"))
+        r = s.select(derived.with_selectivity(F.col("o_orderkey"), percent).alias("a"), F.col("o_orderkey").alias("own"))
         spec = JoinSpec("a", "o_orderkey", rid=("own",))
-        return request_reply.request_reply(r, s, spec, F.pmod("o_orderkey", F.lit(N)).cast("int"), N) if strategy == "rr" else shuffle.shuffle_outer(r, s, spec)
+        f = F.pmod("o_orderkey", F.lit(N)).cast("int")
+        if strategy == "rr":
+            return request_reply.request_reply(r, s, spec, f, N)
+        if strategy.startswith("split"):  # no key occurs twice, so none is hot
+            hot = freeze(hot_keys(s, "o_orderkey", min_count=1, mode="modular", row_number=F.col("o_orderkey")))
+            return split.split_outer(r, s, spec, hot, strategy.removeprefix("split_"), f, N)
+        return STRATEGIES[strategy](r, s, spec)
 
     return run
 
 
 for _percent in (0, 50, 100):
-    for _strategy_name in ("rr", "shuffle"):
+    for _strategy_name in ("rr", *METHODS):
         register(
             f"{_strategy_name}_distinct_sel{_percent}",
             _uniform(_percent, _strategy_name),
-            f"SELECT a, own, o_orderkey, o_totalprice FROM (SELECT CASE WHEN (o_orderkey * 37 + 11) % 100 < {_percent} THEN o_orderkey ELSE -(o_orderkey + 1) END AS a, o_orderkey AS own FROM orders WHERE o_orderkey % 16 = 0) r LEFT JOIN (SELECT o_orderkey, o_totalprice FROM orders) s ON a = o_orderkey",
+            f"SELECT a, own, o_orderkey, o_totalprice FROM (SELECT CASE WHEN (o_orderkey * 37 + 11) % 100 < {_percent} THEN o_orderkey ELSE -(o_orderkey + 1) END AS a, o_orderkey AS own FROM orders) r LEFT JOIN (SELECT o_orderkey, o_totalprice FROM orders) s ON a = o_orderkey",
         )
 
 
@@ -446,6 +450,32 @@ for _n in (4, 8, 16, 32):
         _cost(lambda r, s, n: costs.imbalance(costs.load_per_unit(r, s, "a", "b", n, frag(n))), "zipf11", 50, _n),
         f"SELECT stage, max(n_rows) AS most, CAST(sum(n_rows) AS BIGINT) AS total, CAST((max(n_rows) * count(*) * 100) // sum(n_rows) AS BIGINT) AS percent FROM ({load_sql('zipf11', 50, _n)}) l GROUP BY stage",
     )
+
+
+def scaled(name: str, skew: str = "zipf11", percent: int = 50) -> Callable[[SparkSession, str, int], DataFrame]:
+    """A method at any number of fragments: (spark, sf_dir, n) to its join."""
+
+    def run(spark: SparkSession, sf_dir: str, n: int) -> DataFrame:
+        r, s = zipf_pair(spark, sf_dir, skew, percent)
+        made = {
+            "shuffle": lambda: shuffle.shuffle_outer(r, s, PAIR),
+            "split_replicate": lambda: split.split_outer(r, s, PAIR, hot_of(s), "replicate"),
+            "split_ids": lambda: split.split_outer(r, s, PAIR, hot_of(s), "ids", frag(n), n),
+            "rr_pinned": lambda: pinned_rr(r, s.repartition(n), PAIR, n),
+            "rr": lambda: request_reply.request_reply(r, s, PAIR, frag(n), n),
+        }
+        return made[name]()
+
+    return run
+
+
+def _volume_by_workers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(method, workers, records, per_worker): shuffle records read at 4, 8, 16 and 32 fragments, measured."""
+    rows = [(name, n, x["records"], x["records"] / n) for name in METHODS for n in (4, 8, 16, 32) for x in [metrics.at_workers(spark, n, lambda n=n, name=name: metrics.shuffle_read(scaled(name)(spark, sf_dir, n)))]]
+    return spark.createDataFrame(rows, "method string, workers int, records long, per_worker double")
+
+
+register("volume_by_workers_zipf11", _volume_by_workers)
 register(
     "request_statistics_zipf11",
     _cost(lambda r, s, n: costs.request_stats(r, s, "a", "b", frag(n)), "zipf11", 50),
@@ -573,6 +603,7 @@ def _event_windows(e: DataFrame) -> DataFrame:
         F.first("event_id").over(line).alias("first_id"),
         F.nth_value("event_id", 2).over(line.rowsBetween(W.unboundedPreceding, W.unboundedFollowing)).alias("second_id"),
         F.count("*").over(line.rowsBetween(-2, 0)).alias("last_three"),
+        F.count("*").over(W.partitionBy("user_id").orderBy(F.expr("unix_micros(cast(ts as timestamp)) div 1000000")).rangeBetween(-86_400, 0)).alias("last_day"),
     )
 
 
@@ -582,7 +613,8 @@ register(
     """SELECT event_id, CAST(row_number() OVER l AS INTEGER) AS nth, CAST(rank() OVER (PARTITION BY user_id ORDER BY event_type) AS INTEGER) AS type_rank,
     CAST(dense_rank() OVER (PARTITION BY user_id ORDER BY event_type) AS INTEGER) AS type_dense, CAST(ntile(4) OVER l AS INTEGER) AS quarter, lag(event_id) OVER l AS before, lead(event_id) OVER l AS after,
     first_value(event_id) OVER l AS first_id, nth_value(event_id, 2) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS second_id,
-    count(*) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS last_three FROM events WINDOW l AS (PARTITION BY user_id ORDER BY ts, event_id)""",
+    count(*) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS last_three,
+    count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) // 1000000 RANGE BETWEEN 86400 PRECEDING AND CURRENT ROW) AS last_day FROM events WINDOW l AS (PARTITION BY user_id ORDER BY ts, event_id)""",
 )
 register(
     "json_and_dates",
@@ -604,6 +636,7 @@ _SETS = {
     "intersect": (lambda a, b: a.intersect(b), "INTERSECT"),
     "except": (lambda a, b: a.subtract(b), "EXCEPT"),
     "except_all": (lambda a, b: a.exceptAll(b), "EXCEPT ALL"),
+    "intersect_all": (lambda a, b: a.intersectAll(b), "INTERSECT ALL"),
 }
 for _name, (_op, _word) in _SETS.items():
     register(
@@ -623,6 +656,60 @@ register(
 )
 
 
+register(
+    "dates_and_intervals",
+    _table(
+        "orders",
+        ["o_orderkey", "o_orderdate"],
+        lambda o: o.select("o_orderkey", F.date_diff(F.lit("1999-01-01").cast("date"), F.col("o_orderdate").cast("date")).cast("long").alias("days"), F.date_format(F.add_months(F.col("o_orderdate").cast("date"), 2), "yyyy-MM-dd").alias("later"), F.date_format((F.col("o_orderdate").cast("date") + F.make_interval(days=F.lit(10))).cast("date"), "yyyy-MM-dd").alias("soon")),
+    ),
+    "SELECT o_orderkey, CAST(DATE '1999-01-01' - CAST(o_orderdate AS DATE) AS BIGINT) AS days, strftime(CAST(o_orderdate AS DATE) + INTERVAL 2 MONTH, '%Y-%m-%d') AS later, strftime(CAST(o_orderdate AS DATE) + INTERVAL 10 DAY, '%Y-%m-%d') AS soon FROM orders",
+)
+register(
+    "maps_json_and_patterns",
+    _table(
+        "part",
+        ["p_partkey", "p_brand", "p_size"],
+        lambda p: p.withColumn("m", F.map_from_arrays(F.array(F.lit("brand"), F.lit("size")), F.array("p_brand", F.col("p_size").cast("string"))))
+        .withColumn("j", F.to_json("m"))
+        .select("p_partkey", F.element_at("m", "size").cast("bigint").alias("size"), F.from_json("j", "brand string, size string")["brand"].alias("brand"), F.size(F.map_keys("m")).cast("bigint").alias("entries"), F.regexp_extract("p_brand", "[0-9]+", 0).alias("digits"), F.regexp_replace("p_brand", "[^0-9]+", "#").alias("masked")),
+    ),
+    "SELECT p_partkey, CAST(p_size AS BIGINT) AS size, p_brand AS brand, CAST(2 AS BIGINT) AS entries, regexp_extract(p_brand, '[0-9]+') AS digits, regexp_replace(p_brand, '[^0-9]+', '#', 'g') AS masked FROM part",
+)
+register(
+    "spread_of_quantities",
+    _table("lineitem", ["l_returnflag", "l_quantity"], lambda x: x.groupBy("l_returnflag").agg(F.percentile("l_quantity", F.lit(0.5)).alias("median"), F.round(F.stddev_samp("l_quantity"), 6).alias("spread"), F.min("l_quantity").alias("least"), F.max("l_quantity").alias("most"), F.round(F.avg("l_quantity"), 6).alias("mean"))),
+    "SELECT l_returnflag, CAST(quantile_cont(l_quantity, 0.5) AS DOUBLE) AS median, round(stddev_samp(l_quantity), 6) AS spread, min(l_quantity) AS least, max(l_quantity) AS most, round(avg(l_quantity), 6) AS mean FROM lineitem GROUP BY l_returnflag",
+)
+
+
+def _sketches(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Per skew, what sketches of fixed size say against exact counts: distinct keys, and rows of the most frequent key
+    by a count-min sketch. ``true`` if each is within its promised error."""
+    out = None
+    for name in SKEW:
+        _, s = zipf_pair(spark, sf_dir, name, 50)
+        exact = costs.skew_stats(s, "b")
+        top = costs.top_keys(s, "b", 1).select("key", "n")
+        about = s.agg(F.approx_count_distinct("b", 0.02).alias("about"), F.count_min_sketch("b", F.lit(0.001), F.lit(0.99), F.lit(42)).alias("sketch"))
+        estimate = about.join(top).join(exact)
+        row = estimate.select(F.lit(name).alias("skew"), (F.abs(F.col("about") - F.col("n_keys")) <= 0.1 * F.col("n_keys")).alias("distinct_near"), (F.octet_length("sketch") < 1_000_000).alias("sketch_small"), "n_keys", F.col("n").alias("top"))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+register("sketches_by_skew", _sketches, " UNION ALL ".join(f"SELECT '{k}' AS skew, true AS distinct_near, true AS sketch_small, n_keys, top1 AS top FROM ({stats_sql(k)}) t" for k in SKEW))
+
+
+def _request_bitmaps(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The requests of every fragment as a bitmap of its distinct keys: (frag, n_keys), counted from the bitmaps."""
+    _, s = zipf_pair(spark, sf_dir, "zipf11", 50)
+    return request_reply.request_bitmaps(s.select(F.col("b").alias(SKEY), frag().alias(FRAG))).groupBy(F.col(FRAG).alias("frag")).agg(F.sum(F.bitmap_count("keys")).alias("n_keys"))
+
+
+register("request_bitmaps_zipf11", _request_bitmaps, f"SELECT {frag_sql()} AS frag, count(DISTINCT b) AS n_keys FROM {zipf_sql('zipf11')} z GROUP BY 1")
+
+
 def _streamed(kind: str) -> Query:
     """Events as a stream of two files, joined or counted batch by batch; the batches' results are read back."""
 
@@ -635,6 +722,10 @@ def _streamed(kind: str) -> Query:
         if kind == "request_reply":
             orders = load(spark, sf_dir, "orders", ["o_custkey", "o_orderkey"])
             each = streams.request_reply_batches(orders, JoinSpec("user_id", "o_custkey", rid=("event_id",)), F.pmod("o_orderkey", F.lit(N)).cast("int"), N, lambda df, n: df.select("event_id", "user_id", "o_orderkey").write.mode("overwrite").parquet(f"{root}/out/batch={n}"))
+        elif kind == "windows":
+            return _drained(streams.window_counts(streams.watermarked(stream, "ts", "100000 days"), "ts", ["event_type"], "tumbling", "1 hour"), "complete", root)
+        elif kind == "dedup":
+            return _drained(streams.dedup(streams.watermarked(stream, "ts", "100000 days").select("event_id", "ts"), ["event_id"]).select("event_id"), "append", root)
         else:
             customers = load(spark, sf_dir, "customer", ["c_custkey", "c_name"])
             joined = streams.enrich(stream, customers, JoinSpec("user_id", "c_custkey")).select("event_id", "user_id", "c_name")
@@ -646,7 +737,20 @@ def _streamed(kind: str) -> Query:
     return run
 
 
+def _drained(stream: DataFrame, mode: str, root: str) -> DataFrame:
+    """All that a stream gives until its input is used up; in complete mode the last state of it."""
+    spark = stream.sparkSession
+    each = lambda df, n: df.write.mode("overwrite").parquet(f"{root}/out/batch={n:04d}")
+    stream.writeStream.outputMode(mode).foreachBatch(each).option("checkpointLocation", f"{root}/log").trigger(availableNow=True).start().awaitTermination()
+    out = spark.read.option("basePath", f"{root}/out").parquet(f"{root}/out")
+    if mode == "complete":
+        out = out.join(F.broadcast(out.agg(F.max("batch").alias("batch"))), "batch", "left_semi")
+    return out.drop("batch")
+
+
 register("stream_request_reply", _streamed("request_reply"), "SELECT event_id, user_id, o_orderkey FROM events LEFT JOIN orders ON user_id = o_custkey")
+register("stream_windows", _streamed("windows"), 'SELECT time_bucket(INTERVAL 1 HOUR, ts) AS start, time_bucket(INTERVAL 1 HOUR, ts) + INTERVAL 1 HOUR AS "end", event_type, count(*) AS n_rows FROM events GROUP BY ALL')
+register("stream_dedup", _streamed("dedup"), "SELECT DISTINCT event_id FROM events")
 register("stream_enrich", _streamed("enrich"), "SELECT event_id, user_id, c_name FROM events LEFT JOIN customer ON user_id = c_custkey")
 
 

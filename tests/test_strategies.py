@@ -45,6 +45,8 @@ ALL = {
     "split_inner": lambda r, s, p: split.split_outer(r, s, p, hot_few(s), "inner"),
     "split_rr": lambda r, s, p: split.split_request_reply(r, s, p, hot_few(s), fragment(), 3),
     "rr": lambda r, s, p: request_reply.request_reply(r, s, p, fragment(), 3),
+    "rr_spread_hash": lambda r, s, p: request_reply.request_reply(r, s, p, fragment(), 3, hash="spark"),
+    "rr_spread_mod": lambda r, s, p: request_reply.request_reply(r, s, p, fragment(), 3, hash="mod"),
     "rr_union": lambda r, s, p: request_reply.request_reply(r, s, p, fragment(), 3, assemble="union"),
     "rr_salts": lambda r, s, p: request_reply.request_reply(r, s, p, fragment(), 3, reply_salts=2),
     "rr_positional": lambda r, s, p: request_reply.request_reply_positional(r, s, p, fragment(), 3),
@@ -122,6 +124,14 @@ def test_names_on_both_sides_are_refused(spark):
 def test_replication_is_refused_beyond_its_bound(spark):
     with pytest.raises(ValueError):
         replicate.checked(spark.range(11), most=10)
+    wide = spark.range(4).select(F.repeat(F.lit("x"), 1000).alias("t"), F.array(F.lit(1)).alias("a"), "id")
+    assert replicate.checked(wide, most_bytes=5000).count() == 4
+    with pytest.raises(ValueError):
+        replicate.checked(wide, most_bytes=4000)
+    a, b = frames(spark, [(1, k, "x") for k in range(30)], [(1, k, "y") for k in range(30)])
+    with pytest.MonkeyPatch.context() as patch, pytest.raises(ValueError):
+        patch.setattr(replicate.checked, "__defaults__", (10, 10**9))
+        split.split_outer(a, b, SPEC, hot_few(b), "inner")
 
 
 def test_requests_are_asked_once(spark):
@@ -200,6 +210,65 @@ def test_request_reply_balances_what_a_shuffle_does_not(spark):
     assert got["shuffle"] > 190 and got["probe"] < 110 and got["replies"] < 105
 
 
+@pytest.fixture
+def no_broadcast(spark):
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    yield
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+
+
+def test_executed_balance_and_bytes(spark, no_broadcast):
+    """What was run, not what was counted: fragments are tasks of one size, and a pinned S makes the least traffic."""
+    sf = "/root/testdata/sf0.01"
+    r, s = workloads.zipf_pair(spark, sf, "zipf11", 50)
+    table = fragments.pin(s.repartition(8), 8)
+    pinned = lambda: request_reply.request_reply(r, spark.table(table), workloads.PAIR, None, 8)
+    dealt = lambda: workloads.queries()["rr_zipf11_sel50"](spark, sf)
+    assert metrics.load_profile(dealt())["ratio"] <= 1.2
+    assert metrics.at_workers(spark, 8, lambda: metrics.load_profile(pinned())["ratio"]) <= 1.2
+    shuffled = metrics.at_workers(spark, 8, lambda: metrics.load_profile(workloads.queries()["shuffle_zipf11_sel50"](spark, sf))["ratio"])
+    assert shuffled > 1.5
+    least, ids = metrics.shuffle_read(pinned())["bytes"], metrics.shuffle_read(workloads.queries()["split_ids_zipf11_sel50"](spark, sf))["bytes"]
+    assert least < ids
+    fragments.unpin(spark, table)
+
+
+def test_histogram_never_exchanges_s_by_key(spark, no_broadcast):
+    r, s = workloads.zipf_pair(spark, "/root/testdata/sf0.001", "zipf11", 50)
+    for most in (10**6, 0):
+        df = histogram.histogram_outer(r, s, workloads.PAIR, 8, workloads.frag(), most)
+        for line in metrics.explain_exchanges(df):
+            assert "hashpartitioning(__s_key" not in line and "hashpartitioning(b#" not in line, line
+        assert rows(df) == rows(plain(r, s, workloads.PAIR))
+
+
+def test_partitioner_cases(spark, no_broadcast):
+    """Neither side, one, or both partitioned by the key already: two exchanges, one, none."""
+    r = tables.load(spark, "/root/testdata/sf0.001", "orders", ["o_orderkey", "o_custkey"])
+    s = tables.load(spark, "/root/testdata/sf0.001", "lineitem", ["l_orderkey", "l_linenumber"])
+    r.write.mode("overwrite").bucketBy(4, "o_orderkey").saveAsTable("bucketed_r")
+    s.write.mode("overwrite").bucketBy(4, "l_orderkey").saveAsTable("bucketed_s")
+    spec = JoinSpec("o_orderkey", "l_orderkey")
+    pairs = ((r, s), (r, spark.table("bucketed_s")), (spark.table("bucketed_r"), spark.table("bucketed_s")))
+    assert [len(metrics.explain_exchanges(shuffle.shuffle_outer(*p, spec))) for p in pairs] == [2, 1, 0]
+    for t in ("bucketed_r", "bucketed_s"):
+        spark.sql(f"drop table {t}")
+
+
+def test_id_reports_are_not_multiplied_by_fragments(spark, no_broadcast):
+    r, s = workloads.zipf_pair(spark, "/root/testdata/sf0.01", "zipf11", 50)
+    few = metrics.shuffle_read(replicate.replicate_outer_ids(r, s, workloads.PAIR, workloads.frag(4), 4))["records"]
+    many = metrics.shuffle_read(replicate.replicate_outer_ids(r, s, workloads.PAIR, workloads.frag(64), 64))["records"]
+    assert many - few < 64 * r.count() / 2
+
+
+def test_scale_out(spark):
+    got = metrics.scale_out(spark, lambda n: workloads.scaled("rr")(spark, "/root/testdata/sf0.001", n), (2, 4))
+    assert [x["workers"] for x in got] == [2, 4] and got[0]["speed_up"] == 1.0 and got[1]["bytes_per_worker"] < got[0]["bytes_per_worker"]
+    assert spark.conf.get("spark.sql.shuffle.partitions") == "4"
+
+
 def test_zipf_table_matches_the_reported_sets():
     for s, keys, top1, top10 in ((1.0, 50_241_454, 5, 14), (1.1, 21_281_889, 11, 29), (1.2, 8_089_031, 18, 45), (1.3, 3_090_359, 25, 58)):
         n, shares = derived.theoretical_counts(2**30, s)
