@@ -330,6 +330,45 @@ def test_licenses(spark, docs):
     assert licenses.digest(docs).count() == len(corpus()) and licenses.digest(docs.where("false")).count() == 0
 
 
+def brute_license(text):
+    """n_words, places and labels from the words themselves, each template compared with each place."""
+    ws = re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", re.sub("[A-Z]", lambda m: m[0].lower(), text or ""))
+    phrases = {"gnu general public license": "gpl", "apache license": "apache", "cc by": "cc-by", "mit license": "mit"}
+    places = sorted((i, label) for p, label in phrases.items() for i in range(len(ws)) if ws[i : i + len(p.split())] == p.split())
+    labels = {x for _, x in places}
+    for label, template in licenses.TEMPLATES:
+        tw = re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", template.lower())
+        hits = [(p, t - p) for p in range(len(ws) - 3) for t in range(len(tw) - 3) if ws[p : p + 4] == tw[t : t + 4]]
+        spans = []  # [last diagonal, last place, template words met]
+        for p, diag in sorted(hits):
+            mine = next((s for s in spans if abs(s[0] - diag) <= licenses.NEAR and p - s[1] <= len(tw)), None)
+            if mine is None:
+                spans.append(mine := [diag, p, set()])
+            mine[0], mine[1] = diag, p
+            mine[2].update(range(p + diag, p + diag + 4))
+        labels |= {label for s in spans if len(s[2]) >= licenses.COVER * len(tw)}
+    return len(ws), len(places), places[0][0] if places else None, places[-1][0] if places else None, ",".join(sorted({x for _, x in places})), ",".join(sorted(labels))
+
+
+def test_licenses_equal_brute_force(spark):
+    rng = random.Random(12)
+    rows = [(1, None), (2, ""), (3, "É cc  BY, ﬁn apache\u00a0license")]
+    for k in range(120):
+        words = prose(rng, rng.randint(0, 40)).split()
+        for _ in range(rng.randint(0, 3)):
+            notice = rng.choice(licenses.TEMPLATES)[1].split()
+            for _ in range(rng.randint(0, 4)):
+                at = rng.randrange(len(notice))
+                notice[at : at + rng.randint(0, 1)] = [rng.choice(WORDS)] * rng.randint(0, 1)
+            at = rng.randint(0, len(words))
+            words[at:at] = notice
+        rows.append((10 + k, rng.choice([" ", "\n", ", "]).join(words)))
+    got = {r.doc_id: r for r in licenses.digest(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    want = {i: brute_license(t) for i, t in rows}
+    assert {i: (r.n_words, r.n_base, r.first_word, r.last_word, r.base_labels, r.labels) for i, r in got.items()} == want
+    assert len({w[5] for w in want.values()}) > 10 and all((r.score > 0) == bool(r.labels) and r.score <= 1 for r in got.values())
+
+
 def test_license_spans_merge_diagonals():
     hits = [(0, p) for p in range(5)] + [(1, p) for p in range(6, 12)]
     assert len(licenses.merged_spans(hits, 20)) == 1
@@ -407,6 +446,75 @@ def test_html_differencing_of_copies_and_large_templates(spark):
     assert got[4] == "\n".join([*long, "edited"]) and got[5] == "\n".join([*long, "edited again"])
 
 
+def brute_shared(a, b):
+    """Lines of ``a`` on a longest common subsequence with ``b``, by the full table; equal starts and ends go first."""
+    start = 0
+    while start < min(len(a), len(b)) and a[start] == b[start]:
+        start += 1
+    end = 0
+    while end < min(len(a), len(b)) - start and a[-1 - end] == b[-1 - end]:
+        end += 1
+    x, y = a[start : len(a) - end], b[start : len(b) - end]
+    best = [[0] * (len(y) + 1) for _ in range(len(x) + 1)]
+    for i in range(len(x) - 1, -1, -1):
+        for j in range(len(y) - 1, -1, -1):
+            best[i][j] = best[i + 1][j + 1] + 1 if x[i] == y[j] else max(best[i + 1][j], best[i][j + 1])
+    return start + end + best[0][0]
+
+
+def test_html_equals_brute_force(spark):
+    """Partners from all pairs of the host's different pages, in plain Python; the lines that go are as many as the full
+    table says, and lie on a common subsequence."""
+    pages = spark.read.parquet("/root/testdata/sf0.001/pages.parquet").select("page_id", "url", "html")
+    rng = random.Random(2)
+    extra = [(900 + k, f"http://x.example/{'ab'[k % 2]}/{k}", "".join(f"<div>{rng.choice(['menu', 'login', 'about'])} {rng.randint(0, 1)}</div>" for _ in range(4)) + f"<p>own {k}</p><div>foot</div>") for k in range(9)]
+    extra += [(950, None, "<p>a</p>"), (951, "http://x.example/a/0", extra[0][2]), (None, "http://y.example/", None), (952, "::", "<main>t</main>")]
+    df = pages.unionByName(spark.createDataFrame(extra, pages.schema))
+    rows = [(r.page_id, r.url, *html.lines_of(r.html, chrome=True)) for r in df.collect()]
+    groups = {}
+    for i, u, lines, _ in rows:
+        host, path = html.place_of(u)
+        key, row = (host, tuple(lines)), (path, html.row_id(i, u, html.line_hashes(lines)))
+        groups[key] = min(groups.get(key, row), row)
+    by_host = {}
+    for (host, lines), (path, row) in groups.items():
+        by_host.setdefault(host, []).append((path, row, list(lines)))
+    common = lambda p, q: next((k for k in range(min(len(p), len(q))) if p[k] != q[k]), min(len(p), len(q)))
+    want = {}
+    for i, u, lines, homes in rows:
+        host, _ = html.place_of(u)
+        line = sorted(by_host[host])
+        at = next(k for k, x in enumerate(line) if x[2] == lines)
+        near = [k for k in (at - 1, at + 1) if 0 <= k < len(line)]
+        near.sort(key=lambda k: (-common(line[at][0], line[k][0]), k))
+        partner = line[near[0]][2] if near else None
+        other = line[near[1]][2] if len(near) > 1 else None
+        if near and other is None:
+            beyond = [k for k in (near[0] - 1, near[0] + 1) if 0 <= k < len(line) and k != at]
+            other = line[beyond[0]][2] if beyond else None
+        named = html.line_hashes
+        if partner:
+            shared = html.shared_lines(lines, partner)
+            assert sum(shared) == brute_shared(lines, partner)
+            it = iter(partner)
+            assert all(x in it for x, s in zip(lines, shared) if s)
+        want[i, u] = "\n".join(html.own_lines(lines, homes, named(partner) if partner else None, named(other) if other else None))
+    got = {(r.page_id, r.url): r.text for r in html.extract(df).collect()}
+    assert got == want and all(r.n_chars == len(r.text) for r in html.extract(df).collect())
+
+
+def test_html_takes_time_in_proportion():
+    import time
+
+    for text in ("<a ", '<a "', "<!", "<div>", "<p><b>", "<!--", "<li><div><b>", "</q><i>"):
+        took = []
+        for n in (2_000, 20_000):
+            began = time.perf_counter()
+            html.lines_of(text * n, chrome=True)
+            took.append(time.perf_counter() - began)
+        assert took[1] < 60 * took[0] + 0.5, text
+
+
 @pytest.fixture(scope="module")
 def benchmark(spark):
     rng = random.Random(11)
@@ -702,6 +810,42 @@ def test_token_ledger(spark, docs, tmp_path):
         token_counts.signed(None, None)
 
 
+def test_token_counts_equal_brute_force(spark):
+    from tokenizers import Tokenizer
+
+    from skewjoin.llm import queries
+
+    tokenizer = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    want = {}
+    for r in spark.read.parquet("/root/testdata/sf0.001/documents.parquet").collect():
+        n = len(tokenizer.encode(r.text or "", add_special_tokens=False).ids)
+        v = "byte_bpe_50k-1"
+        for key in {(r.source, r.lang, v, 3), (r.source, r.lang, None, 2), (r.source, None, None, 1), (None, None, None, 0)}:
+            have = want.get(key, (0, 0, 0))
+            want[key] = tuple(a + b for a, b in zip(have, (1, n, len((r.text or "").encode()))))
+    got = {(r.source, r.lang, r.tokenizer_version, r.level): (r.n_docs, r.n_tokens, r.n_bytes) for r in queries.op8_token_counts(spark, "/root/testdata/sf0.001").collect()}
+    assert got == want
+
+
+def test_secret_control_over_documents():
+    """Many ordinary tokens raise the bar for all; a few secrets among them are found, and hardly anything else."""
+    rng = random.Random(10)
+    key = lambda n: "".join(rng.choice(string.ascii_letters + string.digits + "+/") for _ in range(n - 2)) + "a7"
+    ordinary = lambda: rng.choice(["", "_", "-"]).join(rng.choice(WORDS) + rng.choice(["", "", "7", "2024"]) for _ in range(8)) + "x1"
+    texts = [ordinary() for _ in range(4000)]
+    secret = [key(64) for _ in range(60)]
+    bins = {}
+    for t in texts + secret:
+        for b, (k, n) in secrets.binned(secrets.weighed(secrets.found_in(t))).items():
+            bins[b] = tuple(p + q for p, q in zip(bins.get(b, (0, 0)), (k, n)))
+    cut = secrets.step_up(bins)
+    assert sum(bool(secrets.spans_of(t, cut)) for t in secret) >= 50
+    assert sum(bool(secrets.spans_of(t, cut)) for t in texts) <= 5
+    assert secrets.step_up({}) == 0.0
+    many = [(s, s + 3) for s in range(0, 120_000, 4)]
+    assert secrets.apart(many, [(s + 2, s + 3) for s, _ in many[::2]]) == many[1::2]
+
+
 def test_operators_do_not_reach_into_the_library():
     import pathlib
 
