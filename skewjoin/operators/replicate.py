@@ -65,22 +65,25 @@ def local_hits(rk: DataFrame, sk: DataFrame, fragment: Column) -> DataFrame:
     return keys.join(checked(rk.where(F.col(RKEY).isNotNull()).select(RID, RKEY)), F.col(RKEY) == F.col(SKEY)).select(RID, FRAG)
 
 
+def with_finders(rk: DataFrame, sk: DataFrame, fragment: Column) -> DataFrame:
+    """R with ``found``: the fragments that have a partner for the row. Only hits travel, not what n fragments miss."""
+    found = local_hits(rk, sk, fragment).groupBy(F.col(RID).alias("__id")).agg(F.collect_set(FRAG).cast("array<int>").alias("found"))
+    both = rk.join(found, F.col(RID).eqNullSafe(F.col("__id")), "left").drop("__id")
+    return both.withColumn("found", F.coalesce("found", F.array().cast("array<int>")))
+
+
 def local_misses(rk: DataFrame, sk: DataFrame, fragment: Column, n: int) -> DataFrame:
     """(rid, frag) of every R row that a fragment has no partner for; fragments without rows miss everything.
 
-    Ids and hits are brought together by id; what a fragment missed is what is left of 0..n-1 then, so the reports arise
-    where they are counted and are not moved again.
+    What the fragments missed is what is left of 0..n-1: the reports arise where ids and hits meet.
     """
-    found = local_hits(rk, sk, fragment).groupBy(F.col(RID).alias("__id")).agg(F.collect_set(FRAG).alias("found"))
-    both = rk.select(RID).join(found.hint("merge"), F.col(RID).eqNullSafe(F.col("__id")), "left")
-    none = F.array().cast("array<int>")
-    left = F.array_except(F.sequence(F.lit(0), F.lit(n - 1)), F.coalesce(F.col("found").cast("array<int>"), none))
-    return both.select(RID, F.explode(left).alias(FRAG))
+    left = F.array_except(F.sequence(F.lit(0), F.lit(n - 1)), F.col("found"))
+    return with_finders(rk.select(RID, RKEY), sk, fragment).select(RID, F.explode(left).alias(FRAG))
 
 
-def global_misses(reports: DataFrame, n: int) -> DataFrame:
-    """Ids reported by all ``n`` fragments."""
-    return reports.groupBy(RID).agg(F.count("*").alias("reports")).where(F.col("reports") == n).select(RID)
+def global_misses(rk: DataFrame, sk: DataFrame, fragment: Column, n: int) -> DataFrame:
+    """R rows that all ``n`` fragments report; their reports are counted, not made."""
+    return with_finders(rk, sk, fragment).where(F.lit(n) - F.size("found") == n).drop("found")
 
 
 def replicate_outer_rows(r: DataFrame, s: DataFrame, spec: JoinSpec, fragment: Column, n: int) -> DataFrame:
@@ -104,7 +107,7 @@ def replicate_outer_ids(r: DataFrame, s: DataFrame, spec: JoinSpec, fragment: Co
     if report == "hits":
         missed = rr.join(t.select(RID).distinct(), RID, "left_anti")
     else:
-        missed = rr.join(global_misses(local_misses(rk, sk, fragment, n), n), RID, "left_semi")
+        missed = global_misses(rk, sk, fragment, n)
     return rows.unionByName(null_extended(missed, r, s))
 
 

@@ -284,6 +284,19 @@ def test_chooser():
     assert chooser.choose(m | {"n_r": 1000}, 8, False) == "replicate_ids"
 
 
+def test_sampled_and_sketched_hot_keys_are_near_the_truth(spark):
+    """A key's sampled count lies within six deviations of a tenth of its rows; a sketch finds the keys that stand out."""
+    sf = "/root/testdata/sf0.01"
+    _, s = workloads.zipf_pair(spark, sf, "zipf12", 50)
+    exact = {r.b: r["count"] for r in s.groupBy("b").count().collect()}
+    sampled = {r.key: r.sample_count for r in workloads.queries()["hot_keys_random_sample"](spark, sf).collect()}
+    assert all(abs(k - exact[b] / 10) <= 6 * (exact[b] * 0.09) ** 0.5 for b, k in sampled.items())
+    assert {b for b, k in exact.items() if k / 10 - 6 * (k * 0.09) ** 0.5 > 100} <= set(sampled)
+    sketched = {r.key: r.sample_count for r in workloads.queries()["hot_keys_sketch"](spark, sf).collect()}
+    top = sorted(exact, key=lambda b: (-exact[b], b))[:20]
+    assert set(top[:10]) <= set(sketched) and all(abs(sketched[b] - exact[b]) <= 0.02 * sum(exact.values()) for b in top[:10])
+
+
 def test_metrics_count_shuffles(spark):
     r, s = workloads.zipf_pair(spark, "/root/testdata/sf0.001", "zipf13", 50)
     df = shuffle.shuffle_outer(r, s, workloads.PAIR)
