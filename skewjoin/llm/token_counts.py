@@ -67,10 +67,10 @@ class Ledger:
         at = self._path(self.folder)
         return sorted(s.getPath().getName() for s in self._fs.listStatus(at)) if self._fs.exists(at) else []
 
-    def committed(self) -> set[str]:
-        """Names of all batches that count, folded ones included."""
+    def committed(self, batch: str) -> bool:
+        """Whether a batch counts already, in a folder of its own or folded into the base."""
         names = self._names()
-        return {n.removeprefix("batch-") for n in names if n.startswith("batch-")} | self._folded(self._base(names))
+        return f"batch-{batch}" in names or bool(self._folded(self._base(names), [batch]))
 
     @staticmethod
     def _base(names: list[str]) -> str | None:
@@ -78,18 +78,25 @@ class Ledger:
 
     def commit(self, batch: str, rows: DataFrame) -> bool:
         """Adds a batch of signed contributions unless its name is taken; whether it did."""
-        if "/" in batch or batch in self.committed():
+        if "/" in batch or self.committed(batch):
             return False
         part = f"{self.folder}/part-{uuid.uuid4().hex}"
         reduced(rows).write.parquet(part)
         return self._renamed(part, f"{self.folder}/batch-{batch}")
 
-    def _folded(self, base: str | None) -> set[str]:
-        return {r.batch for r in self.spark.read.parquet(f"{self.folder}/{base}/batches").collect()} if base else set()
+    def _folded(self, base: str | None, batches: list[str]) -> set[str]:
+        """Those of ``batches`` that the base has folded; all names it ever folded stay where they are."""
+        if not base or not batches:
+            return set()
+        return {r.batch for r in self.spark.read.parquet(f"{self.folder}/{base}/batches").where(F.col("batch").isin(batches)).distinct().collect()}
+
+    @staticmethod
+    def _batches(names: list[str]) -> list[str]:
+        return [n.removeprefix("batch-") for n in names if n.startswith("batch-")]
 
     def _sums(self, names: list[str], folded: set[str]) -> DataFrame:
         """Sums over the base and the batches of one listing."""
-        paths = [f"{self.folder}/{n}" for n in names if n.startswith("batch-") and n.removeprefix("batch-") not in folded]
+        paths = [f"{self.folder}/batch-{b}" for b in self._batches(names) if b not in folded]
         if base := self._base(names):
             paths.append(f"{self.folder}/{base}/totals")
         rows = self.spark.read.schema(_SCHEMA).parquet(*paths) if paths else self.spark.createDataFrame([], _SCHEMA)
@@ -98,7 +105,7 @@ class Ledger:
     def totals(self) -> DataFrame:
         """Sums over the base and all batches since."""
         names = self._names()
-        return self._sums(names, self._folded(self._base(names)))
+        return self._sums(names, self._folded(self._base(names), self._batches(names)))
 
     def compact(self) -> bool:
         """Folds all batches of one listing into a new base, which counts from its rename on; then their folders go.
@@ -108,12 +115,14 @@ class Ledger:
         """
         names = self._names()
         base = self._base(names)
-        folded = self._folded(base)
-        done = sorted(folded | {n.removeprefix("batch-") for n in names if n.startswith("batch-")})
+        folded = self._folded(base, self._batches(names))
+        done = self.spark.createDataFrame([(b,) for b in self._batches(names)], "batch string")
+        if base:
+            done = done.unionByName(self.spark.read.parquet(f"{self.folder}/{base}/batches")).distinct()
         number = int(base.split("-")[1]) + 1 if base else 0
         part = f"{self.folder}/part-{uuid.uuid4().hex}"
         self._sums(names, folded).write.parquet(f"{part}/totals")
-        self.spark.createDataFrame([(b,) for b in done], "batch string").write.parquet(f"{part}/batches")
+        done.write.parquet(f"{part}/batches")
         if not self._renamed(part, f"{self.folder}/base-{number:010d}"):
             return False
         for n in names:

@@ -761,7 +761,7 @@ def test_ledger_counts_a_batch_once_beside_compaction(spark, tmp_path, monkeypat
     monkeypatch.setattr(ledger, "_sums", meanwhile)
     assert ledger.compact()
     monkeypatch.undo()
-    assert ledger.totals().first().n_tokens == 20 and ledger.committed() == {"a", "b"}
+    assert ledger.totals().first().n_tokens == 20 and ledger.committed("a") and ledger.committed("b") and not ledger.committed("c")
     assert not ledger.commit("b", rows)
     assert ledger.compact() and ledger.totals().first().n_tokens == 20 and not ledger.commit("a", rows)
 
@@ -804,7 +804,7 @@ def test_token_ledger(spark, docs, tmp_path):
     after = total()
     assert ("s1", "en") not in after and after["s0", "en"] == want["s0", "en"] and after["s2", "en"][0] == want["s2", "en"][0]
     ledger.compact()
-    assert total() == after and not ledger.commit("b", token_counts.signed(gone, None)) and ledger.committed() == {"a", "b", "c"}
+    assert total() == after and not ledger.commit("b", token_counts.signed(gone, None)) and all(map(ledger.committed, "abc")) and not ledger.committed("d")
     assert token_counts.rollup(ledger.totals()).where("level = 0").first().n_docs == sum(v[0] for v in after.values())
     with pytest.raises(ValueError):
         token_counts.signed(None, None)
