@@ -3,7 +3,7 @@
 Each method joins the derived pair at every skew with half the keys kept, and at one skew with none and all kept; the
 result is made in full and thrown away; seconds are means of ``BENCH_REPEATS`` runs. For request-reply the large side is
 pinned beforehand, as it would be when it is loaded; ``rr_*`` deals it within the join instead. ``details`` holds shuffled
-bytes and the balance of tasks by skew, both by number of fragments, and the rows that each method moves by count.
+bytes and the balance of tasks at three skews, both by number of fragments, and the rows that each method moves by count.
 """
 
 from __future__ import annotations
@@ -77,7 +77,7 @@ def main() -> None:
     for name in OTHERS:
         seconds[name] = mean_of(lambda: queries[name](spark, sf_dir))  # noqa: B023
     if os.environ.get("BENCH_DETAILS", "1") == "1":
-        for skew in SKEWS:
+        for skew in ("zipf0", "zipf11", "zipf13"):
             for method in (*METHODS, "rr"):
                 details[f"{method}_{skew}_sel50"] = metrics.shuffle_read(make(method, skew, 50)) | {"balance": round(metrics.load_profile(make(method, skew, 50))["ratio"], 2)}
             details[f"rows_moved_{skew}"] = {r.strategy: r.n_rows for r in queries[f"cost_rows_moved_{skew}_sel50_n8"](spark, sf_dir).collect()}

@@ -25,12 +25,13 @@ def key_histogram(rk: DataFrame, sk: DataFrame, fragment: Column) -> DataFrame:
     return local_s.join(counts_r, "key").select("key", "frag", "f_r", "f_s", (F.col("f_r") * F.col("f_s")).alias("work"))
 
 
-def balance_plan(histogram: DataFrame, n: int, chunks: int = 256) -> DataFrame:
+def balance_plan(histogram: DataFrame, n: int, chunks: int | None = None) -> DataFrame:
     """(key, f_r, f_s, work, first_slot, last_slot): slots 0..n-1 by equal shares of the work, in key order.
 
-    Running sums are taken in two levels: within ranges of keys found by quantiles, and over the few ranges; no window
-    spans all keys.
+    Running sums are taken in two levels: within ranges of keys found by quantiles (as many as shuffle partitions), and
+    over the few ranges; no window spans all keys.
     """
+    chunks = chunks or max(1, int(histogram.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     keys = histogram.groupBy("key").agg(F.max("f_r").alias("f_r"), F.sum("f_s").alias("f_s"), F.sum("work").alias("work"))
     keys = frozen(keys.repartitionByRange(chunks, "key").withColumn("chunk", F.spark_partition_id()), "histogram")
     sums = keys.groupBy("chunk").agg(F.sum("work").alias("total"))
@@ -79,7 +80,7 @@ def histogram_outer(r: DataFrame, s: DataFrame, spec: JoinSpec, n: int = 8, frag
     allow_subset_copartition(s.sparkSession)
     rk, sk = with_keys(r, s, spec)
     planned = frozen(balance_plan(key_histogram(rk, sk, F.lit(0) if fragment is None else fragment), n), "plan")
-    table = frozen(slot_table(planned), "slots")
+    table = slot_table(planned)
     keys = planned.select(F.col("key").alias("__key"))
     part = with_slots(rk.join(keys, F.col(RKEY) == F.col("__key"), "left_semi"), RKEY, table).withColumn("__slot", F.explode(F.sequence("first_slot", "last_slot")))
     rows = part.select(*r.columns, RKEY, label_of(F.col("__slot"), n).alias("__slot")).repartition(n, "__slot")
