@@ -17,7 +17,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from skewjoin.llm.common import map_rows, window_hash
+from skewjoin.llm.common import emptied_after_task, map_rows, window_hash
 
 K = 4
 #: Diagonals this close belong to one span.
@@ -61,13 +61,13 @@ class _Hashes(dict):
     """Word to 64-bit hash; forgets all when it grows past a bound."""
 
     def __missing__(self, word: bytes) -> int:
-        if len(self) > 300_000:
+        if len(self) > 100_000:
             self.clear()
         h = self[word] = xxhash.xxh64_intdigest(word)
         return h
 
 
-_hash_of = _Hashes()
+_hash_of = emptied_after_task(_Hashes())
 
 
 def gram_hashes(ws: list[bytes], k: int = K) -> np.ndarray:
