@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from skewjoin.operators.replicate import checked
 from skewjoin.plans.spec import JoinSpec, check_names
 
 
@@ -16,6 +17,14 @@ def where(df: DataFrame, *predicates: Column | str) -> DataFrame:
     return df
 
 
+def theta_join(left: DataFrame, right: DataFrame, condition: str | Column, how: str = "inner") -> DataFrame:
+    """Any condition at all: every row of ``left`` meets copies of ``right``, whose size is checked first. Inner and left kinds."""
+    if how not in ("inner", "left", "left_semi", "left_anti"):
+        raise ValueError("theta joins are inner, left, left_semi or left_anti")
+    check_names(left, right)
+    return left.join(checked(right), F.expr(condition) if isinstance(condition, str) else condition, how)
+
+
 def range_join(points: DataFrame, ranges: DataFrame, point: str, low: str, high: str, width: float, how: str = "inner") -> DataFrame:
     """Points with the closed ranges they lie in. Ranges are listed under every bin of ``width`` that they touch, so the
     join is an equality; choose ``width`` near the usual length. Ranges with a null end match nothing."""

@@ -550,6 +550,14 @@ def _interval(spark: SparkSession, sf_dir: str) -> DataFrame:
 register("interval_join_events", _interval, "SELECT a.event_id AS id_a, b.event_id AS id_b FROM events a JOIN events b ON a.event_type = 'purchase' AND b.event_type IN ('signup', 'login') AND abs(epoch_us(a.ts) - epoch_us(b.ts)) <= 60000000")
 
 
+def _theta(spark: SparkSession, sf_dir: str) -> DataFrame:
+    parts, nations = load(spark, sf_dir, "part", ["p_partkey", "p_size"]), load(spark, sf_dir, "nation", ["n_nationkey", "n_regionkey"])
+    return relational.theta_join(parts, nations, "p_size < n_nationkey and p_partkey > 10 * n_regionkey", "left")
+
+
+register("theta_join_part_nation", _theta, "SELECT p_partkey, p_size, n_nationkey, n_regionkey FROM part LEFT JOIN nation ON p_size < n_nationkey AND p_partkey > 10 * n_regionkey")
+
+
 def _chain(spark: SparkSession, sf_dir: str) -> DataFrame:
     steps = [
         (load(spark, sf_dir, "nation", ["n_nationkey", "n_regionkey"]), "r_regionkey", "n_regionkey"),
@@ -701,6 +709,20 @@ def _sketches(spark: SparkSession, sf_dir: str) -> DataFrame:
 register("sketches_by_skew", _sketches, " UNION ALL ".join(f"SELECT '{k}' AS skew, true AS distinct_near, true AS sketch_small, n_keys, top1 AS top FROM ({stats_sql(k)}) t" for k in SKEW))
 
 
+def _sql_functions(text: str) -> Query:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        from skewjoin.functions import sql
+
+        sql.register(spark, sf_dir)
+        return spark.sql(text)
+
+    return run
+
+
+register("udtf_zipf_ranks", _sql_functions("SELECT key, round(share, 9) AS share FROM zipf_ranks(50, 1.1D)"), "SELECT CAST(k AS BIGINT) AS key, round(power(k + 1, -1.1) / sum(power(k + 1, -1.1)) OVER (), 9) AS share FROM range(50) t(k)")
+register("udaf_imbalance", _sql_functions("SELECT round(imbalance(CAST(n AS DOUBLE)), 6) AS ratio FROM (SELECT o_custkey, count(*) AS n FROM orders GROUP BY o_custkey)"), "SELECT round(max(n) / avg(n), 6) AS ratio FROM (SELECT o_custkey, count(*) AS n FROM orders GROUP BY o_custkey) t")
+
+
 def _request_bitmaps(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The requests of every fragment as a bitmap of its distinct keys: (frag, n_keys), counted from the bitmaps."""
     _, s = zipf_pair(spark, sf_dir, "zipf11", 50)
