@@ -846,6 +846,26 @@ def test_secret_control_over_documents():
     assert secrets.apart(many, [(s + 2, s + 3) for s, _ in many[::2]]) == many[1::2]
 
 
+def test_very_long_texts(spark, benchmark):
+    """Half a megabyte and more in one row, beside rows that are short; extra columns named as the operators' own."""
+    rng = random.Random(20)
+    long = prose(rng, 120_000)
+    near = " ".join("changed" if k % 500 == 0 else w for k, w in enumerate(long.split()))
+    item = benchmark.where("length(text) > 100").first().text
+    rows = [(1, long), (2, long), (3, near), (4, "short"), (5, f"{long[:300_000]} {item} password=hunter2222")]
+    df = spark.createDataFrame([(*r, 0, "x", 0, 0) for r in rows], "doc_id long, text string, node long, item_id string, key long, component_id long")
+    assert {r.doc_id: r.component_id for r in jaccard.classes(df).collect()} == {1: 1, 2: 1, 3: 1, 4: 4, 5: 5}
+    removed = {r.doc_id: (r.n_bytes, r.n_removed) for r in repeats.digest(df).collect()}
+    assert removed[1][1] == 0 and removed[2][0] == removed[2][1] and 0.8 * removed[3][0] < removed[3][1] < removed[3][0] and removed[4][1] == 0
+    assert {r.doc_id for r in decontaminate.report(df, benchmark).where("contaminated").collect()} == {5}
+    assert {r.doc_id: r.n_assign for r in secrets.digest(df).collect()} == {1: 0, 2: 0, 3: 0, 4: 0, 5: 1}
+    assert {r.doc_id: r.n_words for r in licenses.digest(df).collect()}[1] == 120_000
+    labels = spark.createDataFrame([], "doc_id long, quality int")
+    assert {r.doc_id: r.n_words for r in quality.quality_rules(df, labels).collect()}[1] == 120_000
+    packed = packing.pack(df).where("doc_id = 1").collect()
+    assert len(packed) > 50 and sum(r.length for r in packed) == packed[0].doc_tokens
+
+
 def test_operators_do_not_reach_into_the_library():
     import pathlib
 
