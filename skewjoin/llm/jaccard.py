@@ -5,7 +5,8 @@ A document is the set of its 5-word shingles, hashed to 64 bits. Two sets link w
 1. Equal sets collapse to one node before anything is compared, inside each task first.
 2. Two linked sets share a shingle among the first n - ceil(0.75 n) + 1 of each in any one fixed order. The order puts
    rare shingles first, by a sketch of fixed size over the whole corpus, so that common lines and passages come last.
-   Sets meeting in such a shingle form a block.
+   Sets meeting in such a shingle form a block. Shingles whose blocks prove too large for a task are put at the very end
+   of the order, and the blocks made once more: what the sketch of a large corpus cannot tell from its noise.
 3. Each set's shingles are hashed into groups and counted: a point. A coordinate says whether its group is hit, one more
    coordinate counts the shingles beyond the first of each group. The sum of the smaller coordinates bounds the number of
    common shingles. Blocks index their points in an R-tree, whose nodes hold the largest count of each coarse group below
@@ -55,6 +56,8 @@ TILE = 2048
 TILE_BYTES = 24_000_000
 #: Members of a large block that its others are held against before the tree.
 LEADERS = 3
+#: Shingles of large blocks that are put last, those of the largest blocks (8 bytes each, broadcast).
+MOST_HEAVY = 1_000_000
 #: Rows (24 bytes each) up to which document ids are broadcast to find texts again; beyond it the texts are shuffled.
 BROADCAST_IDS = 1_000_000
 #: Bytes of numpy temporaries that a comparison of many points makes at once.
@@ -180,22 +183,34 @@ def summed_sketch(rows: DataFrame) -> np.ndarray:
     return out.reshape(-1)
 
 
-def prefixes(docs: DataFrame, sketch: np.ndarray, buckets: int, hot_entries: int = BUCKET_ENTRIES) -> DataFrame:
+def heavy_blocks(met: DataFrame, tile: int = TILE) -> np.ndarray:
+    """Sorted names of the blocks beyond one tile, at most ``MOST_HEAVY`` of them, the largest first."""
+    sizes = met.groupBy("block").agg(F.count("*").alias("size")).where(F.col("size") > tile)
+    return np.sort(np.array([r.block for r in sizes.orderBy(F.desc("size"), "block").limit(MOST_HEAVY).collect()], np.int64))
+
+
+def prefixes(docs: DataFrame, sketch: np.ndarray, buckets: int, heavy: np.ndarray, hot_entries: int = BUCKET_ENTRIES) -> DataFrame:
     """(bucket, hot, shingles, nodes): the prefix shingles of every set, packed by bucket; a shingle by its high half.
 
-    A task sends each distinct set once. Shingles go to buckets by their hash, but those of cells that hold far more than
+    A task sends each distinct set once. Shingles of ``heavy`` blocks come last in the order. Shingles go to buckets by their hash, but those of cells that hold far more than
     others are dealt by node (``hot``): one of them may be in a third of all sets.
     """
-    ranks = docs.sparkSession.sparkContext.broadcast(sketch)
+    ranks = docs.sparkSession.sparkContext.broadcast((sketch, heavy))
     hot_at = 2 * sketch.mean() + hot_entries
     schema = pa.schema([("bucket", pa.int32()), ("hot", pa.bool_()), ("shingles", pa.binary()), ("nodes", pa.binary())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        sketch = ranks.value
+        sketch, heavy = ranks.value
         seen: set[int] = set()
         held: list[tuple] = []
         size = 0
 
+        def last(s: np.ndarray) -> np.ndarray:
+            if not len(heavy):
+                return np.zeros(len(s), bool)
+            block = np.where(sketch[cell_of(s)] > hot_at, s.view(np.int64), block_of((s >> np.uint64(32)).astype(np.int64), (s % np.uint64(buckets)).astype(np.int64)))
+            return heavy[np.minimum(np.searchsorted(heavy, block), len(heavy) - 1)] == block
+
         def flush() -> Iterator[pa.RecordBatch]:
             s = np.concatenate([h[0] for h in held])
             node = np.repeat(np.array([h[1] for h in held], np.int64), [len(h[0]) for h in held])
@@ -227,7 +242,7 @@ def prefixes(docs: DataFrame, sketch: np.ndarray, buckets: int, hot_entries: int
                     if len(seen) < 200_000:
                         seen.add(node)
                     p = prefix_length(len(s))
-                    held.append((s[np.lexsort((s, sketch[cell_of(s)]))[:p]], node))
+                    held.append((s[np.lexsort((s, sketch[cell_of(s)], last(s)))[:p]], node))
                     size += p
                 if size > 400_000:
                     yield from flush()
@@ -238,6 +253,10 @@ def prefixes(docs: DataFrame, sketch: np.ndarray, buckets: int, hot_entries: int
     return docs.select("doc_id", "text").mapInArrow(tidy(run), "bucket int, hot boolean, shingles binary, nodes binary")
 
 
+def block_of(high: np.ndarray, bucket) -> np.ndarray:
+    return (high << 31) | bucket
+
+
 def meetings(packed: DataFrame, buckets: int) -> DataFrame:
     """(block, node) of every prefix shingle that two or more sets share, and of hot ones; blocks are named by 64 bits.
 
@@ -267,7 +286,7 @@ def meetings(packed: DataFrame, buckets: int) -> DataFrame:
             s, node = s[fresh], node[fresh]
             counts = np.diff(np.r_[np.flatnonzero(np.r_[True, s[1:] != s[:-1]]), len(s)])
             keep = np.repeat(counts > 1, counts)
-            yield from rows((s[keep].astype(np.int64) << 31) | b, node[keep])
+            yield from rows(block_of(s[keep].astype(np.int64), b), node[keep])
 
     return packed.repartitionById(buckets, F.col("bucket")).mapInArrow(tidy(run), "block long, node long")
 
@@ -574,7 +593,9 @@ def links(docs: DataFrame, tile: int = TILE) -> tuple[DataFrame, DataFrame]:
     sketch = summed_sketch(made)
     entries = int(sketch.sum()) * (SHARE[1] - SHARE[0]) // SHARE[1]
     buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), entries // BUCKET_ENTRIES + 1)
-    met = stored(meetings(prefixes(docs, sketch, buckets), buckets), "meetings")
+    met = stored(meetings(prefixes(docs, sketch, buckets, np.zeros(0, np.int64)), buckets), "meetings")
+    if len(heavy := heavy_blocks(met, tile)):
+        met = stored(meetings(prefixes(docs, sketch, buckets, heavy), buckets), "meetings")
     seeds = seeded(met, docs, rows, tile)
     comp = None if seeds is None else stored(components(seeds), "components")
     tied = stored(by_groups(blocks_of(met, comp, points, tile), forest_of_blocks).distinct(), "tied")
