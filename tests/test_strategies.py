@@ -137,12 +137,12 @@ def test_replication_is_refused_beyond_its_bound(spark):
 def test_replication_in_portions_has_no_bound(spark):
     """More rows of R than may be copied at once, keys repeated and null among them, with row ids given or made."""
     a, b = frames(spark, [(k % 9 or None, k, "x") for k in range(40)], [(k % 7, k, "y") for k in range(30)])
-    ways = ("rows", "ids", "hits", "split_ids")
+    ways = ("replicate", "rows", "ids", "hits", "reported", "semijoin", "split_replicate", "split_ids")
     with pytest.MonkeyPatch.context() as patch:
         patch.setattr(replicate.checked, "__defaults__", (30, 10**9))
         patch.setattr(replicate, "PORTION_ROWS", 20, raising=False)
         for name in ways:
-            for spec in (SPEC, JoinSpec("a", "b")) if name == "ids" else (SPEC,):
+            for spec in (SPEC, JoinSpec("a", "b")) if name in ("replicate", "ids") else (SPEC,):
                 assert rows(ALL[name](a, b, spec)) == rows(plain(a, b, spec)), name
 
 
