@@ -140,7 +140,7 @@ def test_replication_in_portions_has_no_bound(spark):
     ways = ("replicate", "rows", "ids", "hits", "reported", "semijoin", "split_replicate", "split_ids")
     with pytest.MonkeyPatch.context() as patch:
         patch.setattr(replicate.checked, "__defaults__", (30, 10**9))
-        patch.setattr(replicate, "PORTION_ROWS", 20, raising=False)
+        patch.setattr(replicate, "PORTION_ROWS", 15, raising=False)
         for name in ways:
             for spec in (SPEC, JoinSpec("a", "b")) if name in ("replicate", "ids") else (SPEC,):
                 assert rows(ALL[name](a, b, spec)) == rows(plain(a, b, spec)), name
