@@ -113,6 +113,52 @@ def test_null_safe_and_composite_keys(spark):
         assert rows(request_reply.request_reply(a, b, spec, fragment(), 3)) == rows(plain(a, b, spec))
 
 
+@pytest.mark.parametrize("how", ["left", "inner"])
+def test_tiles_equal_the_plain_join(spark, how):
+    hot = ([(k, i, "r") for i, k in enumerate([1] * 5 + [None] * 4 + [2])], [(k, i, "s") for i, k in enumerate([1] * 11 + [None] * 8 + [3])])
+    for null_safe, tile, (r, s) in [(True, 2, hot), (False, 3, hot), (True, 256, hot), (True, 1, FIXTURES["null keys"]), (False, 2, FIXTURES["matched nowhere"])]:
+        a, b = frames(spark, r, s)
+        spec = JoinSpec("a", "b", how, null_safe, rid=("rid",))
+        assert rows(request_reply.request_reply(a, b, spec, fragment(), 3, tile=tile)) == rows(plain(a, b, spec)), (null_safe, tile, r, s)
+
+
+def test_tiles_of_a_pinned_table_and_refusals(spark):
+    a, b = frames(spark, [(1, 0, "p"), (1, 1, "p"), (None, 2, "q")], [(1, k, "s") for k in range(7)] + [(None, 9, "n")])
+    table = fragments.pin(b, 3)
+    try:
+        assert rows(request_reply.request_reply(a, fragments.open_pinned(spark, table), SPEC, n=3, tile=2)) == rows(plain(a, b, SPEC))
+    finally:
+        fragments.unpin(spark, table)
+    for extra in ({"assemble": "union"}, {"local_join": "merge"}, {"reply_salts": 2}):
+        with pytest.raises(ValueError):
+            request_reply.request_reply(a, b, SPEC, fragment(), 3, tile=2, **extra)
+    with pytest.raises(ValueError):
+        request_reply.request_reply(a, b, JoinSpec("a", "b", "full"), fragment(), 3, tile=2)
+
+
+def test_null_safe_rows_are_written_small(spark, tmp_path):
+    spark.range(0, 7 * 24_000, 7).selectExpr("id as c_custkey", "'c' as c_name").write.parquet(str(tmp_path / "customer.parquet"))
+    spark.range(256).selectExpr("7 * id as user_id", "id as event_id").write.parquet(str(tmp_path / "events.parquet"))
+    workloads.queries()["rr_null_safe"](spark, str(tmp_path)).write.parquet(str(tmp_path / "out"))
+    out = spark.read.parquet(str(tmp_path / "out"))
+    once = F.sum(F.xxhash64("c_custkey", "event_id", "user_id").cast("decimal(38,0)"))
+    r, s = tables.load(spark, str(tmp_path), "customer"), tables.load(spark, str(tmp_path), "events")
+    assert out.where("a is null and b is null").agg(F.count("*"), once).first() == r.crossJoin(s).agg(F.count("*"), once).first()
+    assert sum(f.stat().st_size for f in (tmp_path / "out").glob("*.parquet")) < 24_000 * 256
+
+
+def test_packs_are_taken_apart_one_by_one(spark):
+    a, b = frames(spark, [(1, 0, "p")], [(1, 1, "s")])
+    spark.conf.set("spark.sql.adaptive.enabled", "false")
+    try:
+        steps = request_reply.request_reply(a, b, SPEC, fragment(), 3, tile=2)._jdf.queryExecution().executedPlan().toString().splitlines()
+    finally:
+        spark.conf.unset("spark.sql.adaptive.enabled")
+    outer, inner = (x for x in steps if "Generate inline" in x)
+    assert "__s_pack" in outer and "*(" in outer and "__r_pack" in inner and "*(" not in inner
+    assert sum("Exchange" in x and "__s_frag" in x for x in steps) == 1 and not any("Exchange" in x and "__s_key" in x for x in steps)
+
+
 def test_names_on_both_sides_are_refused(spark):
     a, b = frames(spark, [], [])
     with pytest.raises(ValueError):
