@@ -371,7 +371,7 @@ def sorted_repeats(docs: DataFrame, opened: DataFrame, buckets: int) -> tuple[Da
         if windows:
             yield flush_windows()
 
-    sent = stored(both.mapInArrow(tidy(contexts), sql), "contexts")
+    sent = stored(both.mapInArrow(tidy(contexts), sql), "contexts", freed=True)
     names = ["bucket", "doc", "key", "start", "n", "bytes"]
 
     def sort(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -401,7 +401,7 @@ def repeated_ranges(docs: DataFrame) -> DataFrame:
     spark = docs.sparkSession
     size = docs.agg(F.sum(F.octet_length("text")).alias("n")).first().n or 0
     buckets = max(32, int(spark.conf.get("spark.sql.shuffle.partitions")), size // BUCKET_BYTES)
-    first = stored(settled(sent_runs(docs, buckets), buckets), "settled")
+    first = stored(settled(sent_runs(docs, buckets), buckets), "settled", freed=True)
     by_sorting, by_window = sorted_repeats(docs, open_runs(first), buckets)
     return flags_of(first, by_sorting, settled(by_window, buckets))
 

@@ -5,6 +5,7 @@ import json
 import random
 import re
 import string
+import time
 import zlib
 
 import numpy as np
@@ -185,6 +186,20 @@ def test_repeats_equal_brute_force(docs, monkeypatch, most):
     assert got == brute_repeats(corpus())
 
 
+def test_repeats_free_what_they_shuffled_for_stored_tables(spark, docs):
+    def shuffled():
+        files = spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().getAllFiles()
+        return {f.getName(): f.length() for f in (files.apply(k) for k in range(files.size())) if f.getName().startswith("shuffle_")}
+
+    before, ranges = shuffled(), repeats.repeated_ranges(docs)
+    for _ in range(50):  # executors are only told
+        left = sum(n for f, n in shuffled().items() if f not in before)
+        if left < 10_000:
+            break
+        time.sleep(0.1)
+    assert left < 10_000 and ranges.count() > 0  # the count of the bytes leaves a few
+
+
 def test_repeats_of_no_rows(empty):
     assert repeats.digest(empty).count() == 0
 
