@@ -22,7 +22,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from skewjoin.llm.common import emptied_after_task, map_rows, stored
+from skewjoin.llm.common import map_rows, stored
 
 WINDOW = 2048
 END_ID = 1
@@ -40,20 +40,21 @@ def _byte_characters() -> dict[int, str]:
 _AS_CHARACTERS = _byte_characters()
 
 
-#: A blank after any of these may belong to the same pre-token as what is before it; elsewhere a blank begins a new one.
-_TIED = re.compile("[\\s\\x00-\\x1f\\x7f-\\xa0\\u1680\\u180e\\u2000-\\u200f\\u2028-\\u202f\\u205f-\\u206f\\u3000\\ufeff] ")
+#: A blank after anything but these begins a pre-token; after one of these it may belong to what is before it.
+_FREE = re.compile("[^\\s\\x00-\\x1f\\x7f-\\xa0\\u1680\\u180e\\u2000-\\u200f\\u2028-\\u202f\\u205f-\\u206f\\u3000\\ufeff] ")
+#: Characters of a text that are spelled at once, and what follows up to a blank that begins a pre-token.
+SPELLED = 1_000_000
 
 
-class Encoder(dict):
-    """What stands between blanks, to the little-endian bytes of the ids that it has after a blank.
+class Encoder:
+    """A text, to the little-endian bytes of its ids.
 
-    Pre-tokens of the vocabulary hold white space only at their start or throughout, so a blank after anything but white
-    space begins one, and what lies between such blanks can be encoded once and remembered, up to a bound on how much
-    is. Texts with other white space before a blank are encoded whole. The contents of added tokens are cut out first and
-are one id each; what stands between them is encoded by itself.
+    Long texts are spelled in parts. Pre-tokens of the vocabulary hold white space only at their start or throughout, so a
+    blank after anything but white space begins one, and a text may be parted there. The contents of added tokens are cut
+    out first and are one id each; what stands between them is encoded by itself.
     """
 
-    def __init__(self, path: str, pattern: str, most: int = 150_000):
+    def __init__(self, path: str, pattern: str):
         import json
 
         import tiktoken
@@ -69,13 +70,6 @@ are one id each; what stands between them is encoded by itself.
         self.cut = re.compile(f"({'|'.join(longest_first)})") if longest_first else None
         # ids of this vocabulary are in the order of its merges, which is all that a rank says
         self.spell = tiktoken.Encoding("vocabulary", pat_str=pattern, mergeable_ranks=ranks, special_tokens={}).encode_ordinary
-        self.most = most
-
-    def __missing__(self, part: str) -> bytes:
-        if len(self) >= self.most:
-            self.clear()
-        got = self[part] = array("I", self.spell(" " + part)).tobytes()
-        return got
 
     def encode(self, text: str | None) -> bytes:
         """All ids of a text, little-endian unsigned 32-bit."""
@@ -87,12 +81,11 @@ are one id each; what stands between them is encoded by itself.
 
     def between(self, text: str) -> bytes:
         """The ids of a text without added tokens."""
-        if not text:
-            return b""
-        if _TIED.search(text):
-            return array("I", self.spell(text)).tobytes()
-        first, *rest = text.split(" ")
-        return array("I", self.spell(first)).tobytes() + b"".join(map(self.__getitem__, rest))
+        out, at = array("I"), 0
+        while len(text) - at > SPELLED and (free := _FREE.search(text, at + SPELLED - 1)):
+            out += array("I", self.spell(text[at : free.end() - 1]))
+            at = free.end() - 1
+        return (out + array("I", self.spell(text[at:]))).tobytes()
 
 
 _encoders: dict[tuple, Encoder] = {}
@@ -101,7 +94,7 @@ _encoders: dict[tuple, Encoder] = {}
 def encoder(path: str, pattern: str) -> Encoder:
     """One encoder per Python worker."""
     if (path, pattern) not in _encoders:
-        _encoders[path, pattern] = emptied_after_task(Encoder(path, pattern))
+        _encoders[path, pattern] = Encoder(path, pattern)
     return _encoders[path, pattern]
 
 

@@ -291,6 +291,24 @@ def test_encoder_equals_tokenizer():
         assert enc.encode(t) == np.array(tk.encode(t, add_special_tokens=False).ids, "<u4").tobytes(), t
 
 
+def test_encoder_spells_texts_in_few_large_parts(monkeypatch):
+    from tokenizers import Tokenizer
+
+    path = _tokenizer_assets.path("byte_bpe_50k.json")
+    tk, enc, rng = Tokenizer.from_file(path), packing.Encoder(path, _tokenizer_assets.PATTERN), random.Random(3)
+    spell, calls = enc.spell, []
+    enc.spell = lambda t: calls.append(t) or spell(t)
+    words = " ".join(f"w{k}{k % 7}x" for k in range(20_000))
+    assert enc.encode(words) == np.array(tk.encode(words, add_special_tokens=False).ids, "<u4").tobytes()
+    assert len(calls) < 10  # not one for every word that is new
+    monkeypatch.setattr(packing, "SPELLED", 5)
+    signs = [*"ab cdé日🙂\n\t\x1c\x85'.0 sS\xa0\u3000\u200b", "'re", "  ", "tion", "<|endoftext|>", " ", " ", " "]
+    for _ in range(2000):
+        t = "".join(rng.choice(signs) for _ in range(rng.randint(0, 40)))
+        assert enc.encode(t) == np.array(tk.encode(t, add_special_tokens=False).ids, "<u4").tobytes(), t
+    assert len(calls) > 4000
+
+
 def test_encoder_keeps_added_tokens():
     from tokenizers import Tokenizer
 
