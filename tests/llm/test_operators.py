@@ -186,7 +186,11 @@ def test_repeats_equal_brute_force(docs, monkeypatch, most):
     assert got == brute_repeats(corpus())
 
 
-def test_repeats_free_what_they_shuffled_for_stored_tables(spark, docs):
+def test_repeats_free_what_they_shuffled_for_stored_tables(spark, docs, tmp_path):
+    frozen = str(tmp_path / "docs")  # the documents are dealt by a shuffle of their own
+    docs.write.parquet(frozen)
+    docs = spark.read.schema(docs.schema).parquet(frozen)
+
     def shuffled():
         files = spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().getAllFiles()
         return {f.getName(): f.length() for f in (files.apply(k) for k in range(files.size())) if f.getName().startswith("shuffle_")}
